@@ -1,10 +1,11 @@
 """Toxicity from two class-conditional Kneser-Ney models.
 
-Each class (toxic, ordinary) has a bigram model that backs off to its own discounted unigrams,
-which back off to one unigram model that both classes share. A text's score compares its
-length-normalised log-likelihoods under the two; a logistic curve, fitted on rows the counts have
-not seen, turns the comparison into a probability. What is common to both classes cancels: an
-unseen bigram costs what its words' unigrams and its context's backoff weights say.
+Each class (toxic, ordinary) discounts its word counts and backs off from a word to ever shorter
+stems of it, whose weight is, after Kneser and Ney, the number of different words they continue
+in; the last level is one distribution that both classes share. So a rare or new expression is
+judged by its stem, and what both classes share cancels out of the comparison. A text's score
+compares its length-normalised log-likelihoods; a logistic curve, fitted on rows that the counts
+have not seen, turns the comparison into a probability.
 """
 
 from __future__ import annotations
@@ -20,9 +21,12 @@ from .common import WORD_PATTERN, table
 #: Fixed values of the registered query.
 THRESHOLD = 0.3
 SAMPLE_PER_CLASS = 5000  # labelled rows of each class from which the models are fitted, at most
-DISCOUNT = 0.75
-LEAST = 2  # n-grams seen less often in the sample are wholly discounted
+DISCOUNTS = (0.0, 1.0, 1.6, 2.0)  # taken from counts of 0, 1, 2, and 3 or more
+LEAST = 3  # words and stems with fewer counts in the sample are wholly discounted
+STEMS = (6, 5, 4, 3)  # letters of the stems, from the first backoff to the last
+TOP = 2  # words that speak most for toxicity
 SPAN = 100  # words of the windows of which the most toxic one counts
+EDGES = ".,;:!?\"'()[]{}|*_-<>/"  # signs that do not belong to a word at its ends
 
 
 def crc_mod(doc_id, n: int):
@@ -44,7 +48,7 @@ def training_sample(docs: DataFrame, labels: DataFrame, per_class: int) -> DataF
         .groupBy("doc_id")
         .agg(F.min("toxic").alias("toxic"), F.max("toxic").alias("other"))
         .where("toxic = other and toxic in (0, 1)")
-        .select("doc_id", "toxic")
+        .select("doc_id", F.col("toxic").cast("int").alias("toxic"))
     )
     ids = None
     for kind in (0, 1):
@@ -55,108 +59,140 @@ def training_sample(docs: DataFrame, labels: DataFrame, per_class: int) -> DataF
     )
 
 
-class Model:
-    """Differences of log-probability (toxic less ordinary), as tables over words and bigrams."""
-
-    def __init__(self, unigrams: list, bigrams: list):
-        # unigrams: (word, ordinary count, toxic count); bigrams: (first, second, ordinary, toxic).
-        self.at = {w: i for i, (w, _, _) in enumerate(unigrams)}
-        n = len(unigrams)
-        one = np.array([[a, b] for _, a, b in unigrams], float).reshape(n, 2)
-        total = np.maximum(one.sum(axis=0), 1.0)
-        # The last place stands for every word without counts.
-        shared = np.append((one.sum(axis=1) + 0.5) / (one.sum() + 0.5 * (n + 1)), 0.5 / (one.sum() + 0.5 * (n + 1)))
-        backoff = DISCOUNT * (one > 0).sum(axis=0) / total
-        backoff = np.where(backoff > 0, backoff, 1.0)
-        own = np.vstack([np.maximum(one - DISCOUNT, 0) / total, np.zeros((1, 2))]) + backoff * shared[:, None]
-        pairs = [(self.at[a], self.at[b], x, y) for a, b, x, y in bigrams if a in self.at and b in self.at]
-        two = np.array([[x, y] for _, _, x, y in pairs], float).reshape(len(pairs), 2)
-        first = np.array([a for a, _, _, _ in pairs], np.int64)
-        second = np.array([b for _, b, _, _ in pairs], np.int64)
-        context, kinds = np.zeros((n + 1, 2)), np.zeros((n + 1, 2))
-        np.add.at(context, first, two)
-        np.add.at(kinds, first, (two > 0).astype(float))
-        weight = np.where(context > 0, DISCOUNT * kinds / np.maximum(context, 1), 1.0)
-        self.context = (np.log(weight[:, 1]) - np.log(weight[:, 0])).astype(np.float32)
-        self.word = (np.log(own[:, 1]) - np.log(own[:, 0])).astype(np.float32)
-        seen = np.maximum(two - DISCOUNT, 0) / np.maximum(context[first], 1) + weight[first] * own[second]
-        key = first * (n + 1) + second
-        order = np.argsort(key)
-        self.keys = key[order]
-        self.pair = (np.log(seen[:, 1]) - np.log(seen[:, 0])).astype(np.float32)[order]
-        self.n = n
-        self.curve = np.array([0.0, 0.0, 0.0])
-
-    def features(self, text: bytes | None) -> tuple[float, float]:
-        """Mean difference a word, and the mean over the most toxic ``SPAN`` words."""
-        words = text.lower().split() if text else []
+class Model(dict):
+    """Differences of log-probability (toxic less ordinary) by word, worked out when first asked.
+
+    levels: for words and then each stem length, rows of (text, ordinary count, toxic count).
+    """
+
+    LIMIT = 1_000_000
+
+    def __init__(self, levels: list[list]):
+        super().__init__()
+        self.tables: list[dict[str, float]] = []
+        self.rest: list[float] = []
+        below: dict[str, tuple[float, float]] = {}
+        spare = np.ones(2)
+        # From the shortest stems up: masses of the two classes at each level.
+        for k in range(len(levels) - 1, -1, -1):
+            rows = levels[k]
+            n = np.array([[x, y] for _, x, y in rows], float).reshape(len(rows), 2)
+            # Counts of the larger class shrink to the smaller one's total, so that a word's absence
+            # from either class means as much, and is wholly discounted where it means little.
+            total = np.maximum(n.sum(axis=0), 1.0)
+            n = n * (total.min() / total)
+            taken = np.minimum(np.interp(n, np.arange(len(DISCOUNTS)), DISCOUNTS), n)
+            total = np.maximum(n.sum(axis=0), 1.0)
+            backoff = np.where(n.sum(axis=0) > 0, taken.sum(axis=0) / total, 1.0)
+            backoff = np.maximum(backoff, 1e-3)
+            pool = n.sum(axis=1)
+            parent = [t[: STEMS[k]] if k < len(STEMS) else "" for t, _, _ in rows]
+            heirs: dict[str, float] = {}
+            for p, m in zip(parent, pool):
+                heirs[p] = heirs.get(p, 0.0) + m
+            masses: dict[str, tuple[float, float]] = {}
+            for (t, _, _), p, m, own in zip(rows, parent, pool, (n - taken) / total):
+                base = below.get(p)
+                if base is None:  # the shared level
+                    base = (spare[0] * (heirs[p] / pool.sum()), spare[1] * (heirs[p] / pool.sum()))
+                share = m / heirs[p]
+                masses[t] = (own[0] + backoff[0] * base[0] * share, own[1] + backoff[1] * base[1] * share)
+            self.tables.insert(0, {t: float(np.log(b / a)) for t, (a, b) in masses.items()})
+            self.rest.insert(0, float(np.log(backoff[1] / backoff[0])))
+            spare = spare * backoff
+            below = masses
+        self.curve = np.zeros(4)
+
+    def __missing__(self, word: bytes) -> float:
+        text = word.decode("utf-8", "replace").strip(EDGES)
+        d, k = 0.0, 0
+        while text and k < len(self.tables):
+            known = self.tables[k].get(text if k == 0 else text[: STEMS[k - 1]])
+            if known is not None:
+                d += known
+                break
+            d += self.rest[k]
+            k += 1
+        if len(self) > self.LIMIT:
+            self.clear()
+        self[word] = d
+        return d
+
+    def features(self, text: bytes | None) -> tuple[float, float, float]:
+        """Length-normalised differences: over all words, over the most toxic ``SPAN`` in a row, and
+        over the ``TOP`` that speak most for toxicity. Each word of a text counts once."""
+        words = dict.fromkeys(text.lower().split()) if text else ()
         if not words:
-            return 0.0, 0.0
-        get, n = self.at.get, self.n
-        ids = np.array([get(w, n) for w in words], np.int64)
-        d = self.word[ids].copy()
-        if len(ids) > 1:
-            first = ids[:-1]
-            d[1:] += self.context[first]
-            known = np.flatnonzero((first < n) & (ids[1:] < n))
-            if len(known) and len(self.keys):
-                key = first[known] * (n + 1) + ids[1:][known]
-                p = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
-                hit = self.keys[p] == key
-                d[known[hit] + 1] = self.pair[p[hit]]
+            return 0.0, 0.0, 0.0
+        d = np.fromiter(map(self.__getitem__, words), float, len(words))
+        top = float(np.partition(d, -TOP)[-TOP:].sum() if len(d) > TOP else np.maximum(d, 0).sum()) / TOP
         if len(d) <= SPAN:
-            return float(d.mean()), float(d.sum() / SPAN)
-        run = np.concatenate(([0.0], np.cumsum(d, dtype=np.float64)))
-        return float(d.mean()), float((run[SPAN:] - run[:-SPAN]).max() / SPAN)
+            return float(d.mean()), float(d.sum() / SPAN), top
+        run = np.concatenate(([0.0], np.cumsum(d)))
+        return float(d.mean()), float((run[SPAN:] - run[:-SPAN]).max() / SPAN), top
 
     def fit_curve(self, features: np.ndarray, labels: np.ndarray, prior: float) -> None:
         """A logistic curve over the features by Newton steps; classes weigh as in all labels."""
         x = np.column_stack([np.ones(len(features)), features])
         share = labels.mean() if len(labels) else 0.0
         if not 0 < share < 1:
-            self.curve = np.array([np.log((prior + 1e-3) / (1 - prior + 1e-3)), 0.0, 0.0])
+            self.curve = np.array([np.log((prior + 1e-3) / (1 - prior + 1e-3)), 0.0, 0.0, 0.0])
             return
         w = np.where(labels == 1, prior / share, (1 - prior) / (1 - share))
-        beta = np.zeros(3)
-        ridge = np.diag([0.0, 1e-3, 1e-3])
-        for _ in range(40):
+        center, spread = x[:, 1:].mean(axis=0), x[:, 1:].std(axis=0) + 1e-9
+        x[:, 1:] = (x[:, 1:] - center) / spread
+        ridge = np.diag([1e-3, 1.0, 1.0, 1.0])
+
+        def loss(b: np.ndarray) -> float:
+            z = x @ b
+            return float((w * (np.logaddexp(0, z) - labels * z)).sum() + 0.5 * b @ ridge @ b)
+
+        beta = np.zeros(4)
+        for _ in range(50):
             p = 1 / (1 + np.exp(-np.clip(x @ beta, -30, 30)))
-            h = (x * (w * p * (1 - p))[:, None]).T @ x + ridge + 1e-9 * np.eye(3)
+            h = (x * (w * p * (1 - p))[:, None]).T @ x + ridge
             step = np.linalg.solve(h, x.T @ (w * (labels - p)) - ridge @ beta)
-            beta = beta + np.clip(step, -5, 5)
-        self.curve = beta
+            size = 1.0
+            while size > 1e-4 and loss(beta + size * step) > loss(beta):
+                size /= 2
+            beta = beta + size * step
+        slope = beta[1:] / spread
+        self.curve = np.array([beta[0] - slope @ center, *slope])
 
     def score(self, text: bytes | None) -> float:
-        mean, most = self.features(text)
-        return float(1 / (1 + np.exp(-np.clip(self.curve @ np.array([1.0, mean, most]), -30, 30))))
+        z = float(self.curve @ np.array([1.0, *self.features(text)]))
+        return float(1 / (1 + np.exp(-np.clip(z, -30, 30))))
 
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = SAMPLE_PER_CLASS) -> Model:
     """The model from a bounded sample: counts from three quarters of it, the curve from the rest.
 
-    The driver gets n-grams that the sample has at least ``LEAST`` times, a number bounded by the
-    sample's bound, and the features of the last quarter."""
+    The driver gets words and stems that the sample has at least ``LEAST`` times, a number bounded
+    by the sample's bound, and the features of the last quarter."""
     sample = training_sample(docs, labels, per_class).withColumn(
         "words", F.regexp_extract_all(ascii_lower(F.coalesce("text", F.lit(""))), F.lit(WORD_PATTERN), F.lit(0))
     )
     sample = sample.persist()
     counted = sample.where("fold < 3")
     by_class = [F.sum((F.col("toxic") == k).cast("long")).alias(f"n{k}") for k in (0, 1)]
-    words = counted.select("toxic", F.explode("words").alias("w")).groupBy("w").agg(*by_class)
-    unigrams = [(r[0].encode(), r[1], r[2]) for r in words.where(F.col("n0") + F.col("n1") >= LEAST).collect()]
-    pairs = counted.where("size(words) > 1").select(
-        "toxic", F.explode(F.expr("transform(sequence(1, size(words) - 1), i -> struct(words[i-1] as a, words[i] as b))")).alias("p")
-    )
-    bigrams = pairs.groupBy("p.a", "p.b").agg(*by_class).where(F.col("n0") + F.col("n1") >= LEAST)
-    model = Model(unigrams, [(r[0].encode(), r[1].encode(), r[2], r[3]) for r in bigrams.collect()])
+    bare = counted.select("toxic", F.explode(F.array_distinct("words")).alias("w")).select("toxic", F.btrim("w", F.lit(EDGES)).alias("w"))
+    words = bare.groupBy("w").agg(*by_class).persist()
+    often = F.col("n0") + F.col("n1") >= LEAST
+    levels = [[tuple(r) for r in words.where(often).collect()]]
+    for size in STEMS:
+        types = [F.sum((F.col(f"n{k}") > 0).cast("long")).alias(f"n{k}") for k in (0, 1)]
+        stems = words.groupBy(F.substring("w", 1, size).alias("w")).agg(*types)
+        levels.append([tuple(r) for r in stems.where(often).collect()])
+    words.unpersist()
+    model = Model(levels)
     rest = sample.where("fold = 3").select("toxic", F.encode("text", "UTF-8").alias("text"))
 
     def measure(batches):
         for batch in batches:
-            f = np.array([model.features(t) for t in batch.column(1).to_pylist()], float).reshape(-1, 2)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(f[:, 0]), pa.array(f[:, 1])], names=["toxic", "a", "b"])
+            f = np.array([model.features(t) for t in batch.column(1).to_pylist()], float).reshape(-1, 3)
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(x) for x in f.T.copy())], names=["toxic", "a", "b", "c"])
 
-    held = np.array([tuple(r) for r in rest.mapInArrow(measure, "toxic int, a double, b double").collect()], float).reshape(-1, 3)
+    held = np.array([tuple(r) for r in rest.mapInArrow(measure, "toxic int, a double, b double, c double").collect()], float).reshape(-1, 4)
     prior = labels.where("toxic in (0, 1)").agg(F.avg(F.col("toxic").cast("double"))).first()[0] or 0.0
     model.fit_curve(held[:, 1:], held[:, 0], prior)
     sample.unpersist()
@@ -170,7 +206,7 @@ def add_scores(df: DataFrame, model: Model, text_col: str = "text") -> DataFrame
     column of that name; all others stay and none but the text is looked at."""
     kept = [c for c in df.columns if c.lower() != "score"]
     slim = df.select(*[f"`{c}`" for c in kept])
-    shared = df.sparkSession.sparkContext.broadcast(model)
+    shared = df.sparkSession.sparkContext.broadcast(model)  # bounded by the sample
     at = kept.index(text_col)
 
     def run(batches):
