@@ -72,6 +72,17 @@ class Encoder:
             else:
                 known[c] = known[base]
 
+    def pieces(self, chunks: list[str]) -> list[bytes]:
+        """Ids of chunks without white space, remembered no longer than needed."""
+        out = []
+        for c in chunks:
+            m = PLAIN.fullmatch(c)
+            if m:
+                out.append(self.run(c[: m.start(1)].lower()) + (self.run(m[1]) if m[1] else b""))
+            else:
+                out.append(self.whole(c))
+        return out
+
     def ids(self, texts: list[str | None]) -> list[bytes]:
         out: list[bytes] = []
         for k in range(0, len(texts), 256):
