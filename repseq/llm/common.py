@@ -45,7 +45,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def block_count(df: DataFrame, bytes_per_block: int = 8 << 20) -> int:
+def block_count(df: DataFrame, bytes_per_block: int = 2 << 20) -> int:
     """Blocks that keep each block's share of ``df`` small: it grows with the size Spark
     estimates for the plan, and is at least the session's shuffle partitions."""
     least = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
@@ -98,6 +98,24 @@ class Forest:
         return every[low], root[low]
 
 
+def distinct(values: np.ndarray) -> np.ndarray:
+    """Sorted distinct values, by sorting (``np.unique`` hashes integers, which is slower here)."""
+    v = np.sort(values)
+    return v[np.concatenate(([True], v[1:] != v[:-1]))] if len(v) else v
+
+
+def distinct_inverse(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct values, and the place of each value among them."""
+    if not len(values):
+        return values, np.empty(0, np.int64)
+    order = np.argsort(values)
+    v = values[order]
+    new = np.concatenate(([True], v[1:] != v[:-1]))
+    back = np.empty(len(v), np.int64)
+    back[order] = np.cumsum(new) - 1
+    return v[new], back
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """A bijective scramble of unsigned 64-bit values (multiply and xor-shift)."""
     x = x ^ (x >> np.uint64(31))

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import attention
-from .common import block_count, cut, pack_ints, pack_sorted, table, unpack_ints
+from .common import block_count, cut, distinct_inverse, pack_ints, pack_sorted, table, unpack_ints
 from .exchange import SENT, answered, answers_of, into_blocks, release, sent_rows
 from .tokens import encoder
 
@@ -161,7 +161,7 @@ def count_sender(path: str, ranges: int):
         w = words_of(path)
         place = w.places(tokens)
         counts = np.bincount(place[np.repeat(train, sizes)], minlength=len(w))
-        distinct = np.unique(place)
+        distinct = np.flatnonzero(np.bincount(place))
         order = np.argsort(w.hashes[distinct])
         distinct = distinct[order]
         rows = [sent_rows(block, w.hashes[distinct], counts[distinct].astype(np.uint64), ranges)]
@@ -198,7 +198,7 @@ def count_sender(path: str, ranges: int):
 
 def add_up(keys, extra, owner):
     """Each key's sum over all blocks; as total, the distinct keys and their sums."""
-    distinct, back = np.unique(keys, return_inverse=True)
+    distinct, back = distinct_inverse(keys)
     sums = np.zeros(len(distinct), np.uint64)
     np.add.at(sums, back, extra)
     if int(distinct[-1]) < 1 << 20:  # subword ids; a range of word hashes reaches higher
@@ -299,7 +299,7 @@ def scored(
         tokens, sizes = tokens_of(group["text"].to_pylist())
         w = words_of(path, shared.value, tag)
         place = w.places(tokens)
-        distinct, back = np.unique(place, return_inverse=True)
+        distinct, back = distinct_inverse(place)
         order = np.argsort(w.hashes[distinct])
         told = [unpack_ints(a) for a in answers_of(got, 0)]
         counts = np.empty(len(distinct))

@@ -9,13 +9,15 @@ each distinct window hash once, so a passage in a third of all documents is one
 
 from __future__ import annotations
 
+from itertools import chain
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, LongType, StringType, StructField, StructType
 
-from .common import cut, mix64, plan_bytes, table, without
+from .common import cut, distinct, distinct_inverse, mix64, plan_bytes, table, without
 from .exchange import ANSWER, SENT, WordHashes, answered, answers_of, into_blocks, release, sent_rows
 
 WINDOW = 13
@@ -39,7 +41,7 @@ class Block:
         self.sizes = np.fromiter(map(len, self.words), np.int64, len(self.words))
         n = int(self.sizes.sum())
         look = cache.__getitem__
-        self.h = np.fromiter((look(w) for doc in self.words for w in doc), np.uint64, n)
+        self.h = np.fromiter(map(look, chain.from_iterable(self.words)), np.uint64, n)
         # A missing id counts as larger than all others. Order-preserving unsigned form:
         big = np.array([2**63 - 1 if i is None else i for i in ids], np.int64)
         self.ids = big.view(np.uint64) ^ np.uint64(1 << 63)
@@ -81,16 +83,16 @@ class Block:
                 keys = (keys >> np.uint64(64 - bits)) << np.uint64(64 - bits)
             if last or k >= len(replies):
                 return where, keys
-            distinct, back = np.unique(keys, return_inverse=True)
+            unique, back = distinct_inverse(keys)
             more = np.concatenate([np.unpackbits(np.frombuffer(r[4:], np.uint8), count=int.from_bytes(r[:4], "little")) for r in replies[k]]).astype(bool) if replies[k] else np.zeros(0, bool)
             # Several documents of this very block count too.
             docs = self.doc[where]
-            low = np.full(len(distinct), len(self.words), np.int64)
-            high = np.full(len(distinct), -1, np.int64)
-            np.minimum.at(low, back, docs)
-            np.maximum.at(high, back, docs)
+            some = np.zeros(len(unique), np.int64)
+            some[back] = docs
+            several = np.zeros(len(unique), bool)
+            several[back[some[back] != docs]] = True
             alive = np.zeros(len(self.h), bool)
-            alive[where] = (more | (low != high))[back]
+            alive[where] = (more | several)[back]
         raise AssertionError
 
 
@@ -136,11 +138,11 @@ def sender(id_col: str, text_col: str, levels: list[int], bits: int, ranges: int
         where, keys = b.candidates(levels, bits, [answers_of(got, k) for k in range(asked)])
         block = key[0].as_py()
         if asked < len(levels) - 1:
-            return sent_rows(block, np.unique(keys), None, ranges)
-        distinct, back = np.unique(keys, return_inverse=True)
-        low = np.full(len(distinct), np.iinfo(np.uint64).max, np.uint64)
+            return sent_rows(block, distinct(keys), None, ranges)
+        unique, back = distinct_inverse(keys)
+        low = np.full(len(unique), np.iinfo(np.uint64).max, np.uint64)
         np.minimum.at(low, back, b.ids[b.doc[where]])
-        return sent_rows(block, distinct, low ^ np.uint64(1 << 63), ranges)  # small ids pack into few bytes
+        return sent_rows(block, unique, low ^ np.uint64(1 << 63), ranges)  # small ids pack into few bytes
 
     return send
 
@@ -195,11 +197,11 @@ def dedup_substrings(
         b = block_of(group, id_col, text_col)
         answers = [answers_of(got, k) for k in range(len(levels))]
         where, keys = b.candidates(levels, bits, answers)
-        distinct, back = np.unique(keys, return_inverse=True)
+        unique, back = distinct_inverse(keys)
         flags = [np.unpackbits(np.frombuffer(r[4:], np.uint8), count=int.from_bytes(r[:4], "little")) for r in answers[-1]]
         elsewhere = np.concatenate(flags).astype(bool) if flags else np.zeros(0, bool)
         ids = b.ids[b.doc[where]]
-        low = np.full(len(distinct), np.iinfo(np.uint64).max, np.uint64)
+        low = np.full(len(unique), np.iinfo(np.uint64).max, np.uint64)
         np.minimum.at(low, back, ids)
         gone = where[elsewhere[back] | (ids > low[back])]
         edge = np.zeros(len(b.h) + 1, np.int64)
