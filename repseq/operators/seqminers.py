@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..sources.sequences import unpacked
+from ..sources.storage import cut
 from . import kernel
 from .mining import checked, closed_from_frequent, decide, first_level
 
@@ -18,18 +19,20 @@ def projection(db: DataFrame, min_sup: int, max_len: int | None = None) -> DataF
     """Sequential patterns by prefix projection: the state is the earliest end of each pattern's
     match in each sequence; growth takes a symbol's first position behind it. All joins."""
     checked(min_sup)
-    occ = unpacked(db).select("seq_id", "pos", "symbol").persist()
+    occ = cut(unpacked(db).select("seq_id", "pos", "symbol"))
     state = occ.groupBy(F.col("symbol").alias("pattern"), "seq_id").agg(F.min("pos").alias("end"))
     out, depth = None, 1
     while True:
-        good = state.groupBy("pattern").agg(F.count("*").alias("n_seqs")).where(F.col("n_seqs") >= min_sup).persist()
+        state = cut(state)
+        good = state.groupBy("pattern").agg(F.count("*").alias("n_seqs")).where(F.col("n_seqs") >= min_sup)
+        good = cut(good)
         if good.isEmpty():
             break
         level = good.select("pattern", F.lit(depth).alias("len"), "n_seqs")
         out = level if out is None else out.union(level)
         if max_len and depth >= max_len:
             break
-        kept = state.join(good.select("pattern"), "pattern", "left_semi").persist()
+        kept = state.join(good.select("pattern"), "pattern", "left_semi")
         state = (
             kept.join(occ, "seq_id")
             .where(F.col("pos") > F.col("end"))

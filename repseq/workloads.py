@@ -1,9 +1,357 @@
-"""Registered queries."""
+"""Registered queries of the mining engine and their SQL: methods, baselines, workloads."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from .operators import kernel, mining, postprocess, seqminers, support
+from .plans import oracles as O
+from .plans import relational
+from .sources import sequences as S
+from .sources.datagen import sequences as generated
+from .streaming import queries as streams
+
+ROLE, ORDER, USER = 20, 500, 500
+ROLES = ["user>assistant", "user>assistant>user", "assistant>user>assistant>user", "system>user"]
+EVENTS = ["click>purchase", "view>click>purchase", "click>click"]
+PRIORITIES = ["1-URGENT>2-HIGH", "1-URGENT>1-URGENT", "5-LOW>3-MEDIUM>1-URGENT"]
+THREE = "1-URGENT>2-HIGH>1-URGENT"
+
+
+def pages(spark, d) -> int:
+    return S.table(spark, d, "pages").count()
+
+
+def freq(name, min_sup, cap=None):
+    return lambda s, d: mining.mine_frequent(S.DATABASES[name](s, d), min_sup, cap)
+
+
+def closed(name, min_sup):
+    return lambda s, d: mining.mine_closed(S.DATABASES[name](s, d), min_sup)
+
+
+def rows_of(df):
+    return [(r["pattern"], r["rep_support"], r["n_seqs"]) for r in df.collect()]
+
+
+def role_patterns(s, d):
+    return mining.mine_frequent(S.seq_role3(s, d), ROLE)
+
+
+def closure(s, d):
+    db = S.seq_role3(s, d)
+    return mining.closure_check(db, rows_of(mining.mine_frequent(db, ROLE)))
+
+
+def ablation(s, d):
+    db, out = S.seq_role3(s, d), []
+    for name in ("frequent", "closed_without_border", "closed"):
+        run = mining.Run()
+        if name == "frequent":
+            n = mining.mine_frequent(db, ROLE, run=run).count()
+        else:
+            n = mining.mine_closed(db, ROLE, border=name == "closed", run=run).count()
+        out.append((name, n, run.nodes, run.growth_calls, run.border_prunes))
+    return s.createDataFrame(out, "miner string, n_patterns bigint, nodes bigint, growth_calls bigint, border_prunes bigint")
+
+
+def sup_one(measure, pattern=THREE, name="order5"):
+    def run(s, d):
+        return support.measure(S.DATABASES[name](s, d), [pattern], [measure]).select("pattern", F.col("value").cast("bigint").alias("value"))
+
+    return run
+
+
+def sup_one_sql(measure, pattern=THREE, name="order5"):
+    return f"WITH {O.vectors(name, pattern)} SELECT '{pattern}' AS pattern, ({O.measure(name, pattern, measure)})::BIGINT AS value FROM (SELECT 1)"
+
+
+def gap_ratio(s, d):
+    """Occurrences under the gap limits, and their share of the offsets that fit."""
+    n = len(THREE.split(">"))
+    db = S.seq_order5(s, d)
+    count = support.measure(db, [THREE], ["gap0_1"]).first()["value"]
+    sizes = db.groupBy(F.size("symbols").alias("size")).count().collect()  # one row a length
+    fit = sum(r["count"] * kernel.gap_offsets(r["size"], n, 0, 1) for r in sizes)
+    return s.createDataFrame([(THREE, int(count), fit)], "pattern string, value bigint, offsets bigint")
+
+
+def set_rows(df):
+    return df.select("seq_id", "k", F.array_join(F.col("landmark").cast("array<string>"), ">").alias("landmark"), "first_pos", "last_pos")
+
+
+def case(s, d, step):
+    """Closed page-tag patterns, then density, maximality, ranking."""
+    found = mining.mine_closed(S.seq_tag18(s, d), 4 * max(1, pages(s, d)))
+    if step == "closed":
+        return found
+    dense = postprocess.density(found)
+    if step == "density":
+        return dense
+    largest = postprocess.maximal(dense)
+    return largest if step == "maximal" else postprocess.rank_by_length(largest)
+
+
+GROUPS = {"head": ["html", "head", "title", "meta", "link", "script", "style"], "nav": ["nav", "header", "footer", "a"], "list": ["ul", "ol", "li"]}
+
+
+def blocks(s, d):
+    pairs = [(t, g) for g, tags in GROUPS.items() for t in tags]
+    top = postprocess.longest(case(s, d, "closed"))
+    return postprocess.blocks(top, s.createDataFrame(pairs, "symbol string, grp string"))
+
+
+def features(s, d):
+    return postprocess.feature_matrix(S.seq_order5(s, d), PRIORITIES)
+
+
+def classes(s, d):
+    return S.table(s, d, "customer").where(F.col("c_mktsegment").isin("BUILDING", "MACHINERY")).select(
+        F.col("c_custkey").alias("seq_id"), (F.col("c_mktsegment") == "BUILDING").cast("int").alias("cls")
+    )
+
+
+def sweep(s, db, name, thresholds, miners=("frequent", "closed"), cap=None):
+    """One row a miner and threshold: time, patterns, nodes, growth calls, prunes."""
+    out = []
+    n, mean = db.agg(F.count("*"), F.avg(F.size("symbols"))).first()
+    for m in miners:
+        for t in thresholds:
+            run = mining.Run()
+            if m == "frequent":
+                found = mining.mine_frequent(db, t, cap, run=run).count()
+            else:
+                found = mining.mine_closed(db, t, cap, run=run).count()
+            out.append((name, m, t, n, float(mean or 0), run.wall_s, found, run.nodes, run.growth_calls, run.border_prunes, run.finished))
+    return s.createDataFrame(
+        out,
+        "workload string, miner string, min_sup bigint, n_seqs bigint, mean_len double, wall_s double, n_patterns bigint, nodes bigint, growth_calls bigint, border_prunes bigint, finished boolean",
+    )
+
+
+def scale_count(s, d):
+    """Closed and all patterns over fifths of the customers, chosen by hash."""
+    db, out = S.seq_cust25(s, d), None
+    for k in range(1, 6):
+        part = db.where(F.pmod(F.xxhash64("seq_id"), F.lit(5)) < k)
+        one = sweep(s, part, f"fraction {20 * k} %", [max(1, int(0.8 * k / 5 * db.count()))], cap=3)
+        out = one if out is None else out.union(one)
+    return out
+
+
+def scale_length(s, d):
+    """The same over the first parts of each user's events."""
+    db, out = S.seq_user5(s, d), None
+    n = db.count()
+    for k in range(1, 6):
+        part = db.withColumn("symbols", F.slice("symbols", 1, F.greatest(F.lit(1), (F.size("symbols") * k / 5).cast("int"))))
+        one = sweep(s, part, f"first {20 * k} %", [max(1, 2 * n)], cap=3)
+        out = one if out is None else out.union(one)
+    return out
+
+
+def rivals(s, d):
+    """Patterns and seconds of each miner at one threshold on the same sequences."""
+    import time
+
+    db, out = S.seq_role3(s, d).persist(), []
+    runs = {
+        "frequent": lambda: mining.mine_frequent(db, ROLE), "closed": lambda: mining.mine_closed(db, ROLE),
+        "seq_projection": lambda: seqminers.projection(db, ROLE), "seq_bitmap": lambda: seqminers.bitmap(db, ROLE),
+        "seq_closed_store": lambda: seqminers.closed_store(db, ROLE), "seq_closed_bidirectional": lambda: seqminers.closed_bidirectional(db, ROLE),
+        "iterative": lambda: seqminers.iterative(db, ROLE),
+    }
+    for name, f in runs.items():
+        began = time.time()
+        n = f().count()
+        out.append((name, ROLE, n, time.time() - began))
+    db.unpersist()
+    return s.createDataFrame(out, "miner string, min_sup bigint, n_patterns bigint, wall_s double")
+
+
+def merge_check(s, d):
+    """Which iterative patterns of the page tags lie inside the closed repetition-aware ones."""
+    db = S.seq_tag18(s, d)
+    return postprocess.contained(seqminers.iterative(db, 4 * max(1, pages(s, d)), 6), case(s, d, "closed"))
+
+
+def repeats(s, d):
+    """Supports inside customers against numbers of customers: how often a pattern comes back."""
+    return support.support(S.seq_order5(s, d), PRIORITIES).withColumn("ratio", F.col("rep_support") / F.col("n_seqs"))
+
+
+def audit(s, d):
+    """Rows in which two independent ways of finding closed patterns differ: none."""
+    db = S.seq_role3(s, d)
+    a, b = mining.mine_closed(db, 5), mining.closed_from_frequent(mining.mine_frequent(db, 5))
+    return a.exceptAll(b).union(b.exceptAll(a)).agg(F.count("*").alias("differing"))
+
+
+def gen_stats(s, d):
+    db = generated(s, 1, 20, 1, 20)
+    return db.agg(F.count("*").alias("n_seqs"), F.avg(F.size("symbols")).alias("mean_len"), F.max(F.size("symbols")).alias("max_len"))
+
+
+def growth(s, d):
+    occ = support.ranked(S.seq_order5(s, d))
+    first = occ.where(F.col("symbol") == "1-URGENT").select(F.col("symbol").alias("pattern"), "seq_id", F.col("rk").alias("k"), F.col("pos").alias("last"))
+    return support.grow_relational(first, occ).select("pattern", "seq_id", F.col("k").cast("bigint").alias("k"), F.col("last").cast("bigint").alias("last"))
+
+
+def relational_support(s, d):
+    db, out = S.seq_order5(s, d), None
+    for p in PRIORITIES:
+        one = support.support_relational(db, p)
+        out = one if out is None else out.union(one)
+    return out
+
+
+def strict_small(s, d):
+    """Strict supports of conversations, exact, with the greedy bound and the slot-wise support."""
+    db = S.seq_role3(s, d).where(F.size("symbols") <= 8)
+    rows = [(r["symbols"], p) for r in db.select("symbols").distinct().collect() for p in ("user>assistant>user",)]  # at most 3^8
+    made = [(">".join(x), p, kernel.strict(x, p.split(">")), kernel.strict_greedy(x, p.split(">")), kernel.rep(x, p.split(">"))) for x, p in rows]
+    return s.createDataFrame(made, "sequence string, pattern string, strict int, greedy int, rep int")
+
+
+MEASURES = ["rep", "all", "seq", "minwin", "win3", "win3_partial", "win4", "win4_partial", "gap0_1", "span2", "span_any", "iter"]
+
+QUERIES = {
+    "occ_index": lambda s, d: S.occurrences(S.seq_user5(s, d)).select("seq_id", "symbol", F.array_join(F.col("poss").cast("array<string>"), ">").alias("poss")),
+    "occ_landmarks": lambda s, d: support.landmarks(S.seq_order5(s, d), THREE).select("seq_id", F.array_join(F.col("landmark").cast("array<string>"), ">").alias("landmark")),
+    "sup_rep_fixed": lambda s, d: support.support(S.seq_user5(s, d), EVENTS),
+    "sup_rep_fixed_roles": lambda s, d: support.support(S.seq_role3(s, d), ROLES),
+    "sup_rep_relational": relational_support,
+    "sup_set_landmarks": lambda s, d: set_rows(support.support_set(S.seq_role3(s, d), "user>assistant>user")),
+    "sup_per_sequence": lambda s, d: support.support_by_seq(S.seq_user5(s, d), EVENTS),
+    "growth_one_step": growth,
+    "mine_frequent_role3": freq("role3", ROLE),
+    "mine_frequent_user5": freq("user5", USER, 3),
+    "mine_frequent_order5": freq("order5", ORDER, 5),
+    "mine_frequent_cust25": freq("cust25", 1200, 3),
+    "mine_local_role3": lambda s, d: mining.mine_local(S.seq_role3(s, d), ROLE),
+    "mine_closed_role3": closed("role3", ROLE),
+    "mine_closed_order5": closed("order5", ORDER),
+    "mine_closed_noborder_role3": lambda s, d: mining.mine_closed(S.seq_role3(s, d), ROLE, border=False),
+    "closed_from_frequent": lambda s, d: mining.closed_from_frequent(role_patterns(s, d)),
+    "closure_status": lambda s, d: closure(s, d).select("pattern", "is_closed"),
+    "border_status": lambda s, d: closure(s, d).select("pattern", "prunable", "witness_kind"),
+    "nodes_ablation": ablation,
+    "strict_support_small": strict_small,
+    "case_closed": lambda s, d: case(s, d, "closed"),
+    "post_density": lambda s, d: postprocess.density(role_patterns(s, d), 0.40),
+    "post_maximal": lambda s, d: postprocess.maximal(role_patterns(s, d)),
+    "post_rank": lambda s, d: postprocess.rank_by_length(role_patterns(s, d)),
+    "case_pipeline": lambda s, d: case(s, d, "ranked"),
+    "pattern_blocks": blocks,
+    "longest_pattern": lambda s, d: postprocess.longest(role_patterns(s, d)),
+    "top2_behaviour": lambda s, d: postprocess.top_k(role_patterns(s, d), 1, 2),
+    "feature_matrix": features,
+    "feature_matrix_wide": lambda s, d: postprocess.feature_matrix(S.seq_role3(s, d), ["user>assistant", "system>user"], wide=True),
+    "discriminative_topk": lambda s, d: postprocess.discriminative(features(s, d), classes(s, d), 3),
+    "sup_all_occurrences": sup_one("all"),
+    "sup_sequential": sup_one("seq"),
+    "sup_fixed_window": sup_one("win4"),
+    "sup_min_window": sup_one("minwin"),
+    "sup_gap_requirement": sup_one("gap0_1"),
+    "sup_gap_ratio": gap_ratio,
+    "sup_span_substring": sup_one("span2"),
+    "sup_iterative": sup_one("iter"),
+    "compare_supports": lambda s, d: support.compare_supports(S.seq_order5(s, d), PRIORITIES, MEASURES),
+    "seqmine_projection": lambda s, d: seqminers.projection(S.seq_role3(s, d), ROLE),
+    "seqmine_bitmap": lambda s, d: seqminers.bitmap(S.seq_role3(s, d), ROLE),
+    "seqmine_closed_store": lambda s, d: seqminers.closed_store(S.seq_role3(s, d), ROLE),
+    "seqmine_closed_bidir": lambda s, d: seqminers.closed_bidirectional(S.seq_role3(s, d), ROLE),
+    "seqmine_mllib": lambda s, d: seqminers.mllib(S.seq_role3(s, d), ROLE),
+    "itermine": lambda s, d: seqminers.iterative(S.seq_role3(s, d), ROLE, 3),
+    "episode_mine": lambda s, d: seqminers.episodes(S.seq_role3(s, d), ROLE, 3),
+    "span_mine": lambda s, d: seqminers.span_substrings(S.seq_role3(s, d), ROLE, 3),
+    "rel_symbol_subset_mine": lambda s, d: mining.mine_frequent(S.build(S.table(s, d, "events").where(F.col("event_type").isin("click", "purchase")), "user_id", ["ts", "event_id"], "event_type"), USER, 3),
+    "set_union_intersect_except": lambda s, d: role_patterns(s, d).select("pattern").intersect(mining.mine_frequent(S.seq_role3(s, d), 50).select("pattern")).withColumn("part", F.lit("both")).union(
+        role_patterns(s, d).select("pattern").exceptAll(mining.mine_frequent(S.seq_role3(s, d), 50).select("pattern")).withColumn("part", F.lit("lower only"))),
+    "topk_patterns": lambda s, d: postprocess.top_k(role_patterns(s, d), 5),
+    "join_nested_loop_containment": lambda s, d: postprocess.contained(role_patterns(s, d), role_patterns(s, d)),
+    "gen_sequences": gen_stats,
+    "w1a_threshold_sweep": lambda s, d: sweep(s, S.seq_cust25(s, d), "cust25", [2000, 1200], cap=3),
+    "w1a_generator_sweep": lambda s, d: sweep(s, generated(s, 1, 20, 1, 20), "generated", [200, 100], cap=4),
+    "w1b_click_stream": lambda s, d: sweep(s, S.seq_user50(s, d), "user50", [120, 90], cap=3),
+    "w1c_traces": lambda s, d: sweep(s, S.seq_role3(s, d), "role3", [20, 5, 1]),
+    "w1d_closed_vs_all": lambda s, d: sweep(s, S.seq_tag18(s, d), "tag18", [4 * max(1, pages(s, d))]),
+    "w1e_sequential_miners": rivals,
+    "w2_number_of_sequences": scale_count,
+    "w3_mean_length": scale_length,
+    "w4_merge_check": merge_check,
+    "w5_repeats_inside": repeats,
+    "w7_words": lambda s, d: mining.mine_frequent(S.seq_word(s, d), max(2, S.seq_word(s, d).count()), 2),
+    "w9_exactness_audit": audit,
+}
+
+
+def role(select: str, more: str = "") -> str:
+    return f"WITH RECURSIVE {O.levels('role3', ROLE, 50)}{more} {select}"
+
+
+SUBSEQ = "regexp_matches('>' || b.pattern || '>', replace('>' || a.pattern || '>', '>', '>(?:.*>)?'))"
+ORACLES = {
+    "occ_index": f"SELECT seq_id, sym AS symbol, string_agg(pos::VARCHAR, '>' ORDER BY pos) AS poss FROM ({O.DB['user5']}) GROUP BY ALL",
+    "occ_landmarks": f"WITH {O.vectors('order5', THREE)} SELECT seq_id, array_to_string(l, '>') AS landmark FROM v",
+    "sup_rep_fixed": O.support("user5", EVENTS),
+    "sup_rep_fixed_roles": O.support("role3", ROLES),
+    "sup_rep_relational": f"SELECT pattern, rep_support, n_seqs FROM ({O.support('order5', PRIORITIES)})",
+    "sup_per_sequence": f"WITH RECURSIVE {O.counters('user5', EVENTS)} SELECT seq_id, pattern, n FROM per_seq WHERE n > 0",
+    "growth_one_step": f"WITH RECURSIVE {O.levels('order5', 1, 2)} SELECT pattern, seq_id, k::BIGINT AS k, last::BIGINT AS last FROM inst WHERE pattern LIKE '1-URGENT>%'",
+    "mine_frequent_role3": O.frequent("role3", ROLE),
+    "mine_frequent_user5": O.frequent("user5", USER, 3),
+    "mine_frequent_order5": O.frequent("order5", ORDER, 5),
+    "mine_frequent_cust25": O.frequent("cust25", 1200, 3),
+    "mine_local_role3": O.frequent("role3", ROLE),
+    "mine_closed_role3": O.closed("role3", ROLE),
+    "mine_closed_order5": O.closed("order5", ORDER),
+    "mine_closed_noborder_role3": O.closed("role3", ROLE),
+    "closed_from_frequent": O.closed("role3", ROLE),
+    "closure_status": O.closed("role3", ROLE, "SELECT pattern, pattern IN (SELECT pattern FROM closed) AS is_closed FROM freq"),
+    "post_density": role(f"SELECT {O.OUT}, len(list_distinct(string_split(pattern, '>'))) / len AS density FROM freq WHERE len(list_distinct(string_split(pattern, '>'))) / len > 0.4"),
+    "post_maximal": role(f"SELECT {O.OUT} FROM freq a WHERE NOT EXISTS (SELECT 1 FROM freq b WHERE b.len > a.len AND {SUBSEQ})"),
+    "post_rank": role(f"SELECT {O.OUT}, row_number() OVER (ORDER BY len DESC, rep_support DESC, pattern)::BIGINT AS rank FROM freq"),
+    "longest_pattern": role(f"SELECT {O.OUT} FROM freq ORDER BY len DESC, rep_support DESC, pattern LIMIT 1"),
+    "top2_behaviour": role(f"SELECT {O.OUT} FROM freq WHERE len = 2 ORDER BY rep_support DESC, pattern LIMIT 1"),
+    "topk_patterns": role(f"SELECT {O.OUT} FROM freq ORDER BY rep_support DESC, pattern LIMIT 5"),
+    "join_nested_loop_containment": role(f"SELECT a.pattern, b.pattern AS container FROM freq a JOIN freq b ON length(a.pattern) < length(b.pattern) AND {SUBSEQ}"),
+    "feature_matrix": f"WITH RECURSIVE {O.counters('order5', PRIORITIES)} SELECT seq_id, pattern, n FROM per_seq WHERE n > 0",
+    "feature_matrix_wide": f"""WITH RECURSIVE {O.counters('role3', ["user>assistant", "system>user"])} SELECT seq_id,
+        sum(n) FILTER (pattern = 'user>assistant')::BIGINT AS "user>assistant", sum(n) FILTER (pattern = 'system>user')::BIGINT AS "system>user" FROM per_seq GROUP BY seq_id""",
+    "discriminative_topk": f"""WITH RECURSIVE {O.counters('order5', PRIORITIES)},
+        l AS (SELECT c_custkey AS seq_id, CASE WHEN c_mktsegment = 'BUILDING' THEN 1 ELSE 0 END AS cls FROM customer WHERE c_mktsegment IN ('BUILDING', 'MACHINERY')),
+        z AS (SELECT sum(cls) AS n1, sum(1 - cls) AS n0 FROM l),
+        g AS (SELECT pattern, sum(n * cls) AS s1, sum(n * (1 - cls)) AS s0, sum(cls) AS a, sum(1 - cls) AS b FROM (SELECT * FROM per_seq WHERE n > 0) JOIN l USING (seq_id) GROUP BY pattern)
+        SELECT pattern, s1 / n1 - s0 / n0 AS mean_diff,
+          CASE WHEN (a + b) * (n1 - a + n0 - b) * n1 * n0 = 0 THEN 0.0 ELSE (n1 + n0) * (a * (n0 - b) - b * (n1 - a)) * (a * (n0 - b) - b * (n1 - a)) / ((a + b) * (n1 - a + n0 - b) * n1 * n0) END::DOUBLE AS chi2
+        FROM g, z ORDER BY abs(mean_diff) DESC, pattern LIMIT 3""",
+    "sup_all_occurrences": sup_one_sql("all"),
+    "sup_sequential": sup_one_sql("seq"),
+    "sup_fixed_window": sup_one_sql("win4"),
+    "sup_min_window": sup_one_sql("minwin"),
+    "sup_gap_requirement": sup_one_sql("gap0_1"),
+    "sup_span_substring": sup_one_sql("span2"),
+    "sup_iterative": sup_one_sql("iter"),
+    "compare_supports": O.compare("order5", PRIORITIES, MEASURES),
+    "seqmine_projection": f"WITH RECURSIVE {O.sequential('role3', ROLE)} SELECT pattern, len::INTEGER AS len, rep_support AS n_seqs FROM freq",
+    "seqmine_closed_store": f"WITH RECURSIVE {O.sequential('role3', ROLE)}, {O.SHORTER} SELECT pattern, len::INTEGER AS len, rep_support AS n_seqs FROM freq ANTI JOIN shorter USING (pattern, rep_support)",
+    "itermine": O.brute_levels("role3", ROLE, 3, "iter", "iter_support"),
+    "episode_mine": O.brute_levels("role3", ROLE, 3, "minwin", "windows"),
+    "span_mine": O.brute_levels("role3", ROLE, 3, "span2", "spans"),
+    "rel_symbol_subset_mine": O.frequent("purchase_events", USER, 3),
+    "set_union_intersect_except": role("SELECT pattern, CASE WHEN rep_support >= 50 THEN 'both' ELSE 'lower only' END AS part FROM freq"),
+    "w5_repeats_inside": f"SELECT *, rep_support / n_seqs AS ratio FROM ({O.support('order5', PRIORITIES)})",
+    "w9_exactness_audit": "SELECT 0::BIGINT AS differing",
+}
+ORACLES["seqmine_bitmap"] = ORACLES["seqmine_mllib"] = ORACLES["seqmine_projection"]
+ORACLES["seqmine_closed_bidir"] = ORACLES["seqmine_closed_store"]
 
 
 def queries() -> dict:
-    return {}
+    return {**QUERIES, **relational.QUERIES, **streams.QUERIES}
 
 
-def oracle_sql() -> dict:
-    return {}
+def oracle_sql() -> dict[str, str]:
+    return {**ORACLES, **relational.ORACLES, **streams.ORACLES}
