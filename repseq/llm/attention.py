@@ -10,6 +10,7 @@ SPAN = 16  # positions of a window
 OVERLAP = 4  # positions that a window repeats from the one before, as context only
 
 SHAPES = ("E", "P", "Q", "K", "V", "O", "U", "b")
+LARGE = 60.0  # beyond this, logits are cut off, so that no sum of exponentials overflows
 NEVER = np.triu(np.full((SPAN, SPAN), -1e9, np.float32), 1)
 
 
@@ -37,10 +38,12 @@ def forward(p: dict, x_ids: np.ndarray):
     n, t = x_ids.shape
     x = p["E"][x_ids] + p["P"][:t]
     q, k, v = x @ p["Q"], x @ p["K"], x @ p["V"]
-    s = q @ k.transpose(0, 2, 1) * np.float32(WIDTH**-0.5) + NEVER[:t, :t]
-    s -= s.max(axis=2, keepdims=True)
+    s = q @ k.transpose(0, 2, 1)
+    s *= np.float32(WIDTH**-0.5)
+    np.clip(s, -LARGE, LARGE, out=s)
+    s += NEVER[:t, :t]
     a = np.exp(s, out=s)
-    a /= a.sum(axis=2, keepdims=True)
+    a /= a @ np.ones((t, 1), np.float32)  # sums along the short axis, as a product
     av = a @ v
     h = x + av @ p["O"]
     return h @ p["U"] + p["b"], (x, q, k, v, a, av, h)
@@ -48,16 +51,16 @@ def forward(p: dict, x_ids: np.ndarray):
 
 def log_softmax_at(logits: np.ndarray, target: np.ndarray) -> np.ndarray:
     """Natural log-probability of the targets."""
-    top = logits.max(axis=-1, keepdims=True)
-    picked = np.take_along_axis(logits, target[..., None], -1)[..., 0] - top[..., 0]
-    return picked - np.log(np.exp(logits - top).sum(axis=-1))
+    np.clip(logits, -LARGE, LARGE, out=logits)
+    picked = np.take_along_axis(logits, target[..., None], -1)[..., 0]
+    np.exp(logits, out=logits)
+    return picked - np.log(logits @ np.ones(logits.shape[-1], np.float32))
 
 
 def gradient(p: dict, x_ids: np.ndarray, target: np.ndarray, mask: np.ndarray) -> tuple[float, dict]:
     logits, (x, q, k, v, a, av, h) = forward(p, x_ids)
-    logits -= logits.max(axis=-1, keepdims=True)
-    prob = np.exp(logits)
-    prob /= prob.sum(axis=-1, keepdims=True)
+    prob = np.exp(np.clip(logits, -LARGE, LARGE, out=logits), out=logits)
+    prob /= prob @ np.ones((prob.shape[-1], 1), np.float32)
     at = np.take_along_axis(prob, target[..., None], -1)[..., 0]
     total = max(1.0, float(mask.sum()))
     loss = float(-(np.log(np.maximum(at, 1e-30)) * mask).sum() / total)

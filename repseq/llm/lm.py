@@ -26,7 +26,7 @@ from .tokens import encoder
 #: Fixed values of the registered query.
 VOCABULARY = "word_bpe_49k.json"
 CLASSES = 48
-SAMPLED = 8  # one training document in so many also trains the attention, at any size
+SAMPLED = 20  # one training document in so many also trains the attention, at any size
 ROUNDS = 2
 END = b"\n"  # stands for the end of a document among the words
 ID_RANGES = 16
@@ -46,9 +46,10 @@ class Words(dict):
     def reset(self) -> None:
         self.clear()
         self.hashes = np.empty(0, np.uint64)
-        self.ids: list[np.ndarray] = []
+        self.flat = np.empty(0, np.int32)  # the words' subword ids one behind the other
+        self.start = np.empty(0, np.int64)
+        self.size = np.empty(0, np.int64)
         self.rest = np.empty(0)
-        self.lead = np.empty(0, np.int64)
 
     def places(self, words: list[bytes]) -> np.ndarray:
         new = set(words).difference(self)
@@ -62,18 +63,32 @@ class Words(dict):
     def learn(self, new: list[bytes]) -> None:
         at = len(self)
         self.update(zip(new, range(at, at + len(new))))
-        self.hashes = np.concatenate([self.hashes, np.array([xxhash.xxh64_intdigest(w, 11) for w in new], np.uint64)])
-        size = self.encoder.size
-        data = self.encoder.pieces([w.decode("utf-8", "replace") for w in new])
+        hashed = xxhash.xxh64_intdigest
+        self.hashes = np.concatenate([self.hashes, np.array([hashed(w, 11) for w in new], np.uint64)])
         # Beside the vocabulary: the document's end, and a word of which the tokenizer keeps nothing.
-        ids = [
-            np.array([size], np.int64) if w == END else np.frombuffer(d, "<u2").astype(np.int64) if d else np.array([size + 1])
-            for w, d in zip(new, data)
-        ]
-        self.ids += ids
-        self.lead = np.concatenate([self.lead, np.array([x[0] for x in ids], np.int64)])
+        end, nothing = (np.array([self.encoder.size + k], "<u2").tobytes() for k in (0, 1))
+        data = [end if w == END else d or nothing for w, d in zip(new, self.encoder.pieces(new))]
+        flat = np.frombuffer(b"".join(data), "<u2").astype(np.int32)
+        size = np.fromiter(map(len, data), np.int64, len(data)) // 2
+        start = np.cumsum(size) - size
         if self.model is not None:
-            self.rest = np.concatenate([self.rest, self.model.inside(ids)])
+            self.rest = np.concatenate([self.rest, self.model.inside(flat, start, size)])
+        self.start = np.concatenate([self.start, start + len(self.flat)])
+        self.flat = np.concatenate([self.flat, flat])
+        self.size = np.concatenate([self.size, size])
+
+    @property
+    def lead(self) -> np.ndarray:
+        return self.flat[self.start]
+
+
+def inside_sequences(flat: np.ndarray, start: np.ndarray, size: np.ndarray, stop: int) -> np.ndarray:
+    """Words' ids one behind the other, each word followed by the stop."""
+    n = int(size.sum()) + len(size)
+    owner = np.repeat(np.arange(len(size)), size + 1)
+    place = np.arange(n) - np.repeat(np.cumsum(size + 1) - size - 1, size + 1)
+    last = place == size[owner]
+    return np.where(last, stop, flat[np.minimum(start[owner] + place, len(flat) - 1)])
 
 
 class Model:
@@ -101,21 +116,16 @@ class Model:
         c = counts + 0.5
         return np.log10(c) - np.log10(np.bincount(self.kind, c))[self.kind]
 
-    def inside_sequences(self, ids: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
-        """The ids behind the first of each word, and the stop."""
-        stop = len(self.kind) - 1
-        return np.concatenate([np.append(x, stop) for x in ids]), np.array([len(x) + 1 for x in ids])
-
-    def inside(self, ids: list[np.ndarray]) -> np.ndarray:
+    def inside(self, flat: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
         """log10 probability of each word's ids behind its first one, up to the stop."""
-        if not ids:
+        if not len(size):
             return np.empty(0)
-        seq, sizes = self.inside_sequences(ids)
-        logp = attention.score_sequences(self.inside_net, self.kind[seq], sizes, self.classes).astype(float) / np.log(10)
+        seq = inside_sequences(flat, start, size, len(self.kind) - 1)
+        logp = attention.score_sequences(self.inside_net, self.kind[seq], size + 1, self.classes).astype(float) / np.log(10)
         logp += self.inner_share[seq]
-        starts = np.cumsum(sizes) - sizes
-        logp[starts] = 0  # the first id is the outer layer's
-        return np.add.reduceat(logp, starts)
+        first = np.cumsum(size + 1) - size - 1
+        logp[first] = 0  # the first id is the outer layer's
+        return np.add.reduceat(logp, first)
 
     def outside(self, lead: np.ndarray, sizes: np.ndarray) -> np.ndarray:
         """log10 probability of the class of each word's first id, given the words before it."""
@@ -169,11 +179,11 @@ def count_sender(path: str, ranges: int):
         some = distinct[counts[distinct] > 0]
         size = w.encoder.size + 3
         lead = np.bincount(w.lead[some], counts[some], minlength=size)
-        stop = size - 1
-        inner_ids = [np.append(w.ids[i][1:], stop) for i in some.tolist()]
-        flat = np.concatenate(inner_ids) if inner_ids else np.empty(0, np.int64)
-        times = np.repeat(counts[some], [len(x) for x in inner_ids]) if inner_ids else np.empty(0)
-        inner = np.bincount(flat, times, minlength=size)
+        seq = inside_sequences(w.flat, w.start[some], w.size[some], size - 1) if len(some) else np.empty(0, np.int64)
+        times = np.repeat(counts[some], w.size[some] + 1)
+        inner = np.bincount(seq, times, minlength=size)
+        first = np.cumsum(w.size[some] + 1) - w.size[some] - 1
+        inner -= np.bincount(seq[first], counts[some], minlength=size)
         both = np.zeros(2 * size, np.uint64)
         both[0::2], both[1::2] = lead.astype(np.uint64), inner.astype(np.uint64)
         ids = np.flatnonzero(both)
@@ -227,19 +237,21 @@ def train_attention(texts: DataFrame, model: Model, path: str, tasks: int) -> No
         def run(batches, round_no=round_no):
             m = shared.value
             w = words_of(path)
-            leads, sizes, seen = [], [], []
+            leads, sizes, seen, seen_sizes = [], [], [], []
             for batch in batches:
                 tokens, n = tokens_of(batch.column(0).to_pylist())
                 place = w.places(tokens)
                 leads.append(w.lead[place])
                 sizes.append(n)
-                # Words train the inner layer as often as they occur, one in four at random places.
-                seen += [w.ids[i] for i in place[:: 4].tolist()]
+                # Words train the inner layer as often as they occur; one in eight is enough.
+                some = place[::8]
+                seen.append(inside_sequences(w.flat, w.start[some], w.size[some], len(m.kind) - 1))
+                seen_sizes.append(w.size[some] + 1)
             if not leads:
                 return
             lead, size = np.concatenate(leads), np.concatenate(sizes)
             outer = attention.train(m.outer, m.kind[lead], size, m.classes, round_no)
-            seq, n = m.inside_sequences(seen)
+            seq, n = np.concatenate(seen), np.concatenate(seen_sizes)
             inner = attention.train(m.inside_net, m.kind[seq], n, m.classes, round_no, 128)
             weights = np.concatenate([attention.flat(outer), attention.flat(inner)]).astype(float)
             yield pa.RecordBatch.from_arrays(

@@ -41,6 +41,7 @@ class Encoder:
         self.special = tuple(str(t.content) for t in self.tokenizer.get_added_tokens_decoder().values())
         self.tail = b"" if end_id is None else np.array([end_id], "<u2").tobytes()
         self.known: dict[str, bytes] = {}
+        self.parts: dict[str, bytes] = {}
 
     def whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u2").tobytes()
@@ -72,15 +73,33 @@ class Encoder:
             else:
                 known[c] = known[base]
 
-    def pieces(self, chunks: list[str]) -> list[bytes]:
-        """Ids of chunks without white space, remembered no longer than needed."""
-        out = []
-        for c in chunks:
-            m = PLAIN.fullmatch(c)
-            if m:
-                out.append(self.run(c[: m.start(1)].lower()) + (self.run(m[1]) if m[1] else b""))
-            else:
-                out.append(self.whole(c))
+    def pieces(self, chunks: list[bytes]) -> list[bytes]:
+        """Ids of UTF-8 chunks without white space. Words and signs are remembered apart, while
+        there are not too many."""
+        out, known = [], self.parts
+        if len(known) > self.LIMIT:
+            known.clear()
+        match, run = PLAIN.fullmatch, self.run
+        for raw in chunks:
+            c = raw.decode("utf-8", "replace")
+            m = match(c)
+            if m is None:
+                ids = known.get(c)
+                if ids is None:
+                    ids = known[c] = self.whole(c)
+                out.append(ids)
+                continue
+            signs = m[1]
+            base = c[: -len(signs)].lower() if signs else c.lower()
+            ids = known.get(base)
+            if ids is None:
+                ids = known[base] = run(base)
+            if signs:
+                tail = known.get(signs)
+                if tail is None:
+                    tail = known[signs] = run(signs)
+                ids += tail
+            out.append(ids)
         return out
 
     def ids(self, texts: list[str | None]) -> list[bytes]:
