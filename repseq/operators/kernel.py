@@ -21,6 +21,34 @@ def index(symbols) -> dict[str, np.ndarray]:
     return {s: np.array(p, np.int64) for s, p in out.items()}
 
 
+def index_lists(symbols) -> dict[str, list[int]]:
+    """The same as lists: short sequences are grown faster without arrays."""
+    out: dict[str, list[int]] = {}
+    for p, s in enumerate(symbols, 1):
+        out.setdefault(s, []).append(p)
+    return out
+
+
+def grow_list(lasts: list[int], poss: list[int]) -> list[int]:
+    """Growth over lists: searching behind the rank used last is the running maximum."""
+    out, r, n = [], -1, len(poss)
+    for a in lasts:
+        r = bisect_right(poss, a, r + 1)
+        if r >= n:
+            break
+        out.append(poss[r])
+    return out
+
+
+def lasts_list(occ: dict[str, list[int]], pattern) -> list[int]:
+    lasts = occ.get(pattern[0], [])
+    for s in pattern[1:]:
+        if not lasts:
+            break
+        lasts = grow_list(lasts, occ.get(s, []))
+    return lasts
+
+
 def ranks(lasts: np.ndarray, poss: np.ndarray) -> np.ndarray:
     k = np.arange(len(lasts))
     r = k + np.maximum.accumulate(np.searchsorted(poss, lasts, side="right") - k)

@@ -11,7 +11,6 @@ from __future__ import annotations
 import time
 from dataclasses import dataclass, field
 
-import numpy as np
 import pyarrow as pa
 from pyspark import StorageLevel
 from pyspark.sql import DataFrame
@@ -59,7 +58,7 @@ def count_children(db: DataFrame, tree: dict, alphabet: set[str], candidate: str
         calls = 0
         for batch in batches:
             for symbols in batch.column(0).to_pylist():
-                occ = {s: p for s, p in kernel.index(symbols).items() if s in alphabet}
+                occ = {s: p for s, p in kernel.index_lists(symbols).items() if s in alphabet}
                 stack = [(tree, None)]
                 while stack:
                     node, lasts = stack.pop()
@@ -67,16 +66,16 @@ def count_children(db: DataFrame, tree: dict, alphabet: set[str], candidate: str
                         if s is not None:
                             poss = occ.get(s)
                             if poss is not None:
-                                grown = poss if lasts is None else kernel.grow(lasts, poss)
+                                grown = poss if lasts is None else kernel.grow_list(lasts, poss)
                                 calls += lasts is not None
-                                if len(grown):
+                                if grown:
                                     stack.append((child, grown))
                             continue
                         for x, poss in occ.items():
                             if candidate == "suffix" and poss[-1] <= lasts[0]:
                                 continue
                             calls += 1
-                            k = len(kernel.ranks(lasts, poss))
+                            k = len(kernel.grow_list(lasts, poss))
                             if k:
                                 name = f"{child}>{x}"
                                 n[name] = n.get(name, 0) + k
@@ -167,13 +166,13 @@ def mine_local(db: DataFrame, min_sup: int, max_len: int | None = None) -> DataF
     checked(min_sup)
 
     def work(table):
-        seqs = [kernel.index(s) for s in table["symbols"].to_pylist()]
+        seqs = [kernel.index_lists(s) for s in table["symbols"].to_pylist()]
         out = []
 
         def visit(prefix, states):
             for x in sorted({x for i, _ in states for x in seqs[i]}):
-                nxt = [(i, seqs[i][x] if lasts is None else kernel.grow(lasts, seqs[i][x])) for i, lasts in states if x in seqs[i]]
-                nxt = [(i, g) for i, g in nxt if len(g)]
+                nxt = [(i, seqs[i][x] if lasts is None else kernel.grow_list(lasts, seqs[i][x])) for i, lasts in states if x in seqs[i]]
+                nxt = [(i, g) for i, g in nxt if g]
                 n = sum(len(g) for _, g in nxt)
                 if n >= min_sup:
                     out.append((">".join([*prefix, x]), len(prefix) + 1, n, len(nxt)))
@@ -200,19 +199,18 @@ def extension_votes(db: DataFrame, patterns: list[tuple[str, int, int]], contain
     disagreeing sequence refutes an extension: a task intersects the agreeing ones as it goes.
     border: the extension's last positions are nowhere right of the pattern's. contains_only: the
     same for the number of supporting sequences."""
-    given = db.sparkSession.sparkContext.broadcast([p for p, _, _ in patterns])
+    given = db.sparkSession.sparkContext.broadcast([(p, p.split(">")) for p, _, _ in patterns])
 
     def run(batches):
         alive: dict[str, dict] = {}
         seen: dict[str, int] = {}
         for batch in batches:
             for symbols in batch.column(0).to_pylist():
-                occ = kernel.index(symbols)
-                for name in given.value:
-                    p = name.split(">")
+                occ = kernel.index_lists(symbols)
+                for name, p in given.value:
                     if any(s not in occ for s in p):
                         continue
-                    own = kernel.lasts_of(occ, p)
+                    own = kernel.lasts_list(occ, p)
                     n = len(own)
                     if not n:
                         continue
@@ -226,9 +224,9 @@ def extension_votes(db: DataFrame, patterns: list[tuple[str, int, int]], contain
                     for j, x in tries:
                         if x not in occ or len(occ[x]) < need:
                             continue
-                        lasts = kernel.lasts_of(occ, [*p[:j], x, *p[j:]])
-                        if len(lasts) == n or (contains_only and len(lasts)):
-                            border = len(lasts) == n and bool(np.all(lasts <= own))
+                        lasts = kernel.lasts_list(occ, [*p[:j], x, *p[j:]])
+                        if len(lasts) == n or (contains_only and lasts):
+                            border = len(lasts) == n and all(a <= b for a, b in zip(lasts, own))
                             agreed[j, x] = border and alive.get(name, {}).get((j, x), True)
                     alive[name] = agreed
         rows = [(name, j, x, seen[name], b) for name, found in alive.items() for (j, x), b in found.items()]
