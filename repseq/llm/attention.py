@@ -7,7 +7,7 @@ import numpy as np
 
 WIDTH = 16
 SPAN = 16  # positions of a window
-OVERLAP = 4  # positions that a window repeats from the one before, as context only
+OVERLAP = 2  # positions that a window repeats from the one before, as context only
 
 SHAPES = ("E", "P", "Q", "K", "V", "O", "U", "b")
 LARGE = 60.0  # beyond this, logits are cut off, so that no sum of exponentials overflows

@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import block_count, pack_ints, pack_sorted, unpack_ints, unpack_sorted
+from .common import pack_ints, pack_sorted, unpack_ints, unpack_sorted
 
 SENT = "bucket int, block int, keys binary, extra binary"
 ANSWER = "level int, bucket int, block int, answer binary"
@@ -35,13 +35,11 @@ class WordHashes(dict):
         return h
 
 
-def into_blocks(df: DataFrame, id_col: str) -> tuple[DataFrame, int]:
-    """``df`` with ``_block``, one hash partition or less a block; rows without an id are spread
-    by their content."""
-    n = block_count(df)
-    dealt = F.xxhash64(*[F.col(f"`{c}`") for c, kind in df.dtypes if kind in ("string", "bigint", "int")])
-    by_id = F.when(F.col(f"`{id_col}`").isNull(), dealt).otherwise(F.xxhash64(F.col(f"`{id_col}`")))
-    return df.withColumn("_block", F.pmod(by_id, F.lit(n)).cast("int")).repartition(n, "_block"), n
+def into_blocks(df: DataFrame, id_col: str, text_col: str, n: int) -> DataFrame:
+    """``df`` dealt by ``_block``, one of ``n``; rows without an id are spread by their text. A row's
+    block depends on nothing else, so frames with other columns line up."""
+    dealt = F.when(F.col(f"`{id_col}`").isNull(), F.xxhash64(F.col(f"`{text_col}`"))).otherwise(F.xxhash64(F.col(f"`{id_col}`")))
+    return df.withColumn("_block", F.pmod(dealt, F.lit(n)).cast("int")).repartition(n, "_block")
 
 
 def sent_rows(block: int, keys: np.ndarray, extra: np.ndarray | None, ranges: int) -> pa.Table:

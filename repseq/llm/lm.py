@@ -35,7 +35,7 @@ ID_RANGES = 16
 class Words(dict):
     """What a worker knows of words: place in growing arrays of hashes, subword ids and scores."""
 
-    LIMIT = 500_000
+    LIMIT = 800_000
 
     def __init__(self, path: str):
         super().__init__()
@@ -283,7 +283,8 @@ def scored(
     slim = df.select(
         F.col(f"`{id_col}`"), F.encode(F.col(f"`{text_col}`"), "UTF-8").alias("text"), F.coalesce(train, F.lit(False)).alias("train")
     )
-    blocks, n = into_blocks(slim, id_col)
+    n = block_count(slim)
+    blocks = into_blocks(slim, id_col, "text", n)
     sent = blocks.groupBy("_block").applyInArrow(count_sender(path, n), SENT)
     answers = cut(answered(sent, 0, add_up, pack_ints, True))
     totals = answers.where("block = -1").select("bucket", "answer").collect()
@@ -334,7 +335,7 @@ def scored(
         )
 
     kind = slim.schema[0].dataType.simpleString()
-    blocks, _ = into_blocks(slim, id_col)
+    blocks = into_blocks(slim, id_col, "text", n)
     return (
         blocks.groupBy("_block")
         .cogroup(answers.where(f"block >= 0 and bucket < {n}").groupBy("block"))

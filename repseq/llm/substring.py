@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, LongType, StringType, StructField, StructType
 
-from .common import cut, distinct, distinct_inverse, mix64, plan_bytes, table, without
+from .common import block_count, cut, distinct, distinct_inverse, mix64, plan_bytes, table, without
 from .exchange import ANSWER, SENT, WordHashes, answered, answers_of, into_blocks, release, sent_rows
 
 WINDOW = 13
@@ -164,10 +164,12 @@ def dedup_substrings(
     levels = lengths(window)
     bits = min(64, max(32, plan_bytes(base).bit_length() + 11))
 
+    texts = base.select(F.col(f"`{id_col}`"), F.col(f"`{text_col}`"))
+    n = block_count(texts)
     replies = None
     for level, _ in enumerate(levels):
         last = level == len(levels) - 1
-        slim, n = into_blocks(base.select(F.col(f"`{id_col}`"), F.col(f"`{text_col}`")), id_col)
+        slim = into_blocks(texts, id_col, text_col, n)
 
         send = sender(id_col, text_col, levels, bits, n)
         if level == 0:
@@ -181,7 +183,7 @@ def dedup_substrings(
         del sent, slim, new
         release(spark)
 
-    whole, n = into_blocks(base, id_col)
+    whole = into_blocks(base, id_col, text_col, n)
     schema = StructType(
         [
             *base.schema.fields,
