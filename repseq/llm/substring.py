@@ -64,7 +64,8 @@ class Block:
 
     def shift(self, x: np.ndarray, by: int) -> np.ndarray:
         y = np.zeros_like(x)
-        y[: len(x) - by] = x[by:]
+        if by < len(x):
+            y[: len(x) - by] = x[by:]
         return y
 
     def candidates(self, levels: list[int], bits: int, replies: list[list[bytes]]):
@@ -75,7 +76,7 @@ class Block:
             start = self.left >= length
             if alive is not None:
                 step = length - levels[k - 1]
-                start = start & alive & np.append(alive[step:], np.zeros(min(step, len(alive)), bool))
+                start = start & alive & self.shift(alive, step)
             where = np.nonzero(start)[0]
             keys = self.windows(length)[where]
             last = k == len(levels) - 1
