@@ -6,12 +6,13 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import WORD_PATTERN, table, without
+from .common import WORD_PATTERN, cut, table, without
 
 #: Fixed values of the registered query: weights repeat over the sources in order.
 WEIGHTS = (3, 1, 2)
 BUDGET = 1.5
 MOST = 2.0
+BROADCAST_SOURCES = 100_000  # rows of rates, one a source, that are broadcast at most
 
 
 def word_count(text: Column) -> Column:
@@ -83,8 +84,7 @@ def mix(
     words; a null source is a source of its own; repeated ids draw alike; columns of the added
     names are replaced. Documents are read twice and never shuffled: only per-source sums move.
     Sums come with map-side partial aggregation, so a hot source is one row a task. The rates are
-    one row a source; Spark broadcasts them only below its size threshold, and an AQE join splits
-    a hot source otherwise.
+    one row a source; they are broadcast up to BROADCAST_SOURCES of them.
     """
     base = without(df, "size", "source_size", "target", "copies", "taken")
     sized = base.withColumn("size", word_count(F.col(f"`{text_col}`")))
@@ -92,7 +92,9 @@ def mix(
     rates = targets(sizes, weights, budget, most).withColumn(
         "rate", F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
     )
-    rates = rates.withColumnRenamed("source", "mix_source")
+    rates = cut(rates.withColumnRenamed("source", "mix_source"))
+    if rates.count() <= BROADCAST_SOURCES:  # else a join that AQE splits where a source is hot
+        rates = F.broadcast(rates)
     joined = sized.join(rates, F.col(f"`{source_col}`").eqNullSafe(F.col("mix_source")), "inner")
     extra = uniform(F.col(f"`{id_col}`"), seed) < F.col("rate") - F.floor("rate")
     copies = (F.floor("rate") + extra.cast("long")).cast("long")
