@@ -114,7 +114,7 @@ def windows(sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return first, np.where(k > 0, OVERLAP, 0), length
 
 
-def score_sequences(p: dict, ids: np.ndarray, sizes: np.ndarray, begin: int, batch: int = 1024) -> np.ndarray:
+def score_sequences(p: dict, ids: np.ndarray, sizes: np.ndarray, begin: int, batch: int = 256) -> np.ndarray:
     """Natural log-probability of each id given those before it in its sequence.
 
     ids: sequences one behind the other; begin: the input id that stands before a sequence's first.

@@ -35,7 +35,7 @@ ID_RANGES = 16
 class Words(dict):
     """What a worker knows of words: place in growing arrays of hashes, subword ids and scores."""
 
-    LIMIT = 800_000
+    LIMIT = 600_000
 
     def __init__(self, path: str):
         super().__init__()
@@ -45,24 +45,29 @@ class Words(dict):
 
     def reset(self) -> None:
         self.clear()
+        self.new: list[bytes] = []
+        self.lead = np.empty(0, np.int64)
         self.hashes = np.empty(0, np.uint64)
         self.flat = np.empty(0, np.int32)  # the words' subword ids one behind the other
         self.start = np.empty(0, np.int64)
         self.size = np.empty(0, np.int64)
         self.rest = np.empty(0)
 
+    def __missing__(self, word: bytes) -> int:
+        self.new.append(word)
+        place = self[word] = len(self)
+        return place
+
     def places(self, words: list[bytes]) -> np.ndarray:
-        new = set(words).difference(self)
-        if len(self) + len(new) > self.LIMIT:
+        if len(self) > self.LIMIT:
             self.reset()
-            new = set(words)
-        if new:
-            self.learn(list(new))
-        return np.fromiter(map(self.__getitem__, words), np.int64, len(words))
+        out = np.fromiter(map(self.__getitem__, words), np.int64, len(words))
+        if self.new:
+            self.learn(self.new)
+            self.new = []
+        return out
 
     def learn(self, new: list[bytes]) -> None:
-        at = len(self)
-        self.update(zip(new, range(at, at + len(new))))
         hashed = xxhash.xxh64_intdigest
         self.hashes = np.concatenate([self.hashes, np.array([hashed(w, 11) for w in new], np.uint64)])
         # Beside the vocabulary: the document's end, and a word of which the tokenizer keeps nothing.
@@ -73,14 +78,11 @@ class Words(dict):
         start = np.cumsum(size) - size
         if self.model is not None:
             self.rest = np.concatenate([self.rest, self.model.inside(flat, start, size)])
+        self.lead = np.concatenate([self.lead, flat[start]])
         self.start = np.concatenate([self.start, start + len(self.flat)])
         self.flat = np.concatenate([self.flat, flat])
         self.size = np.concatenate([self.size, size])
 
-    @property
-    def lead(self) -> np.ndarray:
-        return self.flat[self.start]
-
 
 def inside_sequences(flat: np.ndarray, start: np.ndarray, size: np.ndarray, stop: int) -> np.ndarray:
     """Words' ids one behind the other, each word followed by the stop."""
@@ -312,25 +314,31 @@ def scored(
         tokens, sizes = tokens_of(group["text"].to_pylist())
         w = words_of(path, shared.value, tag)
         place = w.places(tokens)
-        distinct, back = distinct_inverse(place)
+        distinct = np.flatnonzero(np.bincount(place))
         order = np.argsort(w.hashes[distinct])
         told = [unpack_ints(a) for a in answers_of(got, 0)]
         counts = np.empty(len(distinct))
         counts[order] = np.concatenate(told) if told else []
         at = np.cumsum(sizes) - sizes
-        c = counts[back]
-        add = lambda x: np.add.reduceat(x, at) if len(at) else np.empty(0)
+
+        def add(values: np.ndarray) -> np.ndarray:
+            """Sums over each document's tokens of a value of each distinct word."""
+            whole = np.zeros(len(w), values.dtype)
+            whole[distinct] = values
+            return np.add.reduceat(whole[place], at) if len(at) else np.empty(0)
+
         inside = w.model.in_class(w.lead[distinct], counts, w.rest[distinct])
-        logp = w.model.outside(w.lead[place], sizes) + inside[back]
+        outside = w.model.outside(w.lead[place], sizes)
+        score = add(inside) + (np.add.reduceat(outside, at) if len(at) else 0)
         return pa.table(
             {
                 id_col: group[id_col],
                 "train": group["train"],
                 "n_tokens": pa.array(sizes, pa.int64()),
-                "n_known": pa.array(add((c > 0).astype(np.int64)), pa.int64()),
+                "n_known": pa.array(add((counts > 0).astype(np.int64)), pa.int64()),
                 "train_tokens": pa.array(np.full(len(sizes), token_sum), pa.int64()),
-                "base_score": pa.array(add(np.log10(c + 0.5)) - sizes * divisor, pa.float64()),
-                "score": pa.array(add(logp), pa.float64()),
+                "base_score": pa.array(add(np.log10(counts + 0.5)) - sizes * divisor, pa.float64()),
+                "score": pa.array(score, pa.float64()),
             }
         )
 
