@@ -29,6 +29,7 @@ class Encoder:
     """ids(texts): an array of 16-bit ids for each text."""
 
     LIMIT = 900_000
+    PARTS = 250_000
 
     def __init__(self, path: str, end_id: int | None = None):
         self.tokenizer = Tokenizer.from_file(path)
@@ -77,7 +78,7 @@ class Encoder:
         """Ids of UTF-8 chunks without white space. Words and signs are remembered apart, while
         there are not too many."""
         out, known = [], self.parts
-        if len(known) > self.LIMIT:
+        if len(known) > self.PARTS:
             known.clear()
         match, run = PLAIN.fullmatch, self.run
         for raw in chunks:
