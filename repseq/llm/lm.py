@@ -35,7 +35,7 @@ ID_RANGES = 16
 class Words(dict):
     """What a worker knows of words: place in growing arrays of hashes, subword ids and scores."""
 
-    LIMIT = 350_000
+    LIMIT = 420_000
 
     def __init__(self, path: str):
         super().__init__()

@@ -29,7 +29,7 @@ class Encoder:
     """ids(texts): an array of 16-bit ids for each text."""
 
     LIMIT = 900_000
-    PARTS = 250_000
+    PARTS = 700_000
 
     def __init__(self, path: str, end_id: int | None = None):
         self.tokenizer = Tokenizer.from_file(path)
