@@ -49,6 +49,35 @@ def forward(p: dict, x_ids: np.ndarray):
     return h @ p["U"] + p["b"], (x, q, k, v, a, av, h)
 
 
+def folded(p: dict) -> dict:
+    """The weights with products of neighbouring layers worked out, for scoring alone."""
+    return {
+        "E": p["E"],
+        "P": p["P"],
+        "QK": (p["Q"] @ p["K"].T) * np.float32(WIDTH**-0.5),
+        "VO": p["V"] @ p["O"],
+        "U": p["U"],
+        "b": p["b"],
+    }
+
+
+def logits_of(p: dict, x_ids: np.ndarray) -> np.ndarray:
+    """As ``forward``, from folded weights."""
+    t = x_ids.shape[1]
+    x = p["E"][x_ids]
+    x += p["P"][:t]
+    s = (x @ p["QK"]) @ x.transpose(0, 2, 1)
+    np.clip(s, -LARGE, LARGE, out=s)
+    s += NEVER[:t, :t]
+    a = np.exp(s, out=s)
+    mixed = a @ x
+    mixed /= a @ np.ones((t, 1), np.float32)
+    x += mixed @ p["VO"]
+    out = x @ p["U"]
+    out += p["b"]
+    return out
+
+
 def log_softmax_at(logits: np.ndarray, target: np.ndarray) -> np.ndarray:
     """Natural log-probability of the targets."""
     np.clip(logits, -LARGE, LARGE, out=logits)
@@ -128,14 +157,14 @@ def score_sequences(p: dict, ids: np.ndarray, sizes: np.ndarray, begin: int, bat
     first, skip, length = windows(sizes)
     order = np.argsort(length, kind="stable")  # short windows share short batches
     places = np.arange(SPAN)
+    p = folded(p)
     for lo in range(0, len(order), batch):
         some = order[lo : lo + batch]
         t = int(length[some[-1]])
         at = first[some][:, None] + places[:t]
         valid = (places[:t] >= skip[some][:, None]) & (places[:t] < length[some][:, None])
         at = np.minimum(at, len(ids) - 1)
-        logits, _ = forward(p, before[at])
-        out[at[valid]] = log_softmax_at(logits, ids[at])[valid]
+        out[at[valid]] = log_softmax_at(logits_of(p, before[at]), ids[at])[valid]
     return out
 
 

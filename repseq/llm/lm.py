@@ -5,8 +5,10 @@ training tokens: word counts of the whole corpus reach each block by a block exc
 is causal self-attention on subword ids: one attention layer runs along the first subword ids of
 a document's words, a second one along the subword ids inside each word, up to a stop. Both
 predict a class of ids. In the class of its first id, a word has its share of the corpus counts,
-less a part (Good and Turing's estimate of unseen words) that goes to spelling it out: the first id
-by its counts in the class, the others by the second layer. Inside-word scores are worked out once for each distinct word of a worker.
+less a part (Good and Turing's estimate of unseen words, for each class) that goes to spelling it
+out: the first id by its counts in the class, the others by the second layer. Spelling is for words
+not met before, so it learns from words that a block met once. Inside-word scores are worked out
+once for each distinct word of a worker.
 """
 
 from __future__ import annotations
@@ -25,11 +27,13 @@ from .tokens import encoder
 
 #: Fixed values of the registered query.
 VOCABULARY = "word_bpe_49k.json"
-CLASSES = 48
+CLASSES = 48  # of the first ids of words
+INNER_CLASSES = 128  # of the ids that spell a word out
 SAMPLED = 20  # one training document in so many also trains the attention, at any size
 ROUNDS = 2
-END = b"\n"  # stands for the end of a document among the words
+END = b" "  # stands for the end of a document among the words
 ID_RANGES = 16
+ADDED = 0.05  # of a count, to each subword id
 
 
 class Words(dict):
@@ -72,7 +76,9 @@ class Words(dict):
         self.hashes = np.concatenate([self.hashes, np.array([hashed(w, 11) for w in new], np.uint64)])
         # Beside the vocabulary: the document's end, and a word of which the tokenizer keeps nothing.
         end, nothing = (np.array([self.encoder.size + k], "<u2").tobytes() for k in (0, 1))
-        data = [end if w == END else d or nothing for w, d in zip(new, self.encoder.pieces(new))]
+        data = [d or nothing for d in self.encoder.pieces(new)]
+        if END in new:
+            data[new.index(END)] = end
         flat = np.frombuffer(b"".join(data), "<u2").astype(np.int32)
         size = np.fromiter(map(len, data), np.int64, len(data)) // 2
         start = np.cumsum(size) - size
@@ -93,37 +99,54 @@ def inside_sequences(flat: np.ndarray, start: np.ndarray, size: np.ndarray, stop
     return np.where(last, stop, flat[np.minimum(start[owner] + place, len(flat) - 1)])
 
 
+def by_rank(counts: np.ndarray, classes: int) -> np.ndarray:
+    """Classes of ids: the most frequent ids are classes of their own, the rest goes by rank."""
+    rank = np.empty(len(counts), np.int64)
+    rank[np.argsort(-counts, kind="stable")] = np.arange(len(counts))
+    own = classes - 8
+    return np.where(rank < own, rank, own + np.minimum(7, np.log2(np.maximum(rank, 1) / own).astype(np.int64)))
+
+
+def shares(counts: np.ndarray, kind: np.ndarray) -> np.ndarray:
+    """log10 share of each id in its class, a part of a count added to each."""
+    c = counts + ADDED
+    return np.log10(c) - np.log10(np.bincount(kind, c))[kind]
+
+
+def log_frequencies(kind: np.ndarray, counts: np.ndarray, classes: int) -> np.ndarray:
+    c = np.bincount(kind, counts, classes) + 1.0
+    return np.log(c / c.sum()).astype(np.float32)
+
+
 class Model:
     """Classes of ids, their share inside the class, and the two attention layers.
 
     Ids: the vocabulary, then end, empty word, and stop (after a word's last id)."""
 
-    def __init__(self, lead: np.ndarray, inner: np.ndarray, unseen: float, classes: int = CLASSES):
-        n = len(lead)
-        total = lead + inner
-        rank = np.empty(n, np.int64)
-        rank[np.argsort(-total, kind="stable")] = np.arange(n)
-        own = classes - 8  # the most frequent ids are classes of their own, the rest goes by rank
-        self.kind = np.where(rank < own, rank, own + np.minimum(7, np.log2(np.maximum(rank, 1) / own).astype(np.int64)))
-        self.lead_share = self.shares(lead)
+    def __init__(self, lead: np.ndarray, rare_lead: np.ndarray, inner: np.ndarray, once: int):
+        classes, inner_classes = CLASSES, INNER_CLASSES
+        self.kind = by_rank(lead, classes)
+        self.inner_kind = by_rank(inner, inner_classes)
+        self.lead_share = shares(rare_lead, self.kind)
+        self.inner_share = shares(inner, self.inner_kind)
         self.class_tokens = np.maximum(np.bincount(self.kind, lead, classes), 1.0)
-        self.unseen = min(0.9, max(1e-4, unseen))
-        self.inner_share = self.shares(inner)
+        # Good and Turing: as much is unseen as was seen once, here dealt to the classes by the
+        # words that blocks saw once.
+        rare = np.bincount(self.kind, rare_lead, classes)
+        self.unseen = np.clip((once * rare / max(1.0, rare.sum()) + 0.5) / self.class_tokens, 1e-7, 0.9)
         self.outer = attention.fresh(classes + 1, classes, 1)
-        self.inside_net = attention.fresh(classes + 1, classes, 2)
-        self.classes = classes
-
-    def shares(self, counts: np.ndarray) -> np.ndarray:
-        """log10 share of each id in its class, half a count added to each."""
-        c = counts + 0.5
-        return np.log10(c) - np.log10(np.bincount(self.kind, c))[self.kind]
+        self.inside_net = attention.fresh(inner_classes + 1, inner_classes, 2)
+        # Training starts from the classes' frequencies.
+        self.outer["b"] = log_frequencies(self.kind, lead, classes)
+        self.inside_net["b"] = log_frequencies(self.inner_kind, inner, inner_classes)
+        self.classes, self.inner_classes = classes, inner_classes
 
     def inside(self, flat: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
         """log10 probability of each word's ids behind its first one, up to the stop."""
         if not len(size):
             return np.empty(0)
         seq = inside_sequences(flat, start, size, len(self.kind) - 1)
-        logp = attention.score_sequences(self.inside_net, self.kind[seq], size + 1, self.classes).astype(float) / np.log(10)
+        logp = attention.score_sequences(self.inside_net, self.inner_kind[seq], size + 1, self.inner_classes).astype(float) / np.log(10)
         logp += self.inner_share[seq]
         first = np.cumsum(size + 1) - size - 1
         logp[first] = 0  # the first id is the outer layer's
@@ -135,8 +158,10 @@ class Model:
 
     def in_class(self, lead: np.ndarray, counts: np.ndarray, rest: np.ndarray) -> np.ndarray:
         """log10 probability of words in the classes of their first ids."""
-        spelled = self.unseen * 10.0 ** (self.lead_share[lead] + rest)
-        return np.log10((1 - self.unseen) * counts / self.class_tokens[self.kind[lead]] + spelled + 1e-300)
+        kind = self.kind[lead]
+        unseen = self.unseen[kind]
+        spelled = unseen * 10.0 ** (self.lead_share[lead] + rest)
+        return np.log10((1 - unseen) * counts / self.class_tokens[kind] + spelled + 1e-300)
 
 
 _words: dict[str, Words] = {}
@@ -177,20 +202,18 @@ def count_sender(path: str, ranges: int):
         order = np.argsort(w.hashes[distinct])
         distinct = distinct[order]
         rows = [sent_rows(block, w.hashes[distinct], counts[distinct].astype(np.uint64), ranges)]
-        # Subword ids, first (even keys) and inner (odd keys), weighed by their words' counts.
-        some = distinct[counts[distinct] > 0]
+        # Subword ids: first ones of all words; first and inner ones of the words met once here.
+        some, rare = distinct[counts[distinct] > 0], distinct[counts[distinct] == 1]
         size = w.encoder.size + 3
-        lead = np.bincount(w.lead[some], counts[some], minlength=size)
-        seq = inside_sequences(w.flat, w.start[some], w.size[some], size - 1) if len(some) else np.empty(0, np.int64)
-        times = np.repeat(counts[some], w.size[some] + 1)
-        inner = np.bincount(seq, times, minlength=size)
-        first = np.cumsum(w.size[some] + 1) - w.size[some] - 1
-        inner -= np.bincount(seq[first], counts[some], minlength=size)
-        both = np.zeros(2 * size, np.uint64)
-        both[0::2], both[1::2] = lead.astype(np.uint64), inner.astype(np.uint64)
+        seq = inside_sequences(w.flat, w.start[rare], w.size[rare], size - 1) if len(rare) else np.empty(0, np.int64)
+        rare_lead = np.bincount(w.lead[rare], minlength=size)
+        both = np.zeros(3 * size, np.uint64)
+        both[0::3] = np.bincount(w.lead[some], counts[some], minlength=size)
+        both[1::3] = rare_lead
+        both[2::3] = np.bincount(seq, minlength=size) - rare_lead
         ids = np.flatnonzero(both)
         for r in range(ID_RANGES):
-            part = ids[ids * ID_RANGES // (2 * size) == r]
+            part = ids[ids * ID_RANGES // (3 * size) == r]
             if len(part):
                 rows.append(
                     pa.table(
@@ -245,8 +268,8 @@ def train_attention(texts: DataFrame, model: Model, path: str, tasks: int) -> No
                 place = w.places(tokens)
                 leads.append(w.lead[place])
                 sizes.append(n)
-                # Words train the inner layer as often as they occur; one in eight is enough.
-                some = place[::8]
+                # The inner layer spells words not seen before: words met once teach it.
+                some = np.flatnonzero(np.bincount(place) == 1)
                 seen.append(inside_sequences(w.flat, w.start[some], w.size[some], len(m.kind) - 1))
                 seen_sizes.append(w.size[some] + 1)
             if not leads:
@@ -254,7 +277,7 @@ def train_attention(texts: DataFrame, model: Model, path: str, tasks: int) -> No
             lead, size = np.concatenate(leads), np.concatenate(sizes)
             outer = attention.train(m.outer, m.kind[lead], size, m.classes, round_no)
             seq, n = np.concatenate(seen), np.concatenate(seen_sizes)
-            inner = attention.train(m.inside_net, m.kind[seq], n, m.classes, round_no, 128)
+            inner = attention.train(m.inside_net, m.inner_kind[seq], n, m.inner_classes, round_no, 128)
             weights = np.concatenate([attention.flat(outer), attention.flat(inner)]).astype(float)
             yield pa.RecordBatch.from_arrays(
                 [pa.array(np.arange(len(weights))), pa.array(weights * len(lead)), pa.array(np.full(len(weights), float(len(lead))))],
@@ -291,7 +314,7 @@ def scored(
     answers = cut(answered(sent, 0, add_up, pack_ints, True))
     totals = answers.where("block = -1").select("bucket", "answer").collect()
     size = encoder(path).size + 3
-    both = np.zeros(2 * size)
+    both = np.zeros(3 * size)
     token_sum = distinct = once = 0
     for bucket, answer in totals:
         if bucket >= n:
@@ -300,7 +323,7 @@ def scored(
         else:
             some = unpack_ints(bytes(answer))
             token_sum, distinct, once = token_sum + int(some[0]), distinct + int(some[1]), once + int(some[2])
-    model = Model(both[0::2], both[1::2], once / max(1, token_sum))
+    model = Model(both[0::3], both[1::3], both[2::3], once)
     del blocks, sent
     release(spark)
     sample = slim.where(F.col("train") & (F.pmod(F.xxhash64(F.col(f"`{id_col}`"), F.lit(3)), F.lit(SAMPLED)) == 0)).select("text")

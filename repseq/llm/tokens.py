@@ -15,6 +15,7 @@ from tokenizers import Tokenizer
 
 #: Chunks of Latin letters with at most one run of signs behind them: one or two word ends.
 PLAIN = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+([.,!?;:]*)")
+LETTERS_ONLY = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+")
 #: White space for Python's split, but not for the tokenizer.
 ODD_SPACE = re.compile("[\x1c-\x1f]")
 
@@ -80,23 +81,22 @@ class Encoder:
         out, known = [], self.parts
         if len(known) > self.PARTS:
             known.clear()
-        match, run = PLAIN.fullmatch, self.run
-        for raw in chunks:
-            c = raw.decode("utf-8", "replace")
-            m = match(c)
-            if m is None:
-                ids = known.get(c)
+        get, match, run = known.get, LETTERS_ONLY.fullmatch, self.run
+        for c in b"\n".join(chunks).decode("utf-8", "replace").split("\n") if chunks else ():
+            base = c.rstrip(".,!?;:")
+            if not (base.isascii() and base.isalpha()) and match(base) is None:
+                ids = get(c)
                 if ids is None:
                     ids = known[c] = self.whole(c)
                 out.append(ids)
                 continue
-            signs = m[1]
-            base = c[: -len(signs)].lower() if signs else c.lower()
-            ids = known.get(base)
+            low = base.lower()
+            ids = get(low)
             if ids is None:
-                ids = known[base] = run(base)
-            if signs:
-                tail = known.get(signs)
+                ids = known[low] = run(low)
+            if len(base) < len(c):
+                signs = c[len(base) :]
+                tail = get(signs)
                 if tail is None:
                     tail = known[signs] = run(signs)
                 ids += tail

@@ -11,7 +11,7 @@ import pytest
 from conftest import answer, ordered
 from pyspark.sql import functions as F
 
-from repseq.llm import audio, chat, common, embeddings, lm, mixing, packing, registry, sharding, simhash, substring, toxicity
+from repseq.llm import attention, audio, chat, common, embeddings, lm, mixing, packing, registry, sharding, simhash, substring, toxicity
 
 D = "/root/testdata/sf0.001"
 WORD = re.compile(rb"[^\x20\x09-\x0D]+")
@@ -163,7 +163,7 @@ def test_chat_round_trip_of_forks(spark):
 
 
 def test_lm_counts_and_gradient(spark):
-    from repseq.llm import attention as A
+    A = attention
 
     p = A.fresh(5, 4, 1)
     x, y, mask = np.array([[4, 1, 2], [4, 3, 0]]), np.array([[1, 2, 3], [3, 0, 1]]), np.ones((2, 3), np.float32)
@@ -186,6 +186,24 @@ def test_lm_counts_and_gradient(spark):
         assert abs(r.base_score - base) < 1e-6 * max(1, abs(base)) and r.score < 0
 
 
+def test_folded_weights_score_alike():
+    p = attention.fresh(7, 6, 3)
+    ids = np.random.default_rng(1).integers(0, 6, (9, attention.SPAN))
+    np.testing.assert_allclose(attention.forward(p, ids)[0], attention.logits_of(attention.folded(p), ids), atol=1e-4)
+
+
+def test_word_model_is_a_distribution():
+    """Over known words and all spellings of a class, probabilities sum to one."""
+    lead, rare, inner = np.array([50.0, 30, 20, 0, 0]), np.array([1.0, 4, 2, 0, 0]), np.array([0.0, 3, 5, 0, 9])
+    m = lm.Model(lead, rare, inner, 5)
+    assert np.isclose((10.0 ** m.lead_share)[m.kind == m.kind[0]].sum(), 1)
+    for k in range(lm.INNER_CLASSES):
+        assert not (m.inner_kind == k).any() or np.isclose((10.0 ** m.inner_share)[m.inner_kind == k].sum(), 1)
+    assert ((m.unseen > 0) & (m.unseen <= 0.9)).all()
+    known = 10.0 ** m.in_class(np.arange(3), lead[:3], np.full(3, -np.inf))
+    np.testing.assert_allclose(known, (1 - m.unseen[m.kind[:3]]) * lead[:3] / m.class_tokens[m.kind[:3]])
+
+
 def test_packing_is_whole(spark):
     from repseq import _tokenizer_assets
     from tokenizers import Tokenizer
