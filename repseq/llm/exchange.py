@@ -10,6 +10,7 @@ the keys it computes again from its texts. Blocks and ranges grow in number with
 from __future__ import annotations
 
 import gc
+import time
 
 import numpy as np
 import pyarrow as pa
@@ -101,6 +102,10 @@ def answers_of(group: pa.Table, level: int) -> list[bytes]:
 
 
 def release(spark: SparkSession) -> None:
-    """Let Spark drop the shuffle files of plans that nothing refers to any more."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    """Let Spark drop the shuffle files of plans that nothing refers to any more. The bridge to the
+    JVM gives up its references in a thread of its own, some time after Python has, and some of
+    them outlive one collection of the JVM."""
+    for _ in range(2):
+        gc.collect()
+        time.sleep(0.5)
+        spark.sparkContext._jvm.System.gc()
