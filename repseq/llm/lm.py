@@ -29,7 +29,7 @@ from .tokens import encoder
 VOCABULARY = "word_bpe_49k.json"
 CLASSES = 48  # of the first ids of words
 INNER_CLASSES = 128  # of the ids that spell a word out
-SAMPLED = 20  # one training document in so many also trains the attention, at any size
+CHUNK = 1024  # documents whose words met once teach spelling
 ROUNDS = 2
 END = b" "  # stands for the end of a document among the words
 ID_RANGES = 16
@@ -251,33 +251,51 @@ def unpack_pair(data: bytes) -> tuple[np.ndarray, np.ndarray]:
     return unpack_ints(data[4 : 4 + n]), unpack_ints(data[4 + n :])
 
 
+def encoded(texts: DataFrame, model: Model, path: str) -> DataFrame:
+    """What the attention layers learn from, a row a chunk of documents: classes of the first ids of
+    their words, classes of the ids of words met once, and the lengths of both kinds of sequences."""
+    shared = texts.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches):
+        m = shared.value
+        w = words_of(path)
+        for batch in batches:
+            for k in range(0, batch.num_rows, CHUNK):
+                tokens, sizes = tokens_of(batch.column(0).slice(k, CHUNK).to_pylist())
+                place = w.places(tokens)
+                # The inner layer spells words not seen before: words met once teach it.
+                some = np.flatnonzero(np.bincount(place) == 1)
+                seq = inside_sequences(w.flat, w.start[some], w.size[some], len(m.kind) - 1) if len(some) else np.empty(0, np.int64)
+                columns = (
+                    m.kind[w.lead[place]].astype(np.uint8), sizes.astype("<u4"),
+                    m.inner_kind[seq].astype(np.uint8), (w.size[some] + 1).astype("<u4"),
+                )
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array([c.tobytes()], pa.binary()) for c in columns], names=["outer", "sizes", "inner", "inner_sizes"]
+                )
+
+    return texts.mapInArrow(run, "outer binary, sizes binary, inner binary, inner_sizes binary")
+
+
 def train_attention(texts: DataFrame, model: Model, path: str, tasks: int) -> None:
-    """Rounds of training in parallel: each task trains on its texts from common weights, and the
-    weights are averaged by the number of tokens. The sample grows with the corpus."""
+    """Rounds of training in parallel on all texts: each task trains on its share from common
+    weights, and the weights are averaged by the number of tokens. Texts become classes once."""
     spark = texts.sparkSession
-    dealt = cut(texts.repartition(tasks))
+    dealt = cut(encoded(texts, model, path).repartition(tasks))
     for round_no in range(ROUNDS):
         shared = spark.sparkContext.broadcast(model)
 
         def run(batches, round_no=round_no):
             m = shared.value
-            w = words_of(path)
-            leads, sizes, seen, seen_sizes = [], [], [], []
+            parts: list[list[np.ndarray]] = [[], [], [], []]
             for batch in batches:
-                tokens, n = tokens_of(batch.column(0).to_pylist())
-                place = w.places(tokens)
-                leads.append(w.lead[place])
-                sizes.append(n)
-                # The inner layer spells words not seen before: words met once teach it.
-                some = np.flatnonzero(np.bincount(place) == 1)
-                seen.append(inside_sequences(w.flat, w.start[some], w.size[some], len(m.kind) - 1))
-                seen_sizes.append(w.size[some] + 1)
-            if not leads:
+                for part, column, kind in zip(parts, batch.columns, (np.uint8, "<u4", np.uint8, "<u4")):
+                    part += [np.frombuffer(x, kind).astype(np.int64) for x in column.to_pylist()]
+            if not parts[0]:
                 return
-            lead, size = np.concatenate(leads), np.concatenate(sizes)
-            outer = attention.train(m.outer, m.kind[lead], size, m.classes, round_no)
-            seq, n = np.concatenate(seen), np.concatenate(seen_sizes)
-            inner = attention.train(m.inside_net, m.inner_kind[seq], n, m.inner_classes, round_no, 128)
+            lead, size, seq, n = map(np.concatenate, parts)
+            outer = attention.train(m.outer, lead, size, m.classes, round_no)
+            inner = attention.train(m.inside_net, seq, n, m.inner_classes, round_no, 128)
             weights = np.concatenate([attention.flat(outer), attention.flat(inner)]).astype(float)
             yield pa.RecordBatch.from_arrays(
                 [pa.array(np.arange(len(weights))), pa.array(weights * len(lead)), pa.array(np.full(len(weights), float(len(lead))))],
@@ -326,8 +344,7 @@ def scored(
     model = Model(both[0::3], both[1::3], both[2::3], once)
     del blocks, sent
     release(spark)
-    sample = slim.where(F.col("train") & (F.pmod(F.xxhash64(F.col(f"`{id_col}`"), F.lit(3)), F.lit(SAMPLED)) == 0)).select("text")
-    train_attention(sample, model, path, max(1, block_count(df) // 16))
+    train_attention(slim.where("train").select("text"), model, path, max(1, block_count(df) // 4))
     release(spark)
     shared = spark.sparkContext.broadcast(model)  # a few weights and one number for each subword id
     divisor = float(np.log10(token_sum + 0.5 * (distinct + 1)))

@@ -186,6 +186,14 @@ def test_lm_counts_and_gradient(spark):
         assert abs(r.base_score - base) < 1e-6 * max(1, abs(base)) and r.score < 0
 
 
+def test_lm_learns_from_every_training_document(spark, monkeypatch):
+    df = spark.createDataFrame([(k, f"word{k % 7} and more", k % 5 != 1) for k in range(60)], "doc_id bigint, text string, train boolean")
+    got, train = [], lm.train_attention
+    monkeypatch.setattr(lm, "train_attention", lambda texts, *more: (got.append(texts.count()), train(texts, *more)))
+    assert lm.scored(df, F.col("train")).where("score < 0").count() == 60
+    assert got == [48]
+
+
 def test_folded_weights_score_alike():
     p = attention.fresh(7, 6, 3)
     ids = np.random.default_rng(1).integers(0, 6, (9, attention.SPAN))
