@@ -6,8 +6,8 @@ from __future__ import annotations
 import numpy as np
 
 WIDTH = 16
-SPAN = 16  # positions of a window
-OVERLAP = 2  # positions that a window repeats from the one before, as context only
+SPAN = 32  # positions of a window
+OVERLAP = 16  # positions that a window repeats from the one before, as context only
 
 SHAPES = ("E", "P", "Q", "K", "V", "O", "U", "b")
 LARGE = 60.0  # beyond this, logits are cut off, so that no sum of exponentials overflows
@@ -33,20 +33,27 @@ def shaped(v: np.ndarray, like: dict) -> dict:
     return out
 
 
-def forward(p: dict, x_ids: np.ndarray):
-    """Logits of each position from the ids up to it; x_ids: windows by positions."""
-    n, t = x_ids.shape
+def times(z: np.ndarray, w: np.ndarray) -> np.ndarray:
+    """``z @ w`` as one product of matrices, whatever the leading dimensions of z."""
+    return (z.reshape(-1, z.shape[-1]) @ w).reshape(*z.shape[:-1], w.shape[1])
+
+
+def forward(p: dict, x_ids: np.ndarray, skip: int = 0):
+    """Logits of each position from the ids up to it; x_ids: windows by positions. The first
+    ``skip`` positions are context only and get no logits."""
+    t = x_ids.shape[1]
     x = p["E"][x_ids] + p["P"][:t]
-    q, k, v = x @ p["Q"], x @ p["K"], x @ p["V"]
+    own = x[:, skip:]
+    q, k, v = times(own, p["Q"]), times(x, p["K"]), times(x, p["V"])
     s = q @ k.transpose(0, 2, 1)
     s *= np.float32(WIDTH**-0.5)
     np.clip(s, -LARGE, LARGE, out=s)
-    s += NEVER[:t, :t]
+    s += NEVER[skip:t, :t]
     a = np.exp(s, out=s)
-    a /= a @ np.ones((t, 1), np.float32)  # sums along the short axis, as a product
+    a /= times(a, np.ones((t, 1), np.float32))  # sums along the short axis, as a product
     av = a @ v
-    h = x + av @ p["O"]
-    return h @ p["U"] + p["b"], (x, q, k, v, a, av, h)
+    h = own + times(av, p["O"])
+    return times(h, p["U"]) + p["b"], (x, q, k, v, a, av, h)
 
 
 def folded(p: dict) -> dict:
@@ -61,19 +68,19 @@ def folded(p: dict) -> dict:
     }
 
 
-def logits_of(p: dict, x_ids: np.ndarray) -> np.ndarray:
+def logits_of(p: dict, x_ids: np.ndarray, skip: int = 0) -> np.ndarray:
     """As ``forward``, from folded weights."""
     t = x_ids.shape[1]
     x = p["E"][x_ids]
     x += p["P"][:t]
-    s = (x @ p["QK"]) @ x.transpose(0, 2, 1)
+    own = x[:, skip:]
+    s = times(own, p["QK"]) @ x.transpose(0, 2, 1)
     np.clip(s, -LARGE, LARGE, out=s)
-    s += NEVER[:t, :t]
+    s += NEVER[skip:t, :t]
     a = np.exp(s, out=s)
     mixed = a @ x
-    mixed /= a @ np.ones((t, 1), np.float32)
-    x += mixed @ p["VO"]
-    out = x @ p["U"]
+    mixed /= times(a, np.ones((t, 1), np.float32))
+    out = times(own + times(mixed, p["VO"]), p["U"])
     out += p["b"]
     return out
 
@@ -86,10 +93,11 @@ def log_softmax_at(logits: np.ndarray, target: np.ndarray) -> np.ndarray:
     return picked - np.log(logits @ np.ones(logits.shape[-1], np.float32))
 
 
-def gradient(p: dict, x_ids: np.ndarray, target: np.ndarray, mask: np.ndarray) -> tuple[float, dict]:
-    logits, (x, q, k, v, a, av, h) = forward(p, x_ids)
+def gradient(p: dict, x_ids: np.ndarray, target: np.ndarray, mask: np.ndarray, skip: int = 0) -> tuple[float, dict]:
+    """Mean loss and gradient; target and mask: of the positions behind the first ``skip``."""
+    logits, (x, q, k, v, a, av, h) = forward(p, x_ids, skip)
     prob = np.exp(np.clip(logits, -LARGE, LARGE, out=logits), out=logits)
-    prob /= prob @ np.ones((prob.shape[-1], 1), np.float32)
+    prob /= times(prob, np.ones((prob.shape[-1], 1), np.float32))
     at = np.take_along_axis(prob, target[..., None], -1)[..., 0]
     total = max(1.0, float(mask.sum()))
     loss = float(-(np.log(np.maximum(at, 1e-30)) * mask).sum() / total)
@@ -98,20 +106,22 @@ def gradient(p: dict, x_ids: np.ndarray, target: np.ndarray, mask: np.ndarray) -
     d_out *= (mask / total)[..., None].astype(np.float32)
     two = lambda z: z.reshape(-1, z.shape[-1])
     g = {"U": two(h).T @ two(d_out), "b": two(d_out).sum(axis=0)}
-    dh = d_out @ p["U"].T
+    dh = times(d_out, p["U"].T)
     g["O"] = two(av).T @ two(dh)
-    dav = dh @ p["O"].T
+    dav = times(dh, p["O"].T)
     dv = a.transpose(0, 2, 1) @ dav
     da = dav @ v.transpose(0, 2, 1)
-    ds = a * (da - (da * a).sum(axis=2, keepdims=True)) * np.float32(WIDTH**-0.5)
+    ds = a * (da - times(da * a, np.ones((a.shape[-1], 1), np.float32))) * np.float32(WIDTH**-0.5)
     dq, dk = ds @ k, ds.transpose(0, 2, 1) @ q
-    dx = dh + dq @ p["Q"].T + dk @ p["K"].T + dv @ p["V"].T
-    for name, dz in (("Q", dq), ("K", dk), ("V", dv)):
+    dx = times(dk, p["K"].T) + times(dv, p["V"].T)
+    dx[:, skip:] += dh + times(dq, p["Q"].T)
+    g["Q"] = two(x[:, skip:]).T @ two(dq)
+    for name, dz in (("K", dk), ("V", dv)):
         g[name] = two(x).T @ two(dz)
     g["P"] = np.zeros_like(p["P"])
     g["P"][: x_ids.shape[1]] = dx.sum(axis=0)
-    g["E"] = np.zeros_like(p["E"])
-    np.add.at(g["E"], x_ids.ravel(), two(dx))
+    one = (x_ids.ravel() == np.arange(len(p["E"]))[:, None]).astype(dx.dtype)
+    g["E"] = one @ two(dx)
     return loss, g
 
 
@@ -155,33 +165,38 @@ def score_sequences(p: dict, ids: np.ndarray, sizes: np.ndarray, begin: int, bat
     before[1:] = ids[:-1]
     before[(np.cumsum(sizes) - sizes)[sizes > 0]] = begin
     first, skip, length = windows(sizes)
-    order = np.argsort(length, kind="stable")  # short windows share short batches
     places = np.arange(SPAN)
     p = folded(p)
-    for lo in range(0, len(order), batch):
-        some = order[lo : lo + batch]
-        t = int(length[some[-1]])
-        at = first[some][:, None] + places[:t]
-        valid = (places[:t] >= skip[some][:, None]) & (places[:t] < length[some][:, None])
-        at = np.minimum(at, len(ids) - 1)
-        out[at[valid]] = log_softmax_at(logits_of(p, before[at]), ids[at])[valid]
+    for context in np.unique(skip):
+        order = np.flatnonzero(skip == context)
+        order = order[np.argsort(length[order], kind="stable")]  # short windows share short batches
+        for lo in range(0, len(order), batch):
+            some = order[lo : lo + batch]
+            t = int(length[some[-1]])
+            at = np.minimum(first[some][:, None] + places[:t], len(ids) - 1)
+            own, valid = at[:, context:], places[context:t] < length[some][:, None]
+            out[own[valid]] = log_softmax_at(logits_of(p, before[at], context), ids[own])[valid]
     return out
 
 
 def train(p: dict, ids: np.ndarray, sizes: np.ndarray, begin: int, seed: int, batch: int = 32) -> dict:
-    """One pass of Adam over all windows in a shuffled order."""
+    """One pass of Adam over all windows in a shuffled order; each position is learned from once."""
     if not len(ids):
         return p
     before = np.empty(len(ids), np.int64)
     before[1:] = ids[:-1]
     before[(np.cumsum(sizes) - sizes)[sizes > 0]] = begin
-    first, _, length = windows(sizes)
-    order = np.random.default_rng(seed).permutation(len(first))
+    first, skip, length = windows(sizes)
+    rng = np.random.default_rng(seed)
+    batches = []
+    for context in np.unique(skip):
+        order = rng.permutation(np.flatnonzero(skip == context))
+        batches += [(context, order[lo : lo + batch]) for lo in range(0, len(order), batch)]
     adam, places = Adam(p), np.arange(SPAN)
-    for lo in range(0, len(order), batch):
-        some = order[lo : lo + batch]
+    for k in rng.permutation(len(batches)):
+        context, some = batches[k]
         t = int(length[some].max())
         at = np.minimum(first[some][:, None] + places[:t], len(ids) - 1)
-        mask = (places[:t] < length[some][:, None]).astype(np.float32)
-        adam.step(gradient(adam.p, before[at], ids[at], mask)[1])
+        mask = (places[context:t] < length[some][:, None]).astype(np.float32)
+        adam.step(gradient(adam.p, before[at], ids[at[:, context:]], mask, context)[1])
     return adam.p

@@ -200,6 +200,29 @@ def test_folded_weights_score_alike():
     np.testing.assert_allclose(attention.forward(p, ids)[0], attention.logits_of(attention.folded(p), ids), atol=1e-4)
 
 
+def test_scores_see_half_a_span():
+    """Each id is scored once, from all ids up to it in the first window and half a span later on."""
+    p, span, half = attention.fresh(7, 6, 3), attention.SPAN, attention.SPAN // 2
+    ids = np.random.default_rng(1).integers(0, 6, 5 * span + 3)
+    got = attention.score_sequences(p, ids, np.array([len(ids)]), 6)
+    first, skip, length = attention.windows(np.array([len(ids)]))
+    assert sorted(x for f, s, n in zip(first, skip, length) for x in range(f + s, f + n)) == list(range(len(ids)))
+    assert (skip[1:] >= half).all() and span > 16
+    before = np.concatenate([[6], ids[:-1]])
+    for f, s, n in zip(first, skip, length):
+        want = attention.log_softmax_at(attention.forward(p, before[None, f : f + n])[0], ids[None, f : f + n])[0]
+        np.testing.assert_allclose(got[f + s : f + n], want[s:], atol=1e-4)
+    p = {k: v.astype(np.float64) for k, v in p.items()}
+    x, y, mask = before[None, :6], ids[None, 2:6], np.ones((1, 4), np.float32)
+    _, g = attention.gradient(p, x, y, mask, 2)
+    for name, at in (("Q", (1, 2)), ("K", (5, 5)), ("V", (0, 7)), ("E", (int(x[0, 0]), 3)), ("P", (0, 5)), ("P", (4, 5))):
+        up, down = ({k: v.copy() for k, v in p.items()} for _ in range(2))
+        up[name][at] += 1e-4
+        down[name][at] -= 1e-4
+        slope = (attention.gradient(up, x, y, mask, 2)[0] - attention.gradient(down, x, y, mask, 2)[0]) / 2e-4
+        assert abs(slope - g[name][at]) < 1e-3
+
+
 def test_word_model_is_a_distribution():
     """Over known words and all spellings of a class, probabilities sum to one."""
     lead, rare, inner = np.array([50.0, 30, 20, 0, 0]), np.array([1.0, 4, 2, 0, 0]), np.array([0.0, 3, 5, 0, 9])
