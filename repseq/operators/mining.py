@@ -122,7 +122,10 @@ def levels(db: DataFrame, min_sup: int, max_len: int | None, max_patterns: int,
             if total > max_patterns:
                 raise TooManyPatterns(f"over {max_patterns} patterns at length {depth}")
             kept = act(db, now, depth)
-            if (max_len and depth >= max_len) or not kept:
+            if not kept:
+                break
+            if max_len and depth >= max_len:  # patterns left to grow: longer ones are not looked for
+                run.finished = False
                 break
             if seconds and time.time() - began > seconds:
                 run.finished = False

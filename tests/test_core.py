@@ -175,3 +175,12 @@ def test_scan_prunes_columns(spark):
 
     plan = S.seq_order5(spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()
     assert "o_totalprice" not in plan and plan.count("Exchange hashpartitioning") == 1
+
+
+def test_a_cap_that_stops_growth_is_flagged(spark):
+    d = db(spark, "AAAA", "AB")
+    for cap, finished in ((2, False), (None, True)):
+        for miner in (mining.mine_frequent, mining.mine_closed):
+            run = mining.Run()
+            miner(d, 1, cap, run=run).count()
+            assert run.finished == finished
