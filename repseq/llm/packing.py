@@ -27,7 +27,8 @@ WINDOW = 2048
 END_ID = 1
 VOCABULARY = "word_bpe_49k.json"
 K1, B = 1.2, 0.75
-STOP = 0.05  # ids that more than this share of documents hold tell neighbours nothing
+COMMON = 0.05  # ids that more than this share of a shard's documents hold are kept as rows, not postings
+FIRST = 64  # best neighbours that are put in order at once
 SHARD_TOKENS = 4_000_000  # an index covers about so many ids
 
 PIECES = "start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
@@ -80,17 +81,26 @@ def statistics(ids: DataFrame, size: int) -> tuple[np.ndarray, int, float]:
 
 
 class Shard:
-    """An inverted index over some documents: postings by id, with BM25 weights."""
+    """An index over some documents with BM25 weights: postings by id, and for common ids a row of
+    all documents' weights, which is summed faster. Every id counts."""
 
     def __init__(self, docs: list[np.ndarray], idf: np.ndarray, mean: float):
         self.docs = docs
         sizes = np.array([len(d) for d in docs])
         flat = np.concatenate(docs).astype(np.int64)
         owner = np.repeat(np.arange(len(docs)), sizes)
-        told = idf[flat] > 0
-        key, tf = np.unique(owner[told] * len(idf) + flat[told], return_counts=True)
+        key, tf = np.unique(owner * len(idf) + flat, return_counts=True)
         doc, term = key // len(idf), key % len(idf)
         weight = idf[term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * sizes[doc] / max(mean, 1.0)))
+        held = np.bincount(term, minlength=len(idf))
+        common = np.flatnonzero(held > max(1.0, COMMON * len(docs)))
+        row = np.full(len(idf), -1)
+        row[common] = np.arange(len(common))
+        dense = row[term] >= 0
+        self.rows = np.zeros((len(common), len(docs)), np.float32)
+        self.rows[row[term[dense]], doc[dense]] = weight[dense]
+        self.row_bounds, self.row_terms = np.searchsorted(doc[dense], np.arange(len(docs) + 1)), row[term[dense]]
+        doc, term, weight = doc[~dense], term[~dense], weight[~dense]
         self.bounds = np.searchsorted(doc, np.arange(len(docs) + 1))
         self.terms = term
         order = np.argsort(term, kind="stable")
@@ -104,13 +114,17 @@ class Shard:
         terms = self.terms[self.bounds[seed] : self.bounds[seed + 1]]
         lo, hi = self.starts[terms], self.starts[terms + 1]
         n = hi - lo
-        if not n.sum():
-            return []
         at = np.repeat(lo - np.concatenate(([0], np.cumsum(n)[:-1])), n) + np.arange(n.sum())
         score = np.bincount(self.post_doc[at], self.post_weight[at], minlength=len(self.docs))
-        score[~self.unused] = 0
-        found = np.flatnonzero(score)
-        return found[np.argsort(-score[found], kind="stable")].tolist()
+        score = score + self.rows[self.row_terms[self.row_bounds[seed] : self.row_bounds[seed + 1]]].sum(axis=0)
+        found = np.flatnonzero(self.unused & (score > 0))
+        score = score[found]
+        if len(found) > FIRST:  # mostly a few are enough: the others are put in order on demand
+            least = -np.partition(-score, FIRST)[FIRST]
+            best = score >= least
+            yield from found[best][np.argsort(-score[best], kind="stable")].tolist()
+            found, score = found[~best], score[~best]
+        yield from found[np.argsort(-score, kind="stable")].tolist()
 
     def first_unused(self) -> int | None:
         while self.next < len(self.docs) and not self.unused[self.next]:
@@ -174,7 +188,6 @@ def pack(
     size = encoder(path, END_ID).size
     held, docs, mean = statistics(ids, size)
     idf = np.log(1 + (docs - held + 0.5) / (held + 0.5))
-    idf[(held == 0) | (held > max(1.0, STOP * docs))] = 0
     facts = spark.sparkContext.broadcast((idf, mean))  # one number for each id of the vocabulary
     kind = ids.schema[0].dataType.simpleString()
 

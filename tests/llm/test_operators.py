@@ -261,6 +261,26 @@ def test_packing_is_whole(spark):
     assert sum(len(v) > 0 for v in seq.values()) * 2048 * 0.97 < sum(r.length for v in seq.values() for r in v) + 2048 * 8
 
 
+def test_packing_neighbours_of_hot_texts():
+    """Every id counts, those of a hot group and of few documents too: BM25 by brute force."""
+    rng = np.random.default_rng(5)
+    texts = [rng.integers(10 * (k % 3), 10 * (k % 3) + 40, 30) for k in range(150)] + [np.arange(5)] * 75
+    for some in (texts, texts[:6]):
+        held = np.bincount(np.concatenate([np.unique(t) for t in some]), minlength=80)
+        idf, mean = np.log(1 + (len(some) - held + 0.5) / (held + 0.5)), float(np.mean([len(t) for t in some]))
+        shard = packing.Shard(some, idf, mean)
+        for seed in (0, len(some) - 1):
+            shard.unused[seed] = False
+            want = np.zeros(len(some))
+            for d, t in enumerate(some):
+                tf = np.bincount(t, minlength=80)
+                w = idf * tf * (packing.K1 + 1) / (tf + packing.K1 * (1 - packing.B + packing.B * len(t) / mean))
+                want[d] = w[np.unique(some[seed])].sum()
+            got = list(shard.neighbours(seed))
+            assert set(got) == {d for d in range(len(some)) if shard.unused[d] and want[d] > 0}
+            assert (np.diff(want[got]) < 1e-4).all()
+
+
 def test_audio_alignment(spark):
     rate, hop = 8000, 1024
 
