@@ -300,6 +300,27 @@ def test_audio_alignment(spark):
     assert found[1].offset == 0 and found[2].offset == -20 and found[2].bit_error < 0.1
 
 
+def test_audio_votes_of_all_integers(spark):
+    """Alignments against brute force over all integers: short, noisy and repetitive recordings."""
+    rng = np.random.default_rng(6)
+    base = rng.integers(0, 2**31, 40)
+    made = [base, np.repeat(base[:4], [9, 1, 30, 5]), np.repeat(base[:4], [3, 2, 40, 1]), base[10:12], base[11:14]]
+    for k in range(30):
+        some = base[k % 20 : k % 20 + 2 + k % 9].copy()
+        some[rng.random(len(some)) < 0.4] ^= 7
+        made.append(some)
+    rows = [(k, [int(v) for v in x]) for k, x in enumerate(made)]
+    df = spark.createDataFrame(rows, "rep bigint, fp array<int>")
+    got = {(r.query, r.rep): (r.offset, r.votes) for r in audio.align(df, df, worst=1.0).collect()}
+    want = {}
+    for i, a in rows:
+        for j, b in rows:
+            votes = Counter(y - x for x, v in enumerate(a) for y, w in enumerate(b) if v == w)
+            if i != j and votes:
+                want[i, j] = min(votes.items(), key=lambda o: (-o[1], o[0]))
+    assert got == want
+
+
 def test_packed_numbers():
     rng = np.random.default_rng(4)
     x = np.unique(rng.integers(0, 2**63, 1001, dtype=np.uint64) * np.uint64(2))
