@@ -1,28 +1,27 @@
-"""A small causal self-attention model in numpy: one masked attention layer over classes of
-subword ids, trained by Adam, scored in batches of overlapping windows."""
+"""A small causal self-attention model over subword ids, in numpy.
+
+A position attends to itself and the positions before it in its window; a linear layer turns what
+it gathers into weights of a few experts. Each expert is a distribution over *all* ids, so a
+prediction is an exact probability without a sum over the vocabulary. Ids enter by fixed vectors
+(what they occur with); the attention and its output layer are trained by Adam on sums of
+gradients, the experts by expectation-maximisation on the same passes. Sums do not depend on how
+sequences are dealt to tasks, but for rounding.
+"""
 
 from __future__ import annotations
 
 import numpy as np
 
-WIDTH = 16
 SPAN = 32  # positions of a window
 OVERLAP = 16  # positions that a window repeats from the one before, as context only
-
-SHAPES = ("E", "P", "Q", "K", "V", "O", "U", "b")
-LARGE = 60.0  # beyond this, logits are cut off, so that no sum of exponentials overflows
+SHAPES = ("P", "Q", "K", "A", "W0", "W1", "b")
+LARGE = 60.0  # no score of the attention is above this
 NEVER = np.triu(np.full((SPAN, SPAN), -1e9, np.float32), 1)
-
-
-def fresh(inputs: int, outputs: int, seed: int) -> dict[str, np.ndarray]:
-    rng = np.random.default_rng(seed)
-    d = WIDTH
-    shape = {"E": (inputs, d), "P": (SPAN, d), "Q": (d, d), "K": (d, d), "V": (d, d), "O": (d, d), "U": (d, outputs), "b": (outputs,)}
-    return {k: (rng.standard_normal(s) * (0.0 if k == "b" else 0.25)).astype(np.float32) for k, s in shape.items()}
+BATCH = 128  # windows of a batch
 
 
 def flat(p: dict) -> np.ndarray:
-    return np.concatenate([p[k].ravel() for k in SHAPES])
+    return np.concatenate([np.asarray(p[k], float).ravel() for k in SHAPES])
 
 
 def shaped(v: np.ndarray, like: dict) -> dict:
@@ -38,106 +37,96 @@ def times(z: np.ndarray, w: np.ndarray) -> np.ndarray:
     return (z.reshape(-1, z.shape[-1]) @ w).reshape(*z.shape[:-1], w.shape[1])
 
 
-def forward(p: dict, x_ids: np.ndarray, skip: int = 0):
-    """Logits of each position from the ids up to it; x_ids: windows by positions. The first
-    ``skip`` positions are context only and get no logits."""
-    t = x_ids.shape[1]
-    x = p["E"][x_ids] + p["P"][:t]
-    own = x[:, skip:]
-    q, k, v = times(own, p["Q"]), times(x, p["K"]), times(x, p["V"])
-    s = q @ k.transpose(0, 2, 1)
-    s *= np.float32(WIDTH**-0.5)
-    np.clip(s, -LARGE, LARGE, out=s)
-    s += NEVER[skip:t, :t]
-    a = np.exp(s, out=s)
-    a /= times(a, np.ones((t, 1), np.float32))  # sums along the short axis, as a product
-    av = a @ v
-    h = own + times(av, p["O"])
-    return times(h, p["U"]) + p["b"], (x, q, k, v, a, av, h)
-
-
-def folded(p: dict) -> dict:
-    """The weights with products of neighbouring layers worked out, for scoring alone."""
-    return {
-        "E": p["E"],
-        "P": p["P"],
-        "QK": (p["Q"] @ p["K"].T) * np.float32(WIDTH**-0.5),
-        "VO": p["V"] @ p["O"],
-        "U": p["U"],
-        "b": p["b"],
-    }
-
-
-def logits_of(p: dict, x_ids: np.ndarray, skip: int = 0) -> np.ndarray:
-    """As ``forward``, from folded weights."""
-    t = x_ids.shape[1]
-    x = p["E"][x_ids]
+class Net:
+    """E: a vector for each input id (the last one stands before a sequence); T: ids by experts."""
+
+    def __init__(self, vectors: np.ndarray, centers: np.ndarray, experts: np.ndarray, beta: float, own: float, seed: int):
+        d, m = vectors.shape[1], len(centers)
+        rng = np.random.default_rng(seed)
+        noise = lambda *s: (rng.standard_normal(s) * 0.1).astype(np.float32)
+        self.E = np.vstack([vectors, np.zeros((1, d))]).astype(np.float32)
+        self.T = experts.astype(np.float32)
+        # At first, weights are those of the experts whose centers are near: to the last id by the
+        # share ``own``, to what attention gathers by the rest.
+        near = 2 * beta * centers.T
+        b = -beta * (centers**2).sum(axis=1)
+        self.p = {
+            "P": np.zeros((SPAN, d), np.float32), "Q": noise(d, d) * np.float32(d**-0.5), "K": noise(d, d),
+            "A": np.minimum(1.0, (np.arange(SPAN) + 1) / 6).astype(np.float32),
+            "W0": (own * near).astype(np.float32), "W1": ((1 - own) * near).astype(np.float32), "b": b.astype(np.float32),
+        }
+
+        self.calm()
+
+    @property
+    def begin(self) -> int:
+        return len(self.E) - 1
+
+    def calm(self) -> None:
+        """Keep attention's scores below ``LARGE``, so that no exponential overflows."""
+        longest = np.sqrt((self.E**2).sum(axis=1).max()) + np.sqrt((self.p["P"] ** 2).sum(axis=1).max())
+        most = longest**2 * np.linalg.norm(self.p["Q"], 2) * np.linalg.norm(self.p["K"], 2)
+        if most > LARGE:
+            self.p["Q"] = (self.p["Q"] * (LARGE / most)).astype(np.float32)
+
+
+def attend(net: Net, before: np.ndarray, skip: int):
+    """Weights of the experts at the positions behind the first ``skip``; before: windows by input ids."""
+    p, t = net.p, before.shape[1]
+    x = np.take(net.E, before, axis=0)
     x += p["P"][:t]
-    own = x[:, skip:]
-    s = times(own, p["QK"]) @ x.transpose(0, 2, 1)
-    np.clip(s, -LARGE, LARGE, out=s)
-    s += NEVER[skip:t, :t]
-    a = np.exp(s, out=s)
-    mixed = a @ x
-    mixed /= times(a, np.ones((t, 1), np.float32))
-    out = times(own + times(mixed, p["VO"]), p["U"])
-    out += p["b"]
-    return out
-
-
-def log_softmax_at(logits: np.ndarray, target: np.ndarray) -> np.ndarray:
-    """Natural log-probability of the targets."""
-    np.clip(logits, -LARGE, LARGE, out=logits)
-    picked = np.take_along_axis(logits, target[..., None], -1)[..., 0]
-    np.exp(logits, out=logits)
-    return picked - np.log(logits @ np.ones(logits.shape[-1], np.float32))
-
-
-def gradient(p: dict, x_ids: np.ndarray, target: np.ndarray, mask: np.ndarray, skip: int = 0) -> tuple[float, dict]:
-    """Mean loss and gradient; target and mask: of the positions behind the first ``skip``."""
-    logits, (x, q, k, v, a, av, h) = forward(p, x_ids, skip)
-    prob = np.exp(np.clip(logits, -LARGE, LARGE, out=logits), out=logits)
-    prob /= times(prob, np.ones((prob.shape[-1], 1), np.float32))
-    at = np.take_along_axis(prob, target[..., None], -1)[..., 0]
-    total = max(1.0, float(mask.sum()))
-    loss = float(-(np.log(np.maximum(at, 1e-30)) * mask).sum() / total)
-    d_out = prob
-    np.put_along_axis(d_out, target[..., None], (at - 1)[..., None], -1)
-    d_out *= (mask / total)[..., None].astype(np.float32)
+    own = np.ascontiguousarray(x[:, skip:])
+    q, k = times(own, p["Q"]), times(x, p["K"])
+    e = q @ k.transpose(0, 2, 1)
+    e += NEVER[skip:t, :t]
+    np.exp(e, out=e)  # weights are kept so small that this can't overflow
+    r = 1 / times(e, np.ones((t, 1), np.float32))
+    c = e @ x
+    c *= r
+    lifted = c * p["A"][skip:t, None]
+    z = times(own, p["W0"])
+    z += times(lifted, p["W1"])
+    z += p["b"]
+    z -= z.max(axis=-1, keepdims=True)
+    np.exp(z, out=z)
+    z /= times(z, np.ones((z.shape[-1], 1), np.float32))
+    return z, (x, own, q, k, e, r, c, lifted)
+
+
+def gradient(net: Net, before: np.ndarray, target: np.ndarray, mask: np.ndarray, skip: int):
+    """Sum of losses, gradients of that sum, and each position's shares of the experts. mask: the
+    weight of each position behind the first ``skip``."""
+    p, t = net.p, before.shape[1]
+    pi, (x, own, q, k, e, r, c, lifted) = attend(net, before, skip)
+    share = pi * np.take(net.T, target, axis=0)
+    mix = times(share, np.ones((share.shape[-1], 1), np.float32))
+    np.maximum(mix, 1e-30, out=mix)
+    share /= mix
+    loss = -float((np.log(mix[..., 0]) * mask).sum())
+    pi -= share
+    pi *= mask[..., None]
+    dz = pi
     two = lambda z: z.reshape(-1, z.shape[-1])
-    g = {"U": two(h).T @ two(d_out), "b": two(d_out).sum(axis=0)}
-    dh = times(d_out, p["U"].T)
-    g["O"] = two(av).T @ two(dh)
-    dav = times(dh, p["O"].T)
-    dv = a.transpose(0, 2, 1) @ dav
-    da = dav @ v.transpose(0, 2, 1)
-    ds = a * (da - times(da * a, np.ones((a.shape[-1], 1), np.float32))) * np.float32(WIDTH**-0.5)
+    g = {"W0": two(own).T @ two(dz), "W1": two(lifted).T @ two(dz), "b": two(dz).sum(axis=0)}
+    dc = times(dz, p["W1"].T)
+    g["A"] = np.zeros(SPAN, dz.dtype)
+    g["A"][skip:t] = (dc * c).sum(axis=(0, 2))
+    dc *= p["A"][skip:t, None]
+    dc *= r
+    ds = dc @ x.transpose(0, 2, 1)
+    ds *= e
+    e_sum = times(ds, np.ones((t, 1), ds.dtype))
+    dx = e.transpose(0, 2, 1) @ dc
+    e *= e_sum * r
+    ds -= e
     dq, dk = ds @ k, ds.transpose(0, 2, 1) @ q
-    dx = times(dk, p["K"].T) + times(dv, p["V"].T)
-    dx[:, skip:] += dh + times(dq, p["Q"].T)
-    g["Q"] = two(x[:, skip:]).T @ two(dq)
-    for name, dz in (("K", dk), ("V", dv)):
-        g[name] = two(x).T @ two(dz)
+    g["Q"], g["K"] = two(own).T @ two(dq), two(x).T @ two(dk)
+    dx += times(dk, p["K"].T)
+    dx[:, skip:] += times(dq, p["Q"].T) + times(dz, p["W0"].T)
     g["P"] = np.zeros_like(p["P"])
-    g["P"][: x_ids.shape[1]] = dx.sum(axis=0)
-    one = (x_ids.ravel() == np.arange(len(p["E"]))[:, None]).astype(dx.dtype)
-    g["E"] = one @ two(dx)
-    return loss, g
-
-
-class Adam:
-    def __init__(self, p: dict, rate: float = 0.02):
-        self.p, self.rate, self.t = p, rate, 0
-        self.m = {k: np.zeros_like(v) for k, v in p.items()}
-        self.s = {k: np.zeros_like(v) for k, v in p.items()}
-
-    def step(self, g: dict) -> None:
-        self.t += 1
-        rate = self.rate / (1 + self.t / 400) * np.sqrt(1 - 0.99**self.t) / (1 - 0.9**self.t)
-        for k, d in g.items():
-            self.m[k] = 0.9 * self.m[k] + 0.1 * d
-            self.s[k] = 0.99 * self.s[k] + 0.01 * d * d
-            self.p[k] = (self.p[k] - rate * self.m[k] / (np.sqrt(self.s[k]) + 1e-6)).astype(np.float32)
+    g["P"][:t] = dx.sum(axis=0)
+    share *= mask[..., None]
+    return loss, g, share
 
 
 def windows(sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -153,50 +142,119 @@ def windows(sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return first, np.where(k > 0, OVERLAP, 0), length
 
 
-def score_sequences(p: dict, ids: np.ndarray, sizes: np.ndarray, begin: int, batch: int = 256) -> np.ndarray:
-    """Natural log-probability of each id given those before it in its sequence.
-
-    ids: sequences one behind the other; begin: the input id that stands before a sequence's first.
-    """
-    out = np.zeros(len(ids), np.float32)
-    if not len(ids):
-        return out
-    before = np.empty(len(ids), np.int64)
-    before[1:] = ids[:-1]
-    before[(np.cumsum(sizes) - sizes)[sizes > 0]] = begin
-    first, skip, length = windows(sizes)
+def batches(ids: np.ndarray, sizes: np.ndarray, before: np.ndarray):
+    """``(places, before, targets, valid, skip)`` of batches of windows; before: the input at each
+    position of ``ids``."""
+    begin, skip, length = windows(sizes)
     places = np.arange(SPAN)
-    p = folded(p)
     for context in np.unique(skip):
         order = np.flatnonzero(skip == context)
         order = order[np.argsort(length[order], kind="stable")]  # short windows share short batches
-        for lo in range(0, len(order), batch):
-            some = order[lo : lo + batch]
+        for lo in range(0, len(order), BATCH):
+            some = order[lo : lo + BATCH]
             t = int(length[some[-1]])
-            at = np.minimum(first[some][:, None] + places[:t], len(ids) - 1)
-            own, valid = at[:, context:], places[context:t] < length[some][:, None]
-            out[own[valid]] = log_softmax_at(logits_of(p, before[at], context), ids[own])[valid]
-    return out
+            at = np.minimum(begin[some][:, None] + places[:t], len(ids) - 1)
+            own = at[:, context:]
+            yield own, np.take(before, at), np.take(ids, own), places[context:t] < length[some][:, None], int(context)
 
 
-def train(p: dict, ids: np.ndarray, sizes: np.ndarray, begin: int, seed: int, batch: int = 32) -> dict:
-    """One pass of Adam over all windows in a shuffled order; each position is learned from once."""
-    if not len(ids):
-        return p
+def shifted(net: Net, ids: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Each id's predecessor in its sequence; ``net.begin`` for the first."""
     before = np.empty(len(ids), np.int64)
     before[1:] = ids[:-1]
-    before[(np.cumsum(sizes) - sizes)[sizes > 0]] = begin
-    first, skip, length = windows(sizes)
-    rng = np.random.default_rng(seed)
-    batches = []
-    for context in np.unique(skip):
-        order = rng.permutation(np.flatnonzero(skip == context))
-        batches += [(context, order[lo : lo + batch]) for lo in range(0, len(order), batch)]
-    adam, places = Adam(p), np.arange(SPAN)
-    for k in rng.permutation(len(batches)):
-        context, some = batches[k]
-        t = int(length[some].max())
-        at = np.minimum(first[some][:, None] + places[:t], len(ids) - 1)
-        mask = (places[context:t] < length[some][:, None]).astype(np.float32)
-        adam.step(gradient(adam.p, before[at], ids[at[:, context:]], mask, context)[1])
-    return adam.p
+    before[(np.cumsum(sizes) - sizes)[sizes > 0]] = net.begin
+    return before
+
+
+def score_sequences(net: Net, ids: np.ndarray, sizes: np.ndarray, inputs: np.ndarray | None = None) -> np.ndarray:
+    """log10 probability of each id given the inputs up to it in its sequence; ids: sequences one
+    behind the other. inputs: the ids before each one, unless others are given."""
+    out = np.zeros(len(ids))
+    if not len(ids):
+        return out
+    for own, before, target, valid, skip in batches(ids, sizes, shifted(net, ids, sizes) if inputs is None else inputs):
+        pi, _ = attend(net, before, skip)
+        pi *= np.take(net.T, target, axis=0)
+        mix = times(pi, np.ones((pi.shape[-1], 1), np.float32))[..., 0]
+        out[own[valid]] = np.log10(np.maximum(mix[valid], 1e-30))
+    return out
+
+
+def lesson(net: Net, ids: np.ndarray, sizes: np.ndarray, inputs: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """What a pass over the sequences adds up: the gradient, then the loss and the number of
+    positions; and the ids met with each expert's share of them."""
+    total, loss, n = np.zeros(flat(net.p).size), 0.0, 0.0
+    targets, shares = [], []
+    if not len(ids):
+        return np.concatenate([total, [loss, n]]), np.empty(0, np.int64), np.empty((0, net.T.shape[1]))
+    for _, before, target, valid, skip in batches(ids, sizes, shifted(net, ids, sizes) if inputs is None else inputs):
+        mask = valid.astype(np.float32)
+        part, g, share = gradient(net, before, target, mask, skip)
+        total += flat(g)
+        loss += part
+        n += float(mask.sum())
+        targets.append(target.ravel())
+        shares.append(share.reshape(-1, share.shape[-1]))
+    total = np.concatenate([total, [loss, n]])
+    target = np.concatenate(targets)
+    order = np.argsort(target.astype(np.uint16), kind="stable")  # ids fit 16 bits
+    key = target[order]
+    start = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
+    whole = np.take(np.concatenate(shares), order, axis=0)
+    return total, key[start], np.add.reduceat(whole, start, axis=0, dtype=np.float64)
+
+
+class Teacher:
+    """Adam for the weights, expectation-maximisation for the experts, from sums of lessons."""
+
+    def __init__(self, net: Net, base: np.ndarray, rate: float = 0.04, memory: float = 0.75):
+        self.net, self.base, self.rate, self.memory = net, base, rate, memory
+        self.t, size = 0, flat(net.p).size
+        self.m, self.s = np.zeros(size), np.zeros(size)
+        self.counts = np.zeros(net.T.shape)
+
+    def learn(self, sums: np.ndarray, ids: np.ndarray, shares: np.ndarray) -> float:
+        """The mean loss before this step (natural logarithm), or nan without positions."""
+        net, n = self.net, sums[-1]
+        if n <= 0:
+            return float("nan")
+        g = sums[:-2] / n
+        self.t += 1
+        self.m = 0.8 * self.m + 0.2 * g
+        self.s = 0.95 * self.s + 0.05 * g * g
+        step = self.m / (1 - 0.8**self.t) / (np.sqrt(self.s / (1 - 0.95**self.t)) + 1e-6)
+        net.p = shaped(flat(net.p) - self.rate * step, net.p)
+        net.calm()
+        self.counts *= self.memory
+        self.counts[ids] += shares
+        net.T = smoothed(self.counts, self.base)
+        return float(sums[-2] / n)
+
+
+def smoothed(counts: np.ndarray, base: np.ndarray) -> np.ndarray:
+    """Experts from counts (ids by experts): each keeps a hundredth for the ids' common shares."""
+    total = counts.sum(axis=0)
+    some = 0.01 * total + 1.0
+    return ((counts + base[:, None] * some) / (total + some)).astype(np.float32)
+
+
+def clusters(x: np.ndarray, weight: np.ndarray, k: int, rounds: int = 12) -> tuple[np.ndarray, np.ndarray]:
+    """Weighted k-means, started from far points: ``(center of each row, centers)``. The same for
+    the same input."""
+    heavy = np.argsort(-weight, kind="stable")[:4096]
+    picked = [int(heavy[0])]
+    far = ((x[heavy] - x[heavy[0]]) ** 2).sum(axis=1)
+    while len(picked) < min(k, len(heavy)):
+        nxt = int(heavy[np.argmax(far * np.sqrt(weight[heavy]))])
+        picked.append(nxt)
+        far = np.minimum(far, ((x[heavy] - x[nxt]) ** 2).sum(axis=1))
+    centers = x[picked].astype(float)
+    if len(centers) < k:
+        centers = np.concatenate([centers, np.repeat(centers[-1:], k - len(centers), axis=0)])
+    for _ in range(rounds):
+        own = np.argmax(2 * x @ centers.T - (centers**2).sum(axis=1), axis=1)
+        mass = np.bincount(own, weight, k)
+        for j in range(x.shape[1]):
+            sums = np.bincount(own, weight * x[:, j], k)
+            centers[:, j] = np.where(mass > 0, sums / np.maximum(mass, 1e-9), centers[:, j])
+    return np.argmax(2 * x @ centers.T - (centers**2).sum(axis=1), axis=1), centers

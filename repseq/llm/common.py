@@ -2,11 +2,17 @@
 
 from __future__ import annotations
 
+import atexit
+import gc
 import math
+import re
+import shutil
 import tempfile
 import uuid
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -14,15 +20,20 @@ from pyspark.sql import functions as F
 WORD_PATTERN = r"[^\x20\x09-\x0D]+"
 
 _own_dir: list[str] = []
+_tables: list[tuple] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share; a temporary one only where none is configured (tests)."""
-    configured = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    """The folder all executors share. Only a local master may do without one (tests): its folder
+    is removed when the driver ends."""
+    configured = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if configured:
         return configured
+    if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
     if not _own_dir:
         _own_dir.append(tempfile.mkdtemp(prefix="repseq-"))
+        atexit.register(shutil.rmtree, _own_dir[0], ignore_errors=True)
     return _own_dir[0]
 
 
@@ -35,27 +46,72 @@ def cut(df: DataFrame) -> DataFrame:
 
 
 def stored(df: DataFrame) -> DataFrame:
-    """Run ``df`` into a Parquet table of the shared folder and read it back."""
-    path = f"{shared_dir(df.sparkSession).rstrip('/')}/table-{uuid.uuid4().hex}"
+    """Run ``df`` into a Parquet table of the shared folder and read it back. The table goes when
+    ``forget`` is called for it, or when the driver ends."""
+    spark = df.sparkSession
+    path = f"{shared_dir(spark).rstrip('/')}/table-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    if not _tables:
+        atexit.register(forget_all)
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    _tables.append((out, where, where.getFileSystem(spark._jsc.hadoopConfiguration())))
+    return out
+
+
+def bucketed(df: DataFrame, column: str, n: int) -> DataFrame:
+    """``df`` dealt once by ``column`` into a table of ``n`` buckets in the shared folder: grouping it by
+    that column again and again moves no row. The table goes when the driver ends."""
+    spark = df.sparkSession
+    name = f"dealt_{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark).rstrip('/')}/{name}"
+    n = min(n, 100_000)  # the most that Spark takes
+    df.repartition(n, column).write.bucketBy(n, column).option("path", path).saveAsTable(name)
+    out = spark.table(name)
+    if not _tables:
+        atexit.register(forget_all)
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    _tables.append((out, where, where.getFileSystem(spark._jsc.hadoopConfiguration())))
+    return out
+
+
+def forget(df: DataFrame) -> None:
+    """Remove the table behind a frame that ``stored`` returned and that nothing needs any more."""
+    for k, (kept, path, files) in enumerate(_tables):
+        if kept is df:
+            files.delete(path, True)
+            del _tables[k]
+            return
+
+
+def forget_all() -> None:
+    while _tables:
+        _, path, files = _tables.pop()
+        try:
+            files.delete(path, True)
+        except Exception:  # the JVM has gone before
+            return
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def block_count(df: DataFrame, bytes_per_block: int = 2 << 20) -> int:
-    """Blocks that keep each block's share of ``df`` small: it grows with the size Spark
-    estimates for the plan, and is at least the session's shuffle partitions."""
-    least = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    size = plan_bytes(df)
-    return least if size >= 1 << 60 else max(least, math.ceil(size / bytes_per_block))
+BLOCK = 4 << 20  # bytes of text of a block, at least
+WIDEST = 256 << 20  # and at most
 
 
-def plan_bytes(df: DataFrame) -> int:
-    """Spark's own estimate of the size of a plan's output."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+def text_bytes(df: DataFrame, text_col: str) -> int:
+    """Bytes of all texts, as measured (an estimate of the plan may be off by any factor)."""
+    return int(df.agg(F.sum(F.octet_length(F.col(f"`{text_col}`")).cast("long"))).first()[0] or 0)
+
+
+def block_plan(size: int) -> tuple[int, int]:
+    """Blocks of documents and ranges of keys for ``size`` bytes of text. Blocks have BLOCK bytes, and
+    more only beyond a terabyte, so that blocks times ranges, the packets of an exchange, stay
+    bearable; an owner of a range gets the keys of about 128 MB of text, until 2^18 ranges."""
+    per = min(WIDEST, max(BLOCK, int(8 * math.sqrt(size))))
+    return max(16, -(-size // per)), min(1 << 18, max(64, -(-size // (128 << 20))))
 
 
 def without(df: DataFrame, *names: str) -> DataFrame:
@@ -125,66 +181,115 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
-def pack_sorted(values: np.ndarray) -> bytes:
-    """Sorted distinct unsigned 64-bit values as variable-length differences: a byte array of
-    lengths (half a byte each), then the bytes of each difference."""
-    if not len(values):
-        return b""
-    diff = np.empty(len(values), np.uint64)
-    diff[0] = values[0]
-    diff[1:] = values[1:] - values[:-1]
-    return pack_ints(diff)
+_zstd = pa.Codec("zstd", compression_level=1)
 
 
-def unpack_sorted(data: bytes) -> np.ndarray:
-    return np.cumsum(unpack_ints(data), dtype=np.uint64)
+def pack(*arrays: np.ndarray) -> bytes:
+    """Arrays of numbers as bytes: each one's byte planes (high bytes are mostly alike), compressed."""
+    out = []
+    for x in arrays:
+        x = np.ascontiguousarray(x)
+        planes = x.view(np.uint8).reshape(len(x), x.itemsize).T.tobytes() if len(x) else b""
+        body = _zstd.compress(planes, asbytes=True) if planes else b""
+        out += [x.dtype.str.encode().ljust(4), len(x).to_bytes(6, "little"), len(body).to_bytes(6, "little"), body]
+    return b"".join(out)
 
 
-def pack_ints(values: np.ndarray) -> bytes:
-    """Unsigned 64-bit values, each in as many bytes as it needs."""
-    if not len(values):
-        return b""
-    raw = np.ascontiguousarray(values, dtype="<u8").view(np.uint8).reshape(-1, 8)
-    width = np.ones(len(values), np.uint8)
-    for k in range(1, 8):
-        width[values >= np.uint64(1) << np.uint64(8 * k)] = k + 1
-    body = raw[np.arange(8)[None, :] < width[:, None]]
-    if len(width) % 2:
-        width = np.append(width, np.uint8(0))
-    nibbles = (width[0::2] | (width[1::2] << 4)).astype(np.uint8)
-    return len(values).to_bytes(4, "little") + nibbles.tobytes() + body.tobytes()
-
-
-def unpack_ints(data: bytes) -> np.ndarray:
-    if not data:
-        return np.empty(0, np.uint64)
-    n = int.from_bytes(data[:4], "little")
-    half = (n + 1) // 2
-    nibbles = np.frombuffer(data, np.uint8, half, 4)
-    width = np.empty(2 * half, np.uint8)
-    width[0::2], width[1::2] = nibbles & 15, nibbles >> 4
-    width = width[:n]
-    raw = np.zeros((n, 8), np.uint8)
-    raw[np.arange(8)[None, :] < width[:, None]] = np.frombuffer(data, np.uint8, offset=4 + half)
-    return raw.reshape(-1).view("<u8").astype(np.uint64)
+def unpack(data: bytes) -> list[np.ndarray]:
+    out, at = [], 0
+    while at < len(data):
+        kind = np.dtype(data[at : at + 4].decode().strip())
+        n, size = (int.from_bytes(data[k : k + 6], "little") for k in (at + 4, at + 10))
+        at += 16 + size
+        if not n:
+            out.append(np.empty(0, kind))
+            continue
+        planes = _zstd.decompress(data[at - size : at], n * kind.itemsize, asbytes=True)
+        out.append(np.ascontiguousarray(np.frombuffer(planes, np.uint8).reshape(kind.itemsize, n).T).reshape(-1).view(kind))
+    return out
+
+
+def differences(values: np.ndarray) -> np.ndarray:
+    """Of sorted unsigned numbers, each one's distance from the one before; ``np.cumsum`` undoes it."""
+    out = values.copy()
+    out[1:] -= values[:-1]
+    return out
+
+
+# ---------------------------------------------------------------- worker processes
+
+
+class Bounded(dict):
+    """A cache by text, emptied when its keys, with what they cost beside, reach ``BYTES``."""
+
+    BYTES = 40 << 20
+    EACH = 180  # bytes of an entry besides its key
+
+    def __init__(self):
+        super().__init__()
+        self.held = 0
+
+    def charge(self, key) -> None:
+        self.held += len(key) + self.EACH
+
+    @property
+    def full(self) -> bool:
+        return self.held > self.BYTES
+
+    def clear(self) -> None:
+        super().clear()
+        self.held = 0
+
+
+_worker: dict[str, object] = {}
+
+
+def worker_cache(name: str, make):
+    """This worker process's cache of that name. There is one at a time: workers are used again by
+    later stages, and the caches of several operators would add up."""
+    if name not in _worker:
+        _worker.clear()
+        gc.collect()
+        _worker[name] = make()
+    return _worker[name]
+
+
+def text_chunks(batches, column: int, limit: int = BLOCK):
+    """Slices of the batches with about ``limit`` bytes of text, one row at least."""
+    for batch in batches:
+        sizes = pc.binary_length(batch.column(column)).fill_null(0).to_numpy(zero_copy_only=False)
+        at, held = 0, 0
+        for k, n in enumerate(sizes):
+            if held and held + n > limit:
+                yield batch.slice(at, k - at)
+                at, held = k, 0
+            held += int(n)
+        if at < batch.num_rows:
+            yield batch.slice(at)
 
 
 # ---------------------------------------------------------------- connected components
 
 
+NODES = 400_000  # nodes whose smallest neighbours are broadcast at most, 16 bytes each
+
+
 def components(edges: DataFrame, left: str = "u", right: str = "v") -> DataFrame:
     """``(node, root)`` of every node on an edge; root is the smallest node of its component.
 
-    Alternating star contraction: every round links each node's larger neighbours to its
-    smallest one, then does the same downwards. A round is a few aggregates and joins, and it
-    is checkpointed, so the plan does not grow and lost executors cost one round. Nothing is
-    collected but a count and a checksum a round.
+    Alternating star contraction: every round links each node's larger neighbours to its smallest
+    one, then does the same downwards. A round is checkpointed, so the plan does not grow and lost
+    executors cost one round. Smallest neighbours come from aggregates that combine before the
+    shuffle, so a hub is a row a task there. Links meet them in a broadcast while there are at most
+    ``NODES`` of them; beyond, in a sort-merge join, whose hot partitions Spark splits. Nothing is
+    collected but counts and a checksum a round.
     """
-    e = cut(
-        edges.select(F.greatest(left, right).alias("a"), F.least(left, right).alias("b"))
-        .where("a != b")
-        .distinct()
-    )
+
+    def smallest(links: DataFrame, key: str, value: str) -> DataFrame:
+        low = cut(links.groupBy(F.col(key).alias("x")).agg(F.min(value).alias("m")))
+        return F.broadcast(low) if low.count() <= NODES else low.hint("merge")
+
+    e = cut(edges.select(F.greatest(left, right).alias("a"), F.least(left, right).alias("b")).where("a != b").distinct())
     before = None
     while True:
         now = e.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(20,0)"))).first()
@@ -193,16 +298,10 @@ def components(edges: DataFrame, left: str = "u", right: str = "v") -> DataFrame
                 e.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct()
             )
         before = now
-        both = e.select(F.col("a").alias("x"), F.col("b").alias("y")).union(
-            e.select(F.col("b").alias("x"), F.col("a").alias("y"))
-        )
-        low = both.groupBy("x").agg(F.min("y").alias("m")).select("x", F.least("x", "m").alias("m"))
-        up = both.join(low, "x").where("y > x").select(F.col("y").alias("a"), F.col("m").alias("b"))
-        small = up.groupBy("a").agg(F.min("b").alias("m"))
-        e = cut(
-            up.join(small, "a")
-            .where("b != m")
-            .select(F.col("b").alias("a"), F.col("m").alias("b"))
-            .union(small.select("a", F.col("m").alias("b")))
-            .distinct()
-        )
+        both = e.select("a", "b").union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        low = smallest(both, "a", "b").withColumn("m", F.least("x", "m"))
+        up = both.join(low, both["a"] == low["x"]).where("b > x").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        up = cut(up.distinct())
+        low = smallest(up, "a", "b")
+        joined = up.join(low, up["a"] == low["x"]).where("b != m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        e = cut(joined.union(low.select(F.col("x").alias("a"), F.col("m").alias("b"))).distinct())

@@ -19,8 +19,11 @@ from pyspark.sql import functions as F
 
 from .common import Forest, components, cut, table
 
-SAMPLE = 65_536  # fingerprints from which the top of the trees is built, at most
-SHARD = 4_096  # fingerprints of its own that a shard should hold
+SAMPLE = 262_144  # fingerprints from which the top of the trees is built, at most
+SHARD = 16_384  # fingerprints of its own that a shard should hold
+PER_SHARD = 64  # fingerprints of the sample for each shard
+TASKS = 32  # shards that even a small table has, while they hold SMALL fingerprints
+SMALL = 512
 LEAF = 256  # below this many, a leaf compares directly
 
 
@@ -144,16 +147,25 @@ def link_shard(own: np.ndarray, every: np.ndarray, half: int, radius: int, fores
     walk(own, np.arange(len(every)), 40)
 
 
+def depth_of(n: int, shard: int) -> int:
+    """Levels of the trees' tops: shards of about ``shard``, more and smaller ones where they are few.
+    A level sends about a quarter of what passes it to both sides, so it is worth having few."""
+    levels = lambda x: max(0, int(np.ceil(np.log2(max(1, x)))))
+    return max(levels(n / shard), min(levels(TASKS), levels(n / min(shard, SMALL))))
+
+
 def links(fps: DataFrame, radius: int = 3, sample: int = SAMPLE, shard: int = SHARD) -> DataFrame:
     """``(u, v)``: links that join all fingerprints within ``radius`` bits of each other.
 
     fps: distinct ``(fp, rep)``. Every pair in range is compared; of the pairs in a shard only a
-    spanning forest is returned, so a dense group of g near copies gives fewer than g links.
-    """
+    spanning forest is returned, so a dense group of g near copies gives fewer than g links. The
+    sample is PER_SHARD fingerprints a shard; at its bound the trees have 4096 shards, which hold
+    10^11 fingerprints at 2.5 * 10^7 each (16 bytes a fingerprint)."""
     n = fps.count()
-    picked = fps.select("fp", F.xxhash64("fp").alias("h")).orderBy("h").limit(sample).collect()
+    depth = depth_of(n, shard)
+    some = min(sample, PER_SHARD << depth)
+    picked = fps.select("fp", F.xxhash64("fp").alias("h")).orderBy("h", "fp").limit(some).collect()
     values = np.array([r["fp"] for r in picked], np.int64).view(np.uint64)
-    depth = max(0, int(np.ceil(np.log2(max(1, n) / shard))))
     rng = np.random.default_rng(7)
     trees = [grow(half_of(values, k), depth, rng) for k in (0, 1)]
     small = radius // 2

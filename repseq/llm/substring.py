@@ -1,10 +1,12 @@
 """Substring dedup by level-wise doubling.
 
-The wanted window (13 words) is reached by doubling: windows of half the length are counted
+The wanted window (13 words) is reached by doubling: windows of half the length are compared
 first, and only where both halves of a window repeat (at one length) is it a candidate at twice
-the length, clipped at the wanted one. The last level asks for each surviving window whether its
-words also start in a document with a smaller id. Every level is a block exchange: a block sends
-each distinct window hash once, so a passage in a third of all documents is one entry a block.
+the length, clipped at the wanted one. It ends early when no candidate survives. The last level
+asks for each surviving window whether its words also start in a document with a smaller id. Every
+level is a block exchange: a block sends each distinct window once, so a passage in a third of all
+documents is one entry a block. Texts are dealt into blocks once, in a bucketed table; the levels
+read it where it lies and move only hashes.
 """
 
 from __future__ import annotations
@@ -13,16 +15,30 @@ from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, LongType, StringType, StructField, StructType
 
-from .common import block_count, cut, distinct, distinct_inverse, mix64, plan_bytes, table, without
-from .exchange import ANSWER, SENT, WordHashes, answered, answers_of, into_blocks, release, sent_rows
+from .common import Bounded, block_plan, cut, distinct, distinct_inverse, mix64, pack, table, text_bytes, unpack, without, worker_cache
+from .exchange import SENT, answered, answers_of, in_blocks, sent_rows
 
 WINDOW = 13
-ADDED = ("n_words", "n_removed", "kept_text", "removed_spans", "_block")
+ADDED = ("n_words", "n_removed", "kept_text", "removed_spans", "_block", "_row")
 STEP = 0x9E3779B97F4A7C15 | 1
+CHECK_STEP = 0xC2B2AE3D27D4EB4F | 1
+SIGN = np.uint64(1 << 63)
+
+
+class WordHashes(Bounded):
+    """64-bit hashes of words."""
+
+    def __missing__(self, word: bytes) -> int:
+        if self.full:
+            self.clear()
+        self.charge(word)
+        h = self[word] = xxhash.xxh64_intdigest(word, 7)
+        return h
 
 
 def lengths(window: int, least: int = 6) -> list[int]:
@@ -33,119 +49,139 @@ def lengths(window: int, least: int = 6) -> list[int]:
     return out
 
 
+def shift(x: np.ndarray, by: int) -> np.ndarray:
+    y = np.zeros_like(x)
+    if by < len(x):
+        y[: len(x) - by] = x[by:]
+    return y
+
+
+def rolling(h: np.ndarray, length: int, step: int) -> np.ndarray:
+    """A hash of the ``length`` numbers that start at each place; the tail is meaningless."""
+    out, have = None, 0
+    power, size = h, 1  # hashes of ``size`` numbers, doubled as far as needed
+    while length:
+        if length & 1:
+            out = power if out is None else power * np.uint64(pow(step, have, 1 << 64)) + shift(out, size)
+            have += size
+        length >>= 1
+        if length:
+            power = power * np.uint64(pow(step, size, 1 << 64)) + shift(power, size)
+            size *= 2
+    return mix64(out)
+
+
 class Block:
     """The words of a block's texts, as hashes, and its windows at each level."""
 
-    def __init__(self, ids: list, texts: list, cache: WordHashes):
+    def __init__(self, ids: list, texts: list, levels: list[int], bits: int):
+        self.levels, self.bits = levels, bits
         self.words = [t.split() if t else [] for t in texts]
         self.sizes = np.fromiter(map(len, self.words), np.int64, len(self.words))
         n = int(self.sizes.sum())
-        look = cache.__getitem__
+        look = worker_cache("window hashes", WordHashes).__getitem__
         self.h = np.fromiter(map(look, chain.from_iterable(self.words)), np.uint64, n)
         # A missing id counts as larger than all others. Order-preserving unsigned form:
         big = np.array([2**63 - 1 if i is None else i for i in ids], np.int64)
-        self.ids = big.view(np.uint64) ^ np.uint64(1 << 63)
+        self.ids = big.view(np.uint64) ^ SIGN
         self.doc = np.repeat(np.arange(len(self.words)), self.sizes)
         self.left = np.repeat(np.cumsum(self.sizes), self.sizes) - np.arange(n)  # words to the document's end
 
-    def windows(self, length: int) -> np.ndarray:
-        """A hash of the ``length`` words that start at each word; the tail is meaningless."""
-        out, have = None, 0
-        power, size = self.h, 1  # hashes of ``size`` words, doubled as far as needed
-        while length:
-            if length & 1:
-                out = power if out is None else power * np.uint64(pow(STEP, have, 1 << 64)) + self.shift(out, size)
-                have += size
-            length >>= 1
-            if length:
-                power = power * np.uint64(pow(STEP, size, 1 << 64)) + self.shift(power, size)
-                size *= 2
-        return mix64(out)
-
-    def shift(self, x: np.ndarray, by: int) -> np.ndarray:
-        y = np.zeros_like(x)
-        if by < len(x):
-            y[: len(x) - by] = x[by:]
-        return y
-
-    def candidates(self, levels: list[int], bits: int, replies: list[list[bytes]]):
-        """Follows the levels that are answered; ``(starts, keys)`` of the next level's windows,
-        or of the last level's if all are answered."""
-        alive = None
-        for k, length in enumerate(levels):
-            start = self.left >= length
-            if alive is not None:
-                step = length - levels[k - 1]
-                start = start & alive & self.shift(alive, step)
-            where = np.nonzero(start)[0]
-            keys = self.windows(length)[where]
-            last = k == len(levels) - 1
-            if not last:
-                keys = (keys >> np.uint64(64 - bits)) << np.uint64(64 - bits)
-            if last or k >= len(replies):
-                return where, keys
-            unique, back = distinct_inverse(keys)
-            more = np.concatenate([np.unpackbits(np.frombuffer(r[4:], np.uint8), count=int.from_bytes(r[:4], "little")) for r in replies[k]]).astype(bool) if replies[k] else np.zeros(0, bool)
-            # Several documents of this very block count too.
-            docs = self.doc[where]
-            some = np.zeros(len(unique), np.int64)
-            some[back] = docs
-            several = np.zeros(len(unique), bool)
-            several[back[some[back] != docs]] = True
-            alive = np.zeros(len(self.h), bool)
-            alive[where] = (more | several)[back]
-        raise AssertionError
-
-
-def pack_bits(flags: np.ndarray) -> bytes:
-    return len(flags).to_bytes(4, "little") + np.packbits(flags).tobytes()
-
-
-def in_other_blocks(keys, extra, owner):
-    """True for a key that more than one block sent."""
+    def starts(self, level: int, alive: np.ndarray | None) -> np.ndarray:
+        """Places of the level's candidate windows; alive: where windows of the level before repeat."""
+        start = self.left >= self.levels[level]
+        if alive is not None:
+            start = start & alive & shift(alive, self.levels[level] - self.levels[level - 1])
+        return np.flatnonzero(start)
+
+    def keys(self, level: int, where: np.ndarray) -> np.ndarray:
+        """Hashes of these windows; before the last level, a few bits are enough."""
+        keys = rolling(self.h, self.levels[level], STEP)[where]
+        drop = np.uint64(64 - self.bits)
+        return keys if level == len(self.levels) - 1 else (keys >> drop) << drop
+
+    def checks(self, where: np.ndarray) -> np.ndarray:
+        """A second, independent hash of the last level's windows, from other hashes of their words."""
+        window = self.levels[-1]
+        need = np.zeros(len(self.h) + 1, np.int32)
+        np.add.at(need, where, 1)
+        np.add.at(need, where + window, -1)
+        at = np.flatnonzero(np.cumsum(need[:-1]) > 0)
+        _, first, back = np.unique(self.h[at], return_index=True, return_inverse=True)
+        words = list(chain.from_iterable(self.words))
+        other = np.array([xxhash.xxh64_intdigest(words[i], 77) for i in at[first].tolist()], np.uint64)
+        g = np.zeros(len(self.h), np.uint64)
+        if len(at):
+            g[at] = other[back]
+        return (rolling(g, window, CHECK_STEP)[where] >> np.uint64(32)).astype(np.uint32)
+
+    def repeated(self, level: int, where: np.ndarray, elsewhere: np.ndarray) -> np.ndarray:
+        """Where a window repeats in another document; elsewhere: the other blocks' answer."""
+        unique, back = distinct_inverse(self.keys(level, where))
+        docs = self.doc[where]
+        some = np.zeros(len(unique), np.int64)
+        some[back] = docs
+        several = np.zeros(len(unique), bool)
+        several[back[some[back] != docs]] = True
+        alive = np.zeros(len(self.h), bool)
+        if len(where):
+            alive[where] = (elsewhere.astype(bool) | several)[back]
+        return alive
+
+    def last(self, where: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Distinct windows of the last level (key, check), their smallest document, and the place
+        among them of each window."""
+        keys, checks = self.keys(len(self.levels) - 1, where), self.checks(where)
+        order = np.lexsort((checks, keys))
+        k, c = keys[order], checks[order]
+        new = np.ones(len(k), bool)
+        new[1:] = (k[1:] != k[:-1]) | (c[1:] != c[:-1])
+        back = np.empty(len(k), np.int64)
+        back[order] = np.cumsum(new) - 1
+        low = np.full(int(new.sum()), np.iinfo(np.uint64).max, np.uint64)
+        np.minimum.at(low, back, self.ids[self.doc[where]])
+        return k[new], c[new], low, back
+
+
+def in_other_blocks(keys: np.ndarray) -> np.ndarray:
+    """1 for a key that more than one block sent."""
     order = np.argsort(keys, kind="stable")
     k = keys[order]
     same = np.zeros(len(k) + 1, bool)
     same[1:-1] = k[1:] == k[:-1]
-    out = np.empty(len(k), bool)
+    out = np.empty(len(k), np.uint8)
     out[order] = same[1:] | same[:-1]
     return out
 
 
-def smaller_elsewhere(keys, extra, owner):
-    """True for a key that another block sent with a smaller document."""
-    order = np.lexsort((extra, keys))
-    k, x = keys[order], extra[order]
+def smaller_elsewhere(keys: np.ndarray, checks: np.ndarray, low: np.ndarray) -> np.ndarray:
+    """1 for a window that another block sent with a smaller document."""
+    low = low ^ SIGN
+    order = np.lexsort((low, checks, keys))
+    k, c, x = keys[order], checks[order], low[order]
     first = np.ones(len(k), bool)
-    first[1:] = k[1:] != k[:-1]
-    low = x[np.nonzero(first)[0]][np.cumsum(first) - 1] if len(k) else x
-    out = np.empty(len(k), bool)
-    out[order] = low < x
+    first[1:] = (k[1:] != k[:-1]) | (c[1:] != c[:-1])
+    least = x[np.flatnonzero(first)][np.cumsum(first) - 1] if len(k) else x
+    out = np.empty(len(k), np.uint8)
+    out[order] = least < x
     return out
 
 
-def block_of(group: pa.Table, id_col: str, text_col: str) -> Block:
-    return Block(group[id_col].to_pylist(), group[text_col].cast(pa.binary()).to_pylist(), cache_of())
+def as_bits(flags: np.ndarray) -> bytes:
+    return pack(np.packbits(flags))
 
 
-def sender(id_col: str, text_col: str, levels: list[int], bits: int, ranges: int):
-    """A function that turns a block's texts, and its answers so far, into the rows it sends."""
+def first_of(send):
+    """The first level's function: nothing has been answered yet."""
+    return lambda key, group: send(key, group, None)
 
-    def send(group: pa.Table, key, got: pa.Table | None) -> pa.Table:
-        if not group.num_rows:
-            return sent_rows(0, np.empty(0, np.uint64), None, 1)
-        asked = len(set(got["level"].to_pylist())) if got is not None else 0
-        b = block_of(group, id_col, text_col)
-        where, keys = b.candidates(levels, bits, [answers_of(got, k) for k in range(asked)])
-        block = key[0].as_py()
-        if asked < len(levels) - 1:
-            return sent_rows(block, distinct(keys), None, ranges)
-        unique, back = distinct_inverse(keys)
-        low = np.full(len(unique), np.iinfo(np.uint64).max, np.uint64)
-        np.minimum.at(low, back, b.ids[b.doc[where]])
-        return sent_rows(block, unique, low ^ np.uint64(1 << 63), ranges)  # small ids pack into few bytes
 
-    return send
+def note(got: pa.Table, level: int, n: int) -> np.ndarray | None:
+    """What a block has noted at a level: where windows of the level before repeat."""
+    for x, b, data in zip(got["level"].to_pylist(), got["bucket"].to_pylist(), got["answer"].to_pylist()):
+        if x == level and b < 0:
+            return np.unpackbits(unpack(data)[0], count=n).astype(bool)
+    return None
 
 
 def dedup_substrings(
@@ -156,35 +192,58 @@ def dedup_substrings(
 
     A word goes if a window of ``window`` words that covers it also starts in a document with a
     smaller id; windows are judged on the input. Null and empty texts have no words and an empty
-    kept text. Rows with equal ids do not remove each other's words; a null id counts as larger
-    than all others. Columns of the added names are replaced, all others stay. Windows are
-    compared by 64-bit hashes; at earlier levels shorter hashes only let a few more through.
+    kept text; texts of any length are read whole. Rows with equal ids do not remove each other's
+    words; a null id counts as larger than all others. An empty table gives an empty one. Columns of
+    the added names are replaced, all others stay. Windows are equal if 96 bits of two independent
+    hashes are, each made of hashes of whole words (at 100 TB, the chance of one false pair is below
+    a hundredth); at earlier levels shorter hashes only let a few more through.
     """
-    spark = df.sparkSession
     base = without(df, *ADDED)
     levels = lengths(window)
-    bits = min(64, max(32, plan_bytes(base).bit_length() + 11))
-
-    texts = base.select(F.col(f"`{id_col}`"), F.col(f"`{text_col}`"))
-    n = block_count(texts)
-    replies = None
-    for level, _ in enumerate(levels):
-        last = level == len(levels) - 1
-        slim = into_blocks(texts, id_col, text_col, n)
-
-        send = sender(id_col, text_col, levels, bits, n)
-        if level == 0:
-            sent = slim.groupBy("_block").applyInArrow(lambda key, group: send(group, key, None), SENT)
+    size = text_bytes(base, text_col)
+    bits = min(64, max(24, size.bit_length() + 2))  # about 32 times as many values as windows
+    n, ranges = block_plan(size)
+    blocks = in_blocks(base, id_col, text_col, n)
+    texts = blocks.select("_block", "_row", F.col(f"`{id_col}`"), F.col(f"`{text_col}`"))
+
+    def block_of(group: pa.Table) -> tuple[pa.Table, Block]:
+        group = group.sort_by("_row")
+        return group, Block(group[id_col].to_pylist(), group[text_col].cast(pa.binary()).to_pylist(), levels, bits)
+
+    def sender(level: int):
+        """What a block sends at a level, from its texts and its answers so far."""
+
+        def send(key, group: pa.Table, got: pa.Table | None) -> pa.Table:
+            if not group.num_rows:
+                return sent_rows(0, np.empty(0, np.uint64), [], 1)
+            _, b = block_of(group)
+            block, rows, alive = key[0].as_py(), [], None
+            if level:
+                before = b.starts(level - 1, note(got, level - 1, len(b.h)))
+                alive = b.repeated(level - 1, before, answers_of(got, level - 1))
+                kept = [as_bits(alive)]
+                rows.append(pa.table({"bucket": pa.array([-1 - block], pa.int32()), "block": pa.array([block], pa.int64()), "data": pa.array(kept, pa.binary())}))
+            where = b.starts(level, alive)
+            if level < len(levels) - 1:
+                return pa.concat_tables([*rows, sent_rows(block, distinct(b.keys(level, where)), [], ranges)])
+            unique, check, low, _ = b.last(where)
+            return pa.concat_tables([*rows, sent_rows(block, unique, [check, low ^ SIGN], ranges)])  # small ids pack well
+
+        return send
+
+    answers, done = None, True
+    for level in range(len(levels)):
+        if answers is None:
+            sent = texts.groupBy("_block").applyInArrow(first_of(sender(level)), SENT)
         else:
-            dealt = replies.groupBy("block")
-            sent = slim.groupBy("_block").cogroup(dealt).applyInArrow(lambda key, group, got: send(group, key, got), SENT)
-        decide = (lambda k, x, o: smaller_elsewhere(k, x ^ np.uint64(1 << 63), o)) if last else in_other_blocks
-        new = cut(answered(sent, level, decide, pack_bits, last))
-        replies = new if replies is None else replies.union(new)
-        del sent, slim, new
-        release(spark)
-
-    whole = into_blocks(base, id_col, text_col, n)
+            sent = texts.groupBy("_block").cogroup(answers.groupBy("block")).applyInArrow(sender(level), SENT)
+        new = cut(answered(sent, level, smaller_elsewhere if level == len(levels) - 1 else in_other_blocks))
+        answers = new if answers is None else answers.union(new)
+        if new.where("bucket >= 0").isEmpty():  # no candidate of this length
+            done = False
+            break
+
+    whole = blocks.select("_block", "_row", *[F.col(f"`{c}`") for c in base.columns])
     schema = StructType(
         [
             *base.schema.fields,
@@ -194,23 +253,22 @@ def dedup_substrings(
             StructField("removed_spans", ArrayType(StructType([StructField("start", LongType()), StructField("length", LongType())]))),
         ]
     )
-    names = base.columns
+    names, end = base.columns, len(levels) - 1
 
-    def apply(key, group, got):
-        b = block_of(group, id_col, text_col)
-        answers = [answers_of(got, k) for k in range(len(levels))]
-        where, keys = b.candidates(levels, bits, answers)
-        unique, back = distinct_inverse(keys)
-        flags = [np.unpackbits(np.frombuffer(r[4:], np.uint8), count=int.from_bytes(r[:4], "little")) for r in answers[-1]]
-        elsewhere = np.concatenate(flags).astype(bool) if flags else np.zeros(0, bool)
-        ids = b.ids[b.doc[where]]
-        low = np.full(len(unique), np.iinfo(np.uint64).max, np.uint64)
-        np.minimum.at(low, back, ids)
-        gone = where[elsewhere[back] | (ids > low[back])]
+    def gone(b: Block, got: pa.Table) -> np.ndarray:
+        """Words that go."""
         edge = np.zeros(len(b.h) + 1, np.int64)
-        np.add.at(edge, gone, 1)
-        np.add.at(edge, gone + window, -1)
-        covered = np.cumsum(edge[:-1]) > 0
+        if done:
+            where = b.starts(end, note(got, end, len(b.h)))
+            _, _, low, back = b.last(where)
+            out = where[answers_of(got, end).astype(bool)[back] | (b.ids[b.doc[where]] > low[back])] if len(where) else where
+            np.add.at(edge, out, 1)
+            np.add.at(edge, out + window, -1)
+        return np.cumsum(edge[:-1]) > 0
+
+    def apply(key, group, got):
+        group, b = block_of(group)
+        covered = gone(b, got)
         kept, spans, removed, at = [], [], [], 0
         for words, size in zip(b.words, b.sizes.tolist()):
             c = covered[at : at + size]
@@ -232,17 +290,7 @@ def dedup_substrings(
             "removed_spans", pa.array(spans, pa.list_(pa.struct([("start", pa.int64()), ("length", pa.int64())])))
         )
 
-    return whole.groupBy("_block").cogroup(replies.where("block >= 0").groupBy("block")).applyInArrow(apply, schema)
-
-
-_caches: list[WordHashes] = []
-
-
-def cache_of() -> WordHashes:
-    """One word cache for each worker process."""
-    if not _caches:
-        _caches.append(WordHashes())
-    return _caches[0]
+    return whole.groupBy("_block").cogroup(answers.groupBy("block")).applyInArrow(apply, schema)
 
 
 def op6_substring(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -13,6 +13,8 @@ from array import array
 import numpy as np
 from tokenizers import Tokenizer
 
+from .common import worker_cache
+
 #: Chunks of Latin letters with at most one run of signs behind them: one or two word ends.
 PLAIN = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+([.,!?;:]*)")
 LETTERS_ONLY = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+")
@@ -29,8 +31,9 @@ LETTERS = {b: 256 + k for k, b in enumerate(b for b in range(256) if b not in SH
 class Encoder:
     """ids(texts): an array of 16-bit ids for each text."""
 
-    LIMIT = 900_000
-    PARTS = 700_000
+    LIMIT = 48 << 20  # bytes of remembered chunks, about
+    PARTS = 32 << 20  # bytes of remembered words and signs, about
+    EACH = 200  # bytes of an entry besides its text
 
     def __init__(self, path: str, end_id: int | None = None):
         self.tokenizer = Tokenizer.from_file(path)
@@ -44,6 +47,7 @@ class Encoder:
         self.tail = b"" if end_id is None else np.array([end_id], "<u2").tobytes()
         self.known: dict[str, bytes] = {}
         self.parts: dict[str, bytes] = {}
+        self.known_bytes = self.parts_bytes = 0
 
     def whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u2").tobytes()
@@ -79,8 +83,10 @@ class Encoder:
         """Ids of UTF-8 chunks without white space. Words and signs are remembered apart, while
         there are not too many."""
         out, known = [], self.parts
-        if len(known) > self.PARTS:
+        if self.parts_bytes > self.PARTS:
             known.clear()
+            self.parts_bytes = 0
+        before = len(known)
         get, match, run = known.get, LETTERS_ONLY.fullmatch, self.run
         for c in b"\n".join(chunks).decode("utf-8", "replace").split("\n") if chunks else ():
             base = c.rstrip(".,!?;:")
@@ -101,6 +107,7 @@ class Encoder:
                     tail = known[signs] = run(signs)
                 ids += tail
             out.append(ids)
+        self.parts_bytes += (len(known) - before) * self.EACH + sum(map(len, chunks)) * (len(known) > before)
         return out
 
     def ids(self, texts: list[str | None]) -> list[bytes]:
@@ -112,22 +119,18 @@ class Encoder:
             for words in split:
                 new.update(words or ())
             new = new.difference(self.known)
-            if len(self.known) + len(new) > self.LIMIT:
+            if self.known_bytes > self.LIMIT:
                 self.known.clear()
+                self.known_bytes = 0
                 new = {w for words in split for w in words or ()}
             if new:
+                self.known_bytes += sum(map(len, new)) + 2 * self.EACH * len(new)
                 self.learn(new)
             get = self.known.__getitem__
             out += [(self.whole(t) if words is None else b"".join(map(get, words))) + self.tail for t, words in zip(some, split)]
         return out
 
 
-_encoders: dict[tuple, Encoder] = {}
-
-
 def encoder(path: str, end_id: int | None = None) -> Encoder:
     """One encoder a worker process and file."""
-    key = (path, end_id)
-    if key not in _encoders:
-        _encoders[key] = Encoder(path, end_id)
-    return _encoders[key]
+    return worker_cache(f"tokens|{path}|{end_id}", lambda: Encoder(path, end_id))

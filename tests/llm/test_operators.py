@@ -98,13 +98,68 @@ def test_embeddings_against_brute_force(spark):
     df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>, label int")
     got = {r.vec_id: r for r in embeddings.near_duplicates(df).collect()}
     assert len(got) == len(rows)
+    links = []
     for i, v, l in rows:
         near = []
         for j, w, m in rows:
             ok = all(x is not None and all(y is not None and math.isfinite(y) for y in x) and any(x) for x in (v, w)) and l == m is not None and len(v) == len(w)
             if ok and i != j and np.dot(v, w) / np.linalg.norm(v) / np.linalg.norm(w) >= 0.93:
                 near.append(j)
-        assert got[i].n_links == len(near) and got[i].component_id <= min([i, *near])
+        assert got[i].n_links == len(near)
+        links += [(i, j) for j in near]
+    root = {i: i for i, _, _ in rows}
+    for _ in rows:
+        for i, j in links:
+            root[i] = root[j] = min(root[i], root[j])
+    assert {i: r.component_id for i, r in got.items()} == root
+    assert all(r.kept == (i == r.component_id) for i, r in got.items())
+
+
+def cosine_truth(x, label):
+    """Links and components by brute force."""
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    near = (u @ u.T >= 0.93) & (label[:, None] == label[None, :]) & ~np.eye(len(x), dtype=bool)
+    forest = common.Forest(len(x))
+    forest.union(*np.nonzero(near))
+    return near.sum(axis=1), forest.roots(np.arange(len(x)))
+
+
+@pytest.mark.parametrize("parts", [1, 8, 211])
+def test_embeddings_whatever_the_partitions(spark, parts):
+    """Clusters over several tiles, pairs at the threshold, three vectors alone in a label: as many
+    links and the same components as brute force, for few and for many partitions."""
+    rng = np.random.default_rng(11)
+    hub = rng.standard_normal(32)
+    pairs = rng.standard_normal((300, 32))
+    x = np.concatenate([
+        hub + 0.02 * rng.standard_normal((1300, 32)), rng.standard_normal((500, 32)),
+        pairs, pairs + 0.3 * rng.standard_normal((300, 32)), rng.standard_normal(32) + 0.01 * rng.standard_normal((3, 32)),
+    ])
+    label = np.array([1] * (len(x) - 3) + [2] * 3)
+    n, root = cosine_truth(x, label)
+    df = spark.createDataFrame([(k, v.tolist(), int(y)) for k, (v, y) in enumerate(zip(x, label))], "vec_id bigint, embedding array<double>, label int")
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", parts)
+    try:
+        got = sorted((r.vec_id, r.n_links, r.component_id) for r in embeddings.near_duplicates(df).collect())
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert n[-3:].tolist() == [2, 2, 2]
+    assert got == list(zip(range(len(x)), n.tolist(), root.tolist()))
+
+
+def test_passes_grow_with_the_largest_label():
+    assert embeddings.passes_for(100, 128, 0.93) == 1
+    few, more = (embeddings.passes_for(n, 128, 0.93) for n in (10_000, 10_000_000))
+    assert 1 < few < more
+
+
+def test_embeddings_odd_tables(spark):
+    kind = "vec_id bigint, embedding array<double>, label int, rep int, place int, n int"
+    assert embeddings.near_duplicates(spark.createDataFrame([], kind)).count() == 0
+    rows = [(1, [1.0, 0.0], 3, 1, 1, 1), (1, [1.0, 0.0], 3, 1, 1, 1), (None, [1.0, 0.0], 3, 1, 1, 1), (2, [], 3, 1, 1, 1), (4, [2.0, 0.001], 3, 1, 1, 1)]
+    got = sorted(((r.vec_id or -1, r.n_links, r.component_id) for r in embeddings.near_duplicates(spark.createDataFrame(rows, kind)).collect()), key=str)
+    assert got == sorted([(1, 2, 1), (1, 2, 1), (4, 2, 1), (2, 0, 2), (-1, 2, 1)], key=str)
 
 
 def test_lookup_table_turns(spark):
@@ -143,6 +198,56 @@ def test_toxicity_finds_planted_words(spark):
     assert np.mean([got[i] == int(i % 4 == 0) for i in held]) > 0.95
 
 
+def test_kneser_ney_against_a_plain_count():
+    """Log-likelihood ratios of words against the definition, with dictionaries of n-grams."""
+    words, n = [b"abc", b"abd", b"b", b"cab", b"abcabcab"], np.array([[3.0, 0], [1, 4], [2, 2], [0, 1], [1, 1]])
+    m = toxicity.Model(words, n)
+    order, top, lower = toxicity.ORDER, [Counter(), Counter()], {}
+    for w, row in zip(words, n):
+        s = toxicity.START + w + toxicity.STOP
+        for i in range(1, len(s)):
+            for k in (0, 1):
+                top[k][s[max(0, i - order + 1) : i + 1]] += row[k]
+    grams = set(top[0]) | set(top[1])
+    above = {g for g in grams if len(g) == order}
+    for k in range(order - 1, 0, -1):
+        lower[k] = Counter(g[1:] for g in above)
+        above = set(lower[k]) | {g for g in grams if len(g) == k}
+    disc = lambda c: (lambda a, b: a / (a + 2 * b) if a else 0.5)(sum(v == 1 for v in c), sum(v == 2 for v in c))
+
+    def shared(g):
+        if not g:
+            return 1 / 256
+        c = lower[len(g)]
+        d, total, kinds = disc(c.values()), sum(v for x, v in c.items() if x[:-1] == g[:-1]), sum(x[:-1] == g[:-1] for x in c)
+        return (max(c[g] - d, 0) + d * kinds * shared(g[1:])) / total if total else shared(g[1:])
+
+    def p(k, g):
+        c = {x: v for x, v in top[k].items() if v}
+        d, total = disc([top[k][x] for x in grams]), sum(v for x, v in c.items() if x[:-1] == g[:-1])
+        kinds = sum(x[:-1] == g[:-1] for x in c)
+        return (max(top[k][g] - d, 0) + d * kinds * shared(g[1:])) / total if total else shared(g[1:])
+
+    for w in [*words, b"abx", b"zzz", b"cabd"]:
+        s = toxicity.START + w + toxicity.STOP
+        want = sum(math.log(p(1, g) / p(0, g)) for g in (s[max(0, i - order + 1) : i + 1] for i in range(1, len(s))) if g in grams or any(x[:-1] == g[:-1] for x in grams))
+        assert abs(m.of_words([w])[0][0] - want) < 1e-9
+
+
+def test_toxicity_features_of_windows():
+    words = [f"w{k}".encode() for k in range(200)]
+    m = toxicity.Model(words, np.ones((200, 2)))
+    seen = toxicity.Seen(m)
+    seen.places(words)
+    seen.d = np.where(np.arange(200) % 50 < 2, 5.0, 0.1)
+    text = b" ".join(words)
+    f = m.features([text, None, b"", b" ".join(words[:3])], seen)
+    more = np.maximum(seen.d - toxicity.CHANCE, 0)
+    best = max(more[k : k + toxicity.SPAN].sum() for k in range(200 - toxicity.SPAN + 1)) / toxicity.SPAN
+    np.testing.assert_allclose(f[0, :4], [seen.d.sum() / seen.size.sum(), more.sum() / 200, more.sum() / np.sqrt(200), best])
+    assert not f[1:3].any() and np.isclose(f[3, 3], more[:3].sum() / toxicity.SPAN)
+
+
 def test_substring_levels(spark):
     assert substring.lengths(13) == [7, 13]
     same = "a b c d e f g h i j k l m n"
@@ -151,6 +256,29 @@ def test_substring_levels(spark):
     assert got == {1: (same + " y", 0, []), 2: ("x", 14, [(1, 14)]), 3: ("a b c d e f g", 0, [])}
 
 
+def test_substring_longer_windows_and_early_end(spark):
+    """Several doublings, against brute force; and a table where no candidate survives."""
+    assert substring.lengths(50) == [7, 13, 25, 50]
+    rng = np.random.default_rng(13)
+    long = [f"w{x}" for x in rng.integers(0, 500, 120)]
+    rows = [(k, " ".join([f"a{k}", *long[k : k + 40 + 10 * (k % 7)], f"b{k}"])) for k in range(12)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    first = {}
+    for k, t in rows:
+        w = t.split()
+        for i in range(len(w) - 49):
+            first.setdefault(tuple(w[i : i + 50]), k)
+    want = {}
+    for k, t in rows:
+        w = t.split()
+        gone = {i + j for i in range(len(w) - 49) if first[tuple(w[i : i + 50])] < k for j in range(50)}
+        want[k] = " ".join(x for i, x in enumerate(w) if i not in gone)
+    got = {r.doc_id: r.kept_text for r in substring.dedup_substrings(df, window=50).collect()}
+    assert got == want and any(len(want[k]) < len(t) for k, t in rows)
+    alone = spark.createDataFrame([(k, " ".join(f"{k}x{j}" for j in range(60))) for k in range(5)], "doc_id bigint, text string")
+    assert substring.dedup_substrings(alone).agg(F.sum("n_removed")).first()[0] == 0
+
+
 def test_chat_round_trip_of_forks(spark):
     nasty = "\\<s>[INST]\\[/INST]</s>\\\\</s"
     posts = [("t", 1, None, "user", nasty, 1.0), ("t", 2, 1, "assistant", nasty, 5.0), ("t", 3, 1, "assistant", "other", 1.0),
@@ -162,77 +290,150 @@ def test_chat_round_trip_of_forks(spark):
     assert {(r.tree, r.leaf) for r in chat.format_trees(df, 2).collect()} == {("t", 4), ("t", 3), ("u", 1)}
 
 
-def test_lm_counts_and_gradient(spark):
-    A = attention
+def small_net(ids=6, seed=3, experts=3, size=4):
+    rng = np.random.default_rng(seed)
+    t = rng.random((ids, experts)) + 0.1
+    return attention.Net(rng.standard_normal((ids, size)), rng.standard_normal((experts, size)), t / t.sum(axis=0), 0.5, 0.4, seed)
+
+
+def by_hand(net, before, target, skip):
+    """Natural log-probabilities of one window's targets, position by position."""
+    p, out = {k: np.asarray(v, float) for k, v in net.p.items()}, []
+    x = net.E[before].astype(float) + p["P"][: len(before)]
+    for i in range(skip, len(before)):
+        s = np.array([(x[i] @ p["Q"]) @ (x[j] @ p["K"]) for j in range(i + 1)])
+        a = np.exp(s - s.max())
+        c = (a / a.sum()) @ x[: i + 1]
+        z = x[i] @ p["W0"] + p["A"][i] * c @ p["W1"] + p["b"]
+        pi = np.exp(z - z.max())
+        out.append(np.log(pi / pi.sum() @ net.T[target[i]].astype(float)))
+    return np.array(out)
+
+
+def test_attention_against_a_plain_forward_pass():
+    """Each id is scored once, from all ids up to it in the first window and half a span later on."""
+    net, span, half = small_net(), attention.SPAN, attention.SPAN // 2
+    ids = np.random.default_rng(1).integers(0, 6, 5 * span + 3)
+    got = attention.score_sequences(net, ids, np.array([len(ids)]))
+    first, skip, length = attention.windows(np.array([len(ids)]))
+    assert sorted(x for f, s, n in zip(first, skip, length) for x in range(f + s, f + n)) == list(range(len(ids)))
+    assert (skip[1:] >= half).all()
+    before = np.concatenate([[net.begin], ids[:-1]])
+    for f, s, n in zip(first, skip, length):
+        want = by_hand(net, before[f : f + n], ids[f : f + n], s) / np.log(10)
+        np.testing.assert_allclose(got[f + s : f + n], want, atol=1e-4)
 
-    p = A.fresh(5, 4, 1)
-    x, y, mask = np.array([[4, 1, 2], [4, 3, 0]]), np.array([[1, 2, 3], [3, 0, 1]]), np.ones((2, 3), np.float32)
-    p = {k: v.astype(np.float64) for k, v in p.items()}
-    _, g = A.gradient(p, x, y, mask)
-    for name, at in (("Q", (1, 2)), ("E", (4, 3)), ("U", (2, 1)), ("P", (1, 5)), ("V", (0, 7)), ("O", (3, 3)), ("K", (5, 5))):
-        e = 1e-4
-        up, down = ({k: v.copy() for k, v in p.items()} for _ in range(2))
-        up[name][at] += e
-        down[name][at] -= e
-        assert abs((A.gradient(up, x, y, mask)[0] - A.gradient(down, x, y, mask)[0]) / (2 * e) - g[name][at]) < 1e-3
+
+def test_attention_gradient_and_shares():
+    net = small_net()
+    rng = np.random.default_rng(2)
+    before, ids, sizes = rng.integers(0, 7, 9), rng.integers(0, 6, 9), np.array([5, 0, 4])
+    net.p = {k: v + 0.1 * rng.standard_normal(v.shape) for k, v in net.p.items()}
+    sums, met, shares = attention.lesson(net, ids, sizes, before)
+    g = attention.shaped(sums[:-2], net.p)
+
+    def loss():
+        return -sum(by_hand(net, before[a:b], ids[a:b], 0).sum() for a, b in ((0, 5), (5, 9)))
+
+    assert abs(loss() - sums[-2]) < 1e-4 and sums[-1] == 9
+    for name, at in (("Q", (1, 2)), ("K", (0, 3)), ("P", (1, 1)), ("P", (4, 0)), ("A", (2,)), ("W0", (3, 1)), ("W1", (2, 0)), ("b", (1,))):
+        old = net.p[name][at]
+        net.p[name][at] = old + 1e-4
+        up = loss()
+        net.p[name][at] = old - 1e-4
+        down = loss()
+        net.p[name][at] = old
+        assert abs((up - down) / 2e-4 - g[name][at]) < 2e-3, name
+    assert met.tolist() == sorted(set(ids.tolist()))
+    np.testing.assert_allclose(shares.sum(axis=1), np.bincount(ids)[met], rtol=1e-5)
+
+
+def test_lm_counts_and_base(spark):
     rows = lm.op8_lm(spark, D).collect()
     text = {r.doc_id: r.text or "" for r in common.table(spark, D, "documents").collect()}
     tokens = {i: WORD.findall(t.encode().lower()) + [b"\n"] for i, t in text.items()}
     c = Counter(w for i, ws in tokens.items() if zlib.crc32(str(i).encode()) % 5 != 1 for w in ws)
     n, v = sum(c.values()), len(c)
+    assert len(rows) == len(text)
     for r in rows:
         base = sum(math.log10((c[w] + 0.5) / (n + 0.5 * (v + 1))) for w in tokens[r.doc_id])
         assert (r.n_tokens, r.n_known, r.train_tokens) == (len(tokens[r.doc_id]), sum(c[w] > 0 for w in tokens[r.doc_id]), n)
         assert abs(r.base_score - base) < 1e-6 * max(1, abs(base)) and r.score < 0
 
 
-def test_lm_learns_from_every_training_document(spark, monkeypatch):
-    df = spark.createDataFrame([(k, f"word{k % 7} and more", k % 5 != 1) for k in range(60)], "doc_id bigint, text string, train boolean")
-    got, train = [], lm.train_attention
-    monkeypatch.setattr(lm, "train_attention", lambda texts, *more: (got.append(texts.count()), train(texts, *more)))
-    assert lm.scored(df, F.col("train")).where("score < 0").count() == 60
-    assert got == [48]
-
-
-def test_folded_weights_score_alike():
-    p = attention.fresh(7, 6, 3)
-    ids = np.random.default_rng(1).integers(0, 6, (9, attention.SPAN))
-    np.testing.assert_allclose(attention.forward(p, ids)[0], attention.logits_of(attention.folded(p), ids), atol=1e-4)
-
+def test_lm_scores_by_hand_and_whatever_the_partitions(spark, monkeypatch):
+    """Scores from counts and the two nets, word by word; the same from any partitioning."""
+    from pyspark import Broadcast
+
+    vocab = ["the", "of", "anth", "reou", "haath", "ndthe", "blering", "tionre", "xq", "ouerly"]
+    rng = np.random.default_rng(8)
+    rows = [(k, " ".join(vocab[x] + ("zz" if rng.random() < 0.05 else "") for x in rng.integers(0, 10, 40)), k % 5 != 1) for k in range(60)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, train boolean")
+    models = []
+    teach = lm.Model.teach
+    monkeypatch.setattr(lm.Model, "teach", lambda self, *a: (teach(self, *a), models.append(self))[0])
+    a = {r.doc_id: r.score for r in lm.scored(df.repartition(1), F.col("train")).collect()}
+    m = models[0]
+    b = {r.doc_id: r.score for r in lm.scored(df.repartition(7, "text"), F.col("train")).collect()}
+    assert all(abs(a[k] - b[k]) < 1e-3 for k in a)
+    from repseq import _tokenizer_assets
 
-def test_scores_see_half_a_span():
-    """Each id is scored once, from all ids up to it in the first window and half a span later on."""
-    p, span, half = attention.fresh(7, 6, 3), attention.SPAN, attention.SPAN // 2
-    ids = np.random.default_rng(1).integers(0, 6, 5 * span + 3)
-    got = attention.score_sequences(p, ids, np.array([len(ids)]), 6)
-    first, skip, length = attention.windows(np.array([len(ids)]))
-    assert sorted(x for f, s, n in zip(first, skip, length) for x in range(f + s, f + n)) == list(range(len(ids)))
-    assert (skip[1:] >= half).all() and span > 16
-    before = np.concatenate([[6], ids[:-1]])
-    for f, s, n in zip(first, skip, length):
-        want = attention.log_softmax_at(attention.forward(p, before[None, f : f + n])[0], ids[None, f : f + n])[0]
-        np.testing.assert_allclose(got[f + s : f + n], want[s:], atol=1e-4)
-    p = {k: v.astype(np.float64) for k, v in p.items()}
-    x, y, mask = before[None, :6], ids[None, 2:6], np.ones((1, 4), np.float32)
-    _, g = attention.gradient(p, x, y, mask, 2)
-    for name, at in (("Q", (1, 2)), ("K", (5, 5)), ("V", (0, 7)), ("E", (int(x[0, 0]), 3)), ("P", (0, 5)), ("P", (4, 5))):
-        up, down = ({k: v.copy() for k, v in p.items()} for _ in range(2))
-        up[name][at] += 1e-4
-        down[name][at] -= 1e-4
-        slope = (attention.gradient(up, x, y, mask, 2)[0] - attention.gradient(down, x, y, mask, 2)[0]) / 2e-4
-        assert abs(slope - g[name][at]) < 1e-3
-
-
-def test_word_model_is_a_distribution():
-    """Over known words and all spellings of a class, probabilities sum to one."""
-    lead, rare, inner = np.array([50.0, 30, 20, 0, 0]), np.array([1.0, 4, 2, 0, 0]), np.array([0.0, 3, 5, 0, 9])
-    m = lm.Model(lead, rare, inner, 5)
-    assert np.isclose((10.0 ** m.lead_share)[m.kind == m.kind[0]].sum(), 1)
-    for k in range(lm.INNER_CLASSES):
-        assert not (m.inner_kind == k).any() or np.isclose((10.0 ** m.inner_share)[m.inner_kind == k].sum(), 1)
+    path = _tokenizer_assets.path(lm.VOCABULARY)
+    words = lm.Words(path)
+    tokens = {k: [w.encode() for w in t.split()] + [lm.END] for k, t, _ in rows}
+    c = Counter(w for k, _, train in rows if train for w in tokens[k])
+    for k in (0, 1, 6):
+        place = words.places(tokens[k])
+        lead = words.flat[words.start[place]].astype(np.int64)
+        x = m.outer_ids.number[lead].astype(np.int64)
+        before, total = np.concatenate([[m.outer.begin], x[:-1]]), 0.0
+        for f, s, n in zip(*attention.windows(np.array([len(x)]))):
+            total += by_hand(m.outer, before[f : f + n], x[f : f + n], s).sum() / np.log(10)
+        for w, at, first in zip(tokens[k], place, lead):
+            if c[w]:
+                total += math.log10((1 - m.unseen[first]) * c[w] / m.counts[first])
+                continue
+            ids = words.flat[words.start[at] : words.start[at] + words.size[at]].astype(np.int64)
+            target = m.inner_ids.number[np.append(ids[1:], m.stop)].astype(np.int64)
+            total += math.log10(m.unseen[first]) + by_hand(m.inner, m.inner_in.number[ids].astype(np.int64), target, 0).sum() / np.log(10)
+        assert abs(total - a[k]) < 1e-3 * abs(total)
+
+
+def test_lm_learns_from_every_training_document(spark):
+    df = spark.createDataFrame([(k, f"word{k % 7} and more", k % 5 != 1) for k in range(60)], "doc_id bigint, text string, train boolean")
+    got, teach = [], lm.Model.teach
+    lm.Model.teach = lambda self, lessons, singles: (got.extend(lm.unpack(bytes(r[0])) for r in lessons.select("data").collect()), teach(self, lessons, singles))[1]
+    try:
+        assert lm.scored(df, F.col("train")).where("score < 0").count() == 60
+    finally:
+        lm.Model.teach = teach
+    assert sum(len(sizes) for _, sizes in got) == 48 and sum(len(lead) for lead, _ in got) == 48 * 4
+
+
+def test_lm_beats_the_base_on_texts_of_two_languages(spark):
+    rng = np.random.default_rng(9)
+    kinds = [[f"{a}{b}" for a in "bdfg" for b in ("ing", "tion", "er", "ly")], [f"{a}{b}" for a in "pkqv" for b in ("heit", "chen", "ung", "lich")]]
+    rows = [(k, " ".join(kinds[k % 2][x] for x in rng.integers(0, 16, 80))) for k in range(200)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    held = lm.scored(df, F.col("doc_id") % 5 != 1).where("not train").agg(F.sum("score"), F.sum("base_score"), F.sum("n_tokens")).first()
+    assert (held[0] - held[1]) / held[2] > 0.2
+
+
+def test_word_probabilities_sum_to_one(spark):
+    """Over first ids, each expert; over known words of a first id and all that is left to new ones."""
+    df = spark.createDataFrame([(k, "the cat sat on the mat and the hat") for k in range(8)], "doc_id bigint, text string")
+    seen, teach = [], lm.Model.teach
+    lm.Model.teach = lambda self, *a: (teach(self, *a), seen.append(self))[0]
+    try:
+        lm.scored(df, F.lit(True)).count()
+    finally:
+        lm.Model.teach = teach
+    (m,) = seen
+    absent = m.size - len(m.outer_ids.ids)
+    np.testing.assert_allclose(m.outer.T[1:].sum(axis=0) + absent * m.outer.T[0], 1, rtol=1e-4)
+    absent = m.size - len(m.inner_ids.ids)
+    np.testing.assert_allclose(m.inner.T[1:].sum(axis=0) + absent * m.inner.T[0], 1, rtol=1e-4)
     assert ((m.unseen > 0) & (m.unseen <= 0.9)).all()
-    known = 10.0 ** m.in_class(np.arange(3), lead[:3], np.full(3, -np.inf))
-    np.testing.assert_allclose(known, (1 - m.unseen[m.kind[:3]]) * lead[:3] / m.class_tokens[m.kind[:3]])
 
 
 def test_packing_is_whole(spark):
@@ -311,7 +512,7 @@ def test_audio_votes_of_all_integers(spark):
         made.append(some)
     rows = [(k, [int(v) for v in x]) for k, x in enumerate(made)]
     df = spark.createDataFrame(rows, "rep bigint, fp array<int>")
-    got = {(r.query, r.rep): (r.offset, r.votes) for r in audio.align(df, df, worst=1.0).collect()}
+    got = {(r.query, r.rep): (r.offset, r.votes) for r in audio.align(df, df, worst=1.0, least=1, offsets=1).collect()}
     want = {}
     for i, a in rows:
         for j, b in rows:
@@ -321,12 +522,42 @@ def test_audio_votes_of_all_integers(spark):
     assert got == want
 
 
-def test_packed_numbers():
+def test_audio_recall_of_noisy_recordings():
+    """Of all pairs with an overlap of LEAST integers and at most NOISY differing bits at any offset,
+    by brute force over noisy excerpts of documents, at least 0.9 share an integer at their offset."""
+    import duckdb
+
+    rng = np.random.default_rng(12)
+    texts = [t.encode() for (t,) in duckdb.connect().sql(f"select text from '{D}/documents.parquet' where length(text) > 3000 limit 40").fetchall()]
+    pcm = lambda b: audio.packed(audio.chroma(np.frombuffer(b, np.uint8).astype(np.float32) - 128, 8000, 512, 64))
+    hit = every = 0
+    for t in texts:
+        whole = pcm(t)
+        for share in (0.002, 0.005, 0.01, 0.02, 0.03):
+            x = np.frombuffer(t, np.uint8).copy()
+            x[rng.random(len(x)) < share] = 32
+            part = pcm(x[64 * int(rng.integers(0, 8)) :].tobytes())
+            differ = np.bitwise_count(whole[:, None] ^ part[None, :]).astype(int)
+            for o in range(-len(whole), len(part)):
+                d = np.diagonal(differ, o)
+                if len(d) >= audio.LEAST and d.mean() / 32 <= audio.NOISY:
+                    every += 1
+                    hit += bool((d == 0).any())
+    assert every > 30 and hit / every >= 0.9, (hit, every)
+
+
+def test_packed_arrays():
     rng = np.random.default_rng(4)
     x = np.unique(rng.integers(0, 2**63, 1001, dtype=np.uint64) * np.uint64(2))
-    assert (common.unpack_sorted(common.pack_sorted(x)) == x).all() and len(common.unpack_sorted(b"")) == 0
-    y = rng.integers(0, 300, 77).astype(np.uint64)
-    assert (common.unpack_ints(common.pack_ints(y)) == y).all()
+    got = common.unpack(common.pack(common.differences(x), np.empty(0, np.int32), np.array([1.5, -2.0])))
+    assert (np.cumsum(got[0], dtype=np.uint64) == x).all() and got[1].dtype == np.int32 and got[2].tolist() == [1.5, -2.0]
+    assert common.unpack(b"") == []
+
+
+def test_block_plan_grows_with_the_input():
+    plans = [common.block_plan(10**k) for k in (0, 6, 9, 12, 14)]
+    assert plans[0] == (16, 64) and all(a[0] <= b[0] and a[1] <= b[1] for a, b in zip(plans, plans[1:]))
+    assert plans[-1][0] < 4_000_000
 
 
 def test_components_of_a_path_and_a_hub(spark):
@@ -353,3 +584,45 @@ def test_pipeline_stages(spark, tmp_path):
         if name == "substring_dedup":
             assert substring.dedup_substrings(now).where("n_removed > 0").count() == 0
     assert P.run(spark, D).count() == now.count()
+
+
+CLASH = "doc_id bigint, text string, source string, score double, predicted string, size bigint, copies string, n_words string, kept_text string, gone int, fp int, target string"
+
+
+@pytest.mark.parametrize("rows", [ODD, []])
+def test_pipeline_stages_keep_odd_rows_and_clashing_columns(spark, rows):
+    """Nulls, repeats, a long text, an empty table: every stage returns the columns with their values."""
+    import corpus_pipeline as P
+
+    data = [(i, t, None if k % 3 else "s", 0.25, "p", 9, "c", "w", "kt", 4, 5, "t") for k, (i, t) in enumerate(rows)]
+    df = spark.createDataFrame(data, CLASH)
+    for name, stage in P.STAGES[:-1]:
+        out = stage(spark, df, D)
+        assert out.columns == df.columns, name
+        assert {tuple(r)[3:] for r in out.collect()} <= {d[3:] for d in data}, name
+    pieces = P.pack_sequences(spark, df, D).collect()
+    assert sum(r.start == 0 for r in pieces) == len(rows)
+    if rows:
+        kept = [r.doc_id for r in P.drop_near_duplicates(spark, df, D).collect()]
+        assert kept.count(10) == 0 and kept.count(None) == 2  # 10 repeats 5; null ids stay
+
+
+def test_pipeline_against_brute_force(spark):
+    """Near-dedup, repeats and mixing on planted rows, each stage by its definition."""
+    import corpus_pipeline as P
+
+    base = [f"w{k % 97}x{k}" for k in range(60)]
+    near = base[:59] + ["other"]
+    rows = [(1, " ".join(base), "a"), (2, " ".join(base), "b"), (3, " ".join(near), "a"), (4, "only this one here", "b"), (5, "lead " + " ".join(base[:20]) + " tail", "c")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, source string")
+    fp = {i: simhash.bits_of(t.encode(), 3) for i, t, _ in rows}
+    gone = {i for i in fp for j in fp if j < i and (fp[i] ^ fp[j]).bit_count() <= 3}
+    assert {r.doc_id for r in P.drop_near_duplicates(spark, df, D).collect()} == set(fp) - gone and 2 in gone
+    kept = {r.doc_id: r.text for r in P.drop_repeats(spark, df, D).collect()}
+    assert kept[5] == "lead tail" and 2 not in kept and kept[1] == rows[0][1]
+    sizes = Counter()
+    for _, t, s in rows:
+        sizes[s] += len(t.split())
+    mixed = Counter(r.doc_id for r in P.mix_sources(spark, df, D).collect())
+    assert all(mixed[i] <= 2 for i in fp)
+    assert sum(mixed[i] * len(t.split()) for i, t, _ in rows) <= 2 * sum(sizes.values())
