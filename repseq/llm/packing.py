@@ -107,6 +107,7 @@ class Shard:
         self.post_doc, self.post_weight = doc[order], weight[order]
         self.starts = np.searchsorted(term[order], np.arange(len(idf) + 1))
         self.unused = np.ones(len(docs), bool)
+        self.columns = np.arange(len(docs))  # documents of the columns of ``rows``
         self.next = 0
 
     def neighbours(self, seed: int):
@@ -115,8 +116,12 @@ class Shard:
         lo, hi = self.starts[terms], self.starts[terms + 1]
         n = hi - lo
         at = np.repeat(lo - np.concatenate(([0], np.cumsum(n)[:-1])), n) + np.arange(n.sum())
-        score = np.bincount(self.post_doc[at], self.post_weight[at], minlength=len(self.docs))
-        score = score + self.rows[self.row_terms[self.row_bounds[seed] : self.row_bounds[seed + 1]]].sum(axis=0)
+        score = np.bincount(self.post_doc[at], self.post_weight[at], minlength=len(self.docs)).astype(float)
+        left = self.unused[self.columns]
+        if left.sum() < 0.8 * len(left):  # columns of documents that are used need no more sums
+            self.rows, self.columns = np.ascontiguousarray(self.rows[:, left]), self.columns[left]
+        if len(self.columns):
+            score[self.columns] += self.rows[self.row_terms[self.row_bounds[seed] : self.row_bounds[seed + 1]]].sum(axis=0)
         found = np.flatnonzero(self.unused & (score > 0))
         score = score[found]
         if len(found) > FIRST:  # mostly a few are enough: the others are put in order on demand

@@ -9,15 +9,16 @@ from __future__ import annotations
 
 import re
 from array import array
+from itertools import chain
 
 import numpy as np
 from tokenizers import Tokenizer
 
-from .common import worker_cache
+from .common import Bounded, worker_cache
 
 #: Chunks of Latin letters with at most one run of signs behind them: one or two word ends.
-PLAIN = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+([.,!?;:]*)")
-LETTERS_ONLY = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+")
+PLAIN = re.compile(r"[A-Za-zÀ-ÖØ-öø-ÿ]+([.,!?;:*$%&#]*)")
+COMMON_SIGNS = re.compile("[.,!?;:]+")
 #: White space for Python's split, but not for the tokenizer.
 ODD_SPACE = re.compile("[\x1c-\x1f]")
 
@@ -28,13 +29,17 @@ SHOWN = {*range(33, 127), *range(161, 173), *range(174, 256)}
 LETTERS = {b: 256 + k for k, b in enumerate(b for b in range(256) if b not in SHOWN)}
 
 
+class Known(Bounded):
+    """Ids of chunks of text, as met."""
+
+    def keep(self, text: str, ids: bytes) -> None:
+        self.charge(text)
+        self[text] = ids
+
+
 class Encoder:
     """ids(texts): an array of 16-bit ids for each text."""
 
-    LIMIT = 48 << 20  # bytes of remembered chunks, about
-    PARTS = 32 << 20  # bytes of remembered words and signs, about
-    EACH = 200  # bytes of an entry besides its text
-
     def __init__(self, path: str, end_id: int | None = None):
         self.tokenizer = Tokenizer.from_file(path)
         self.model = self.tokenizer.model
@@ -45,9 +50,8 @@ class Encoder:
         self.size = max(vocab.values()) + 1
         self.special = tuple(str(t.content) for t in self.tokenizer.get_added_tokens_decoder().values())
         self.tail = b"" if end_id is None else np.array([end_id], "<u2").tobytes()
-        self.known: dict[str, bytes] = {}
-        self.parts: dict[str, bytes] = {}
-        self.known_bytes = self.parts_bytes = 0
+        self.known, self.parts = Known(), Known()  # chunks; lower-case words and runs of signs
+        self.known.BYTES = 96 << 20
 
     def whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u2").tobytes()
@@ -58,76 +62,47 @@ class Encoder:
             text = text.encode().decode("latin-1").translate(LETTERS)
         return array("H", [t.id for t in self.model.tokenize(text)]).tobytes()
 
-    def learn(self, chunks: set[str]) -> None:
-        """Plain chunks are a lower-case word and its signs, which are encoded apart."""
-        known, plain, bases = self.known, [], set()
+    def part(self, text: str) -> bytes:
+        """Ids of a lower-case word or a run of signs, as remembered."""
+        ids = self.parts.get(text)
+        if ids is None:
+            if self.parts.full:
+                self.parts.clear()
+            ids = self.run(text) if COMMON_SIGNS.fullmatch(text) or text[:1].isalpha() else self.whole(text)
+            self.parts.keep(text, ids)
+        return ids
+
+    def encoded(self, chunks: list[str]) -> list[bytes]:
+        """Ids of chunks without white space, one by one."""
+        out, match, part, whole = [], PLAIN.fullmatch, self.part, self.whole
         for c in chunks:
-            m = PLAIN.fullmatch(c)
-            if m:
-                base = c[: m.start(1)].lower()
-                plain.append((c, base, m[1]))
-                bases.add(base)
+            m = match(c)
+            if m is None:
+                out.append(whole(c))
+            elif m[1]:
+                out.append(part(c[: m.start(1)].lower()) + part(m[1]))
             else:
-                known[c] = self.whole(c)
-        for w in bases.difference(known):
-            known[w] = self.run(w)
-        for c, base, signs in plain:
-            if signs:
-                if signs not in known:
-                    known[signs] = self.run(signs)
-                known[c] = known[base] + known[signs]
-            else:
-                known[c] = known[base]
+                out.append(part(c.lower()))
+        return out
 
     def pieces(self, chunks: list[bytes]) -> list[bytes]:
-        """Ids of UTF-8 chunks without white space. Words and signs are remembered apart, while
-        there are not too many."""
-        out, known = [], self.parts
-        if self.parts_bytes > self.PARTS:
-            known.clear()
-            self.parts_bytes = 0
-        before = len(known)
-        get, match, run = known.get, LETTERS_ONLY.fullmatch, self.run
-        for c in b"\n".join(chunks).decode("utf-8", "replace").split("\n") if chunks else ():
-            base = c.rstrip(".,!?;:")
-            if not (base.isascii() and base.isalpha()) and match(base) is None:
-                ids = get(c)
-                if ids is None:
-                    ids = known[c] = self.whole(c)
-                out.append(ids)
-                continue
-            low = base.lower()
-            ids = get(low)
-            if ids is None:
-                ids = known[low] = run(low)
-            if len(base) < len(c):
-                signs = c[len(base) :]
-                tail = get(signs)
-                if tail is None:
-                    tail = known[signs] = run(signs)
-                ids += tail
-            out.append(ids)
-        self.parts_bytes += (len(known) - before) * self.EACH + sum(map(len, chunks)) * (len(known) > before)
-        return out
+        """Ids of UTF-8 chunks without white space; the caller remembers them."""
+        return self.encoded(b"\n".join(chunks).decode("utf-8", "replace").split("\n")) if chunks else []
 
     def ids(self, texts: list[str | None]) -> list[bytes]:
+        """A text with an odd white space or a special string goes to the tokenizer as a whole."""
         out: list[bytes] = []
-        for k in range(0, len(texts), 256):
-            some = texts[k : k + 256]
-            split = [None if t and (ODD_SPACE.search(t) or any(s in t for s in self.special)) else (t or "").split() for t in some]
-            new: set[str] = set()
-            for words in split:
-                new.update(words or ())
-            new = new.difference(self.known)
-            if self.known_bytes > self.LIMIT:
-                self.known.clear()
-                self.known_bytes = 0
-                new = {w for words in split for w in words or ()}
-            if new:
-                self.known_bytes += sum(map(len, new)) + 2 * self.EACH * len(new)
-                self.learn(new)
-            get = self.known.__getitem__
-            out += [(self.whole(t) if words is None else b"".join(map(get, words))) + self.tail for t, words in zip(some, split)]
+        known, odd, special, tail = self.known, ODD_SPACE.search, self.special, self.tail
+        for k in range(0, len(texts), 128):
+            some = texts[k : k + 128]
+            words = [None if t and (odd(t) or any(s in t for s in special)) else (t or "").split() for t in some]
+            if known.full:
+                known.clear()
+            new = [c for c in set(chain.from_iterable(w for w in words if w)) if c not in known]
+            for c, data in zip(new, self.encoded(new)):
+                known.keep(c, data)
+            look = known.__getitem__
+            out += [(self.whole(t) if w is None else b"".join(map(look, w))) + tail for t, w in zip(some, words)]
         return out
 
 
