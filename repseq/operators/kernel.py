@@ -276,6 +276,58 @@ def gap_disjoint(symbols, pattern, gmin: int, gmax: int) -> int:
     return n
 
 
+def gap_exact(symbols, pattern, gmin: int, gmax: int) -> int:
+    """Largest number of slot-disjoint occurrences whose neighbours have gmin to gmax positions between
+    them: a maximum flow of unit capacities through layers of positions, one layer a slot."""
+    layers = [[p for p, x in enumerate(symbols) if x == s] for s in pattern]
+    after = [
+        {p: [q for q in layers[j + 1] if gmin <= q - p - 1 <= gmax] for p in layers[j]} for j in range(len(layers) - 1)
+    ]
+    return unit_flow(layers, after)
+
+
+def unit_flow(layers: list[list[int]], after: list[dict]) -> int:
+    """Vertex-disjoint paths through layers, by augmenting paths in the graph of split positions."""
+    graph: dict = {"s": {}, "t": {}}
+
+    def edge(a, b):
+        graph.setdefault(a, {})[b] = 1
+        graph.setdefault(b, {}).setdefault(a, 0)
+
+    for j, layer in enumerate(layers):
+        for p in layer:
+            edge(("in", j, p), ("out", j, p))
+            if j == 0:
+                edge("s", ("in", j, p))
+            if j == len(layers) - 1:
+                edge(("out", j, p), "t")
+            else:
+                for q in after[j][p]:
+                    edge(("out", j, p), ("in", j + 1, q))
+    flow = 0
+    while True:
+        came, queue = {"s": None}, ["s"]
+        for a in queue:
+            for b, room in graph[a].items():
+                if room and b not in came:
+                    came[b] = a
+                    queue.append(b)
+        if "t" not in came:
+            return flow
+        flow += 1
+        b = "t"
+        while came[b] is not None:
+            a = came[b]
+            graph[a][b] -= 1
+            graph[b][a] += 1
+            b = a
+
+
+def brute_support(symbols, pattern) -> int:
+    """Support by its definition: the largest set of occurrences without a collision. Small inputs."""
+    return largest_set(landmarks(symbols, pattern), False)
+
+
 def bitmap_end(symbols, pattern) -> int:
     """Positions at which the pattern can end, as bits: shift past the first set bit, then AND."""
     maps: dict[str, int] = {}

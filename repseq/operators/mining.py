@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import time
 from dataclasses import dataclass, field
+from itertools import product
 
 import pyarrow as pa
 from pyspark import StorageLevel
@@ -19,6 +20,7 @@ from pyspark.sql import functions as F
 from . import kernel
 
 RESULT = "pattern string, len int, rep_support bigint, n_seqs bigint"
+PARTIAL = 200_000  # patterns whose counts a task holds before it passes them on
 
 
 class TooManyPatterns(RuntimeError):
@@ -32,6 +34,9 @@ class Run:
     nodes: int = 0
     growth_calls: int = 0
     border_prunes: int = 0
+    occurrences: int = 0  # sum of the nodes' supports
+    peak_rows: int = 0  # the largest level's
+    work: int = 0  # sum of supports times symbols
     levels: list = field(default_factory=list)
     finished: bool = True
     wall_s: float = 0.0
@@ -56,8 +61,25 @@ def count_children(db: DataFrame, tree: dict, alphabet: set[str], candidate: str
         n: dict[str, int] = {}
         seqs: dict[str, int] = {}
         calls = 0
+
+        def packet(calls):
+            keys = list(n)
+            return pa.RecordBatch.from_arrays(
+                [
+                    pa.array([*keys, ""], pa.string()),
+                    pa.array([n[k] for k in keys] + [0], pa.int64()),
+                    pa.array([seqs[k] for k in keys] + [0], pa.int64()),
+                    pa.array([0] * len(keys) + [calls], pa.int64()),
+                ],
+                names=["pattern", "n", "seqs", "calls"],
+            )
+
         for batch in batches:
             for symbols in batch.column(0).to_pylist():
+                if len(n) > PARTIAL:  # partial counts leave before they fill the worker
+                    yield packet(0)
+                    n.clear()
+                    seqs.clear()
                 occ = {s: p for s, p in kernel.index_lists(symbols).items() if s in alphabet}
                 stack = [(tree, None)]
                 while stack:
@@ -80,26 +102,21 @@ def count_children(db: DataFrame, tree: dict, alphabet: set[str], candidate: str
                                 name = f"{child}>{x}"
                                 n[name] = n.get(name, 0) + k
                                 seqs[name] = seqs.get(name, 0) + 1
-        keys = list(n)
-        yield pa.RecordBatch.from_arrays(
-            [
-                pa.array([*keys, ""], pa.string()),
-                pa.array([n[k] for k in keys] + [0], pa.int64()),
-                pa.array([seqs[k] for k in keys] + [0], pa.int64()),
-                pa.array([0] * len(keys) + [calls], pa.int64()),
-            ],
-            names=["pattern", "n", "seqs", "calls"],
-        )
+        yield packet(calls)
 
     parts = db.select("symbols").mapInArrow(run, "pattern string, n bigint, seqs bigint, calls bigint")
     return parts.groupBy("pattern").agg(F.sum("n").alias("n"), F.sum("seqs").alias("seqs"), F.sum("calls").alias("calls"))
 
 
-def first_level(db: DataFrame, min_sup: int) -> list[tuple[str, int, int]]:
+def first_level(db: DataFrame, min_sup: int, most: int = 1_000_000) -> list[tuple[str, int, int]]:
+    """Frequent symbols; more than ``most`` are an error before they reach the driver."""
     one = db.select("seq_id", F.explode("symbols").alias("s")).groupBy("s").agg(
         F.count("*").alias("n"), F.countDistinct("seq_id").alias("seqs")
     )
-    return [(r[0], r[1], r[2]) for r in one.where(F.col("n") >= min_sup).collect()]
+    rows = one.where(F.col("n") >= min_sup).limit(most + 1).collect()
+    if len(rows) > most:
+        raise TooManyPatterns(f"over {most} symbols")
+    return [(r[0], r[1], r[2]) for r in rows]
 
 
 def checked(min_sup: int) -> None:
@@ -112,13 +129,17 @@ def levels(db: DataFrame, min_sup: int, max_len: int | None, max_patterns: int,
     began = time.time()
     db = db.persist(StorageLevel.MEMORY_AND_DISK)
     try:
-        now = first_level(db, min_sup)
+        now = first_level(db, min_sup, max_patterns)
         alphabet = {p for p, _, _ in now}
         total, depth = 0, 1
         while now:
             total += len(now)
             run.nodes += len(now)
             run.levels.append(len(now))
+            rows_now = sum(n for _, n, _ in now)
+            run.occurrences += rows_now
+            run.peak_rows = max(run.peak_rows, rows_now)
+            run.work += rows_now * len(alphabet)
             if total > max_patterns:
                 raise TooManyPatterns(f"over {max_patterns} patterns at length {depth}")
             kept = act(db, now, depth)
@@ -202,36 +223,53 @@ def extension_votes(db: DataFrame, patterns: list[tuple[str, int, int]], contain
     disagreeing sequence refutes an extension: a task intersects the agreeing ones as it goes.
     border: the extension's last positions are nowhere right of the pattern's. contains_only: the
     same for the number of supporting sequences."""
-    given = db.sparkSession.sparkContext.broadcast([(p, p.split(">")) for p, _, _ in patterns])
+    given = db.sparkSession.sparkContext.broadcast(tree_of([p for p, _, _ in patterns]))
 
     def run(batches):
         alive: dict[str, dict] = {}
         seen: dict[str, int] = {}
+
+        def vote(name: str, p: list[str], prefixes: list[list[int]], occ: dict) -> None:
+            own = prefixes[-1]
+            n = len(own)
+            seen[name] = seen.get(name, 0) + 1
+            need = 1 if contains_only else n
+            if name in alive:
+                tries = list(alive[name])
+            else:
+                tries = [(j, x) for x, poss in occ.items() if len(poss) >= need for j in range(len(p) + 1)]
+            agreed = {}
+            for j, x in tries:
+                poss = occ.get(x)
+                if poss is None or len(poss) < need:
+                    continue
+                # The prefix's own set is grown by the new symbol, then by the rest, while it is large enough.
+                lasts = poss if j == 0 else kernel.grow_list(prefixes[j - 1], poss)
+                for s in p[j:]:
+                    if len(lasts) < need:
+                        break
+                    lasts = kernel.grow_list(lasts, occ[s])
+                if len(lasts) >= need:
+                    border = len(lasts) == n and all(a <= b for a, b in zip(lasts, own))
+                    agreed[j, x] = border and alive.get(name, {}).get((j, x), True)
+            alive[name] = agreed
+
         for batch in batches:
             for symbols in batch.column(0).to_pylist():
                 occ = kernel.index_lists(symbols)
-                for name, p in given.value:
-                    if any(s not in occ for s in p):
-                        continue
-                    own = kernel.lasts_list(occ, p)
-                    n = len(own)
-                    if not n:
-                        continue
-                    seen[name] = seen.get(name, 0) + 1
-                    need = 1 if contains_only else n
-                    if name in alive:
-                        tries = list(alive[name])
-                    else:
-                        tries = [(j, x) for x, poss in occ.items() if len(poss) >= need for j in range(len(p) + 1)]
-                    agreed = {}
-                    for j, x in tries:
-                        if x not in occ or len(occ[x]) < need:
+                stack = [(given.value, [], [])]
+                while stack:
+                    node, p, prefixes = stack.pop()
+                    for s, child in node.items():
+                        if s is None:
+                            vote(child, p, prefixes, occ)
+                            continue
+                        poss = occ.get(s)
+                        if poss is None:
                             continue
-                        lasts = kernel.lasts_list(occ, [*p[:j], x, *p[j:]])
-                        if len(lasts) == n or (contains_only and lasts):
-                            border = len(lasts) == n and all(a <= b for a, b in zip(lasts, own))
-                            agreed[j, x] = border and alive.get(name, {}).get((j, x), True)
-                    alive[name] = agreed
+                        grown = kernel.grow_list(prefixes[-1], poss) if prefixes else poss
+                        if grown:
+                            stack.append((child, [*p, s], [*prefixes, grown]))
         rows = [(name, j, x, seen[name], b) for name, found in alive.items() for (j, x), b in found.items()]
         cols = list(zip(*rows)) if rows else [[]] * 5
         kinds = [pa.string(), pa.int32(), pa.string(), pa.int64(), pa.bool_()]
@@ -308,7 +346,41 @@ def closed_from_frequent(frequent: DataFrame, by: str = "rep_support") -> DataFr
     return frequent.join(shorter(frequent).select("pattern", by).distinct(), ["pattern", by], "left_anti").select(*frequent.columns)
 
 
-def extensions(pattern: str, alphabet: list[str], kind: str) -> list[str]:
-    p = pattern.split(">")
-    gaps = {"prepend": [0], "append": [len(p)], "insert": range(1, len(p))}[kind]
-    return [">".join([*p[:j], x, *p[j:]]) for j in gaps for x in alphabet]
+def extension_kinds(db: DataFrame, frequent: list[tuple[str, int, int]]) -> DataFrame:
+    """``(pattern, kind, n)``: how many extensions of each kind (in front, inside, behind) a pattern has
+    with its own support. An extension counts once a gap at which its symbol can stand."""
+    given = db.sparkSession.createDataFrame([(p, s, p.count(">") + 1) for p, _, s in frequent], "pattern string, n_seqs bigint, m int")
+    agreed = extension_votes(db, frequent).join(given, "pattern").where("seqs = n_seqs")
+    kind = F.when(F.col("gap") == 0, "prepend").when(F.col("gap") == F.col("m"), "append").otherwise("insert")
+    return agreed.groupBy("pattern", kind.alias("kind")).agg(F.count("*").alias("n"))
+
+
+def brute_mine(sequences: list, min_sup: int, max_len: int) -> tuple[dict, dict]:
+    """Frequent and closed patterns up to ``max_len`` by their definitions alone: supports by exhaustive
+    search, closed if no longer pattern that contains it has the same support. Tiny inputs only."""
+    alphabet = sorted({x for s in sequences for x in s})
+    every: dict = {}
+    for m in range(1, max_len + 2):
+        for p in product(alphabet, repeat=m):
+            n = sum(kernel.brute_support(s, p) for s in sequences)
+            if n >= min_sup:
+                every[p] = n
+    closed = {p: n for p, n in every.items() if not any(k == n and len(q) > len(p) and kernel.contains(q, p) for q, k in every.items())}
+    short = lambda d: {">".join(p): n for p, n in d.items() if len(p) <= max_len}
+    return short(every), short(closed)
+
+
+def cut_off(db: DataFrame, thresholds: list[int], seconds: float) -> int | None:
+    """The smallest of the thresholds, tried from the largest down, at which mining all patterns
+    finishes within the time."""
+    best = None
+    for t in sorted(thresholds, reverse=True):
+        run = Run()
+        try:
+            mine_frequent(db, t, seconds=seconds, run=run)
+        except TooManyPatterns:
+            break
+        if not run.finished or run.wall_s > seconds:
+            break
+        best = t
+    return best

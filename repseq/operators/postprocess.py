@@ -20,10 +20,6 @@ def is_subpattern(a, b):
     return step == F.size(a)
 
 
-def concat_pattern(p: str, q: str) -> str:
-    return ">".join(x for x in (p, q) if x)
-
-
 def density(patterns: DataFrame, least: float = 0.40) -> DataFrame:
     """Patterns whose different symbols are strictly more than ``least`` of their length."""
     d = F.size(F.array_distinct(symbols())) / F.col("len")
@@ -74,11 +70,18 @@ def blocks(patterns: DataFrame, groups: DataFrame) -> DataFrame:
 
 
 def contained(patterns: DataFrame, others: DataFrame) -> DataFrame:
-    """``(pattern, container)``: which patterns of one result lie inside patterns of another."""
-    big = others.select(F.col("pattern").alias("container"))
-    return patterns.select("pattern").join(
-        big, (F.length("pattern") < F.length("container")) & is_subpattern(symbols(), F.split("container", ">"))
-    )
+    """``(pattern, container)``: which patterns of one result lie inside patterns of another. They meet
+    by the pattern's symbol that is rarest in the containers, then by symbol sets, then in order."""
+    big = others.select(F.col("pattern").alias("container"), F.array_distinct(symbols()).alias("big_set"))
+    often = big.select(F.explode("big_set").alias("s")).groupBy("s").count()
+    mine = patterns.select("pattern", F.explode(F.array_distinct(symbols())).alias("s")).join(often, "s", "left")
+    rare = mine.groupBy("pattern").agg(F.min_by("s", F.struct(F.coalesce("count", F.lit(0)), "s")).alias("rare"))
+    met = rare.join(big.withColumn("rare", F.explode("big_set")), "rare")
+    return met.where(
+        (F.length("pattern") < F.length("container"))
+        & (F.size(F.array_except(F.array_distinct(symbols()), F.col("big_set"))) == 0)
+        & is_subpattern(symbols(), F.split("container", ">"))
+    ).select("pattern", "container")
 
 
 def feature_matrix(db: DataFrame, patterns: list[str], wide: bool = False) -> DataFrame:
@@ -90,22 +93,38 @@ def feature_matrix(db: DataFrame, patterns: list[str], wide: bool = False) -> Da
     return rows.na.fill(0)
 
 
-def discriminative(features: DataFrame, labels: DataFrame, k: int) -> DataFrame:
+def information_gain(a, b, n1, n0):
+    """Bits that a pattern's presence tells of the class; a and b: supporters in the classes."""
+
+    def h(x, y):
+        part = lambda v: F.when(v > 0, -(v / (x + y)) * F.log2(v / (x + y))).otherwise(F.lit(0.0))
+        return F.when(x + y == 0, 0.0).otherwise(part(x) + part(y))
+
+    n = n1 + n0
+    return h(n1, n0) - (a + b) / n * h(a, b) - (n - a - b) / n * h(n1 - a, n0 - b)
+
+
+def discriminative(features: DataFrame, labels: DataFrame, k: int, by: str = "difference") -> DataFrame:
     """The ``k`` patterns whose mean support differs most between two classes, with the chi-square
-    of presence. labels: ``(seq_id, cls)`` with cls 0 or 1; sequences without a row in
+    of presence; or, by "gain", those whose presence has the most information gain. labels: ``(seq_id, cls)`` with cls 0 or 1; sequences without a row in
     ``features`` have support 0."""
     size = labels.agg(F.sum((F.col("cls") == 1).cast("long")).alias("n1"), F.sum((F.col("cls") == 0).cast("long")).alias("n0"))
-    by = features.join(labels, "seq_id").groupBy("pattern").agg(
+    met = features.join(labels, "seq_id").groupBy("pattern").agg(
         F.sum(F.when(F.col("cls") == 1, F.col("n")).otherwise(0)).alias("s1"),
         F.sum(F.when(F.col("cls") == 0, F.col("n")).otherwise(0)).alias("s0"),
         F.sum((F.col("cls") == 1).cast("long")).alias("a"),
         F.sum((F.col("cls") == 0).cast("long")).alias("b"),
     )
-    x = by.join(F.broadcast(size))  # one row
+    x = met.join(F.broadcast(size))  # one row
     n, a, b = F.col("n1") + F.col("n0"), F.col("a"), F.col("b")
     c, d = F.col("n1") - a, F.col("n0") - b
     below = (a + b) * (c + d) * F.col("n1") * F.col("n0")
     chi = F.when(below == 0, 0.0).otherwise(n * (a * d - b * c) * (a * d - b * c) / below)
+    if by == "gain":
+        return x.select("pattern", F.round(information_gain(a, b, F.col("n1"), F.col("n0")), 9).alias("gain")).orderBy(F.col("gain").desc(), "pattern").limit(k)
+    if by == "gain":
+        gain = F.round(information_gain(a, b, F.col("n1"), F.col("n0")).cast("double"), 9)
+        return x.select("pattern", gain.alias("gain")).orderBy(F.col("gain").desc(), "pattern").limit(k)
     scored = x.select(
         "pattern", (F.col("s1") / F.col("n1") - F.col("s0") / F.col("n0")).alias("mean_diff"), chi.cast("double").alias("chi2")
     )

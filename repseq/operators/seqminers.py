@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..sources.sequences import unpacked
 from ..sources.storage import cut
 from . import kernel
-from .mining import checked, closed_from_frequent, decide, first_level
+from .mining import TooManyPatterns, checked, closed_from_frequent, decide, first_level
 
 SEQ = "pattern string, len int, n_seqs bigint"
 
@@ -43,16 +43,21 @@ def projection(db: DataFrame, min_sup: int, max_len: int | None = None) -> DataF
     return out if out is not None else db.sparkSession.createDataFrame([], SEQ)
 
 
-def by_counting(db: DataFrame, min_sup: int, max_len: int | None, measure: str, column: str, prune: bool = True) -> DataFrame:
+def by_counting(
+    db: DataFrame, min_sup: int, max_len: int | None, measure: str, column: str, prune: bool = True, max_patterns: int = 200_000
+) -> DataFrame:
     """A level-wise miner for any measure: each level's candidates are the kept patterns followed by
     each symbol. prune=False (a measure that may grow with the pattern) keeps all up to max_len."""
     checked(min_sup)
     if not prune and not max_len:
         raise ValueError("a measure without pruning needs max_len")
-    alphabet = sorted(p for p, _, _ in first_level(db, 1))
+    alphabet = sorted(p for p, _, _ in first_level(db, 1, max_patterns))
     candidates, out, depth = alphabet, [], 1
     db = db.persist()
     while candidates:
+        if len(candidates) > max_patterns:
+            db.unpersist()
+            raise TooManyPatterns(f"over {max_patterns} candidates at length {depth}")
         shared = db.sparkSession.sparkContext.broadcast([(c, c.split(">")) for c in candidates])
 
         def run(batches, shared=shared):
@@ -74,6 +79,7 @@ def by_counting(db: DataFrame, min_sup: int, max_len: int | None, measure: str,
             break
         candidates = [f"{p}>{x}" for p in sorted(r[0] for r in (good if prune else rows)) for x in alphabet]
         depth += 1
+    db.unpersist()
     return db.sparkSession.createDataFrame(out, f"pattern string, len int, {column} bigint")
 
 
@@ -100,10 +106,12 @@ def closed_store(db: DataFrame, min_sup: int) -> DataFrame:
     return closed_from_frequent(every, "n_seqs").select("pattern", "len", "n_seqs")
 
 
-def closed_bidirectional(db: DataFrame, min_sup: int) -> DataFrame:
+def closed_bidirectional(db: DataFrame, min_sup: int, max_patterns: int = 200_000) -> DataFrame:
     """Closed sequential patterns without a store: a pattern is dropped if one extension, before,
     inside or behind, fits each of its supporting sequences."""
-    every = [(r["pattern"], 0, r["n_seqs"]) for r in projection(db, min_sup).collect()]
+    every = [(r["pattern"], 0, r["n_seqs"]) for r in projection(db, min_sup).limit(max_patterns + 1).collect()]
+    if len(every) > max_patterns:
+        raise TooManyPatterns(f"over {max_patterns} patterns")
     open_, _ = decide(db, every, contains_only=True)
     rows = [(p, p.count(">") + 1, n) for p, _, n in every if p not in open_]
     return db.sparkSession.createDataFrame(rows, SEQ)

@@ -95,6 +95,74 @@ def support_set(db: DataFrame, pattern) -> DataFrame:
     return rows.select("seq_id", "k", "landmark", F.col("landmark")[0].alias("first_pos"), F.element_at("landmark", -1).alias("last_pos"))
 
 
+def compress(instances: DataFrame) -> DataFrame:
+    """An occurrence set in constant space an occurrence: ``(seq_id, k, first_pos, last_pos)``."""
+    return instances.select("seq_id", "k", F.col("landmark")[0].alias("first_pos"), F.element_at("landmark", -1).alias("last_pos"))
+
+
+def expand(db: DataFrame, pattern, compressed: DataFrame) -> DataFrame:
+    """Whole position vectors of a compressed leftmost set: the k-th occurrence of a prefix grows into
+    the k-th of the pattern, so growing again and matching by k gives the slots between."""
+    grown = support_set(db, pattern)
+    ends = compressed.select(F.col("seq_id").alias("s"), F.col("k").alias("j"), F.col("first_pos").alias("a"), F.col("last_pos").alias("b"))
+    same = (F.col("seq_id") == F.col("s")) & (F.col("k") == F.col("j")) & (F.col("first_pos") == F.col("a")) & (F.col("last_pos") == F.col("b"))
+    return grown.join(ends, same, "left_semi")
+
+
+def support_native(symbols, pattern):
+    """Support of a pattern in an array column, as one SQL expression without Python: a counter a slot,
+    raised by an event of its symbol while the counter before is ahead."""
+    p = parse(pattern)
+    zero = F.array(*[F.lit(0).cast("long") for _ in p])
+
+    def step(c, x):
+        ahead = lambda j: F.lit(True) if j == 0 else c[j - 1] > c[j]
+        return F.array(*[c[j] + F.when((x == F.lit(e)) & ahead(j), F.lit(1)).otherwise(F.lit(0)).cast("long") for j, e in enumerate(p)])
+
+    return F.aggregate(symbols, zero, step)[len(p) - 1]
+
+
+def gap_support(db: DataFrame, pattern, gmin: int, gmax: int, bound: int = 2000) -> DataFrame:
+    """``(pattern, exact, greedy, beyond)``: slot-disjoint occurrences under gap limits, by maximum flow,
+    and the greedy lower bound. Sequences with over ``bound`` events get the bound only, and are
+    counted in ``beyond``."""
+    p = parse(pattern)
+
+    def run(batches):
+        exact = greedy = beyond = 0
+        for batch in batches:
+            for symbols in batch.column(0).to_pylist():
+                low = kernel.gap_disjoint(symbols, p, gmin, gmax)
+                greedy += low
+                if len(symbols) > bound:
+                    exact, beyond = exact + low, beyond + 1
+                else:
+                    exact += kernel.gap_exact(symbols, p, gmin, gmax)
+        yield pa.RecordBatch.from_arrays([pa.array([x]) for x in (exact, greedy, beyond)], names=["exact", "greedy", "beyond"])
+
+    parts = db.select("symbols").mapInArrow(run, "exact bigint, greedy bigint, beyond bigint")
+    return parts.agg(F.lit(">".join(p)).alias("pattern"), *[F.sum(c).alias(c) for c in ("exact", "greedy", "beyond")])
+
+
+def strict_support(db: DataFrame, pattern, bound: int = 12) -> DataFrame:
+    """``(seq_id, strict, rep, exact)``: occurrences that share no position at all, against the slot-wise
+    support. Exact up to ``bound`` events (the problem is hard); a greedy lower bound beyond."""
+    p = parse(pattern)
+    kind = db.schema["seq_id"].dataType.simpleString()
+
+    def run(batches):
+        for batch in batches:
+            rows = [
+                (kernel.strict(x, p, 10**6) if len(x) <= bound else kernel.strict_greedy(x, p), kernel.rep(x, p), len(x) <= bound)
+                for x in batch.column(1).to_pylist()
+            ]
+            cols = list(zip(*rows)) if rows else [[]] * 3
+            kinds = (pa.int64(), pa.int64(), pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, k) for c, k in zip(cols, kinds))], names=["seq_id", "strict", "rep", "exact"])
+
+    return db.select("seq_id", "symbols").mapInArrow(run, f"seq_id {kind}, strict bigint, rep bigint, exact boolean")
+
+
 def ranked(db: DataFrame) -> DataFrame:
     w = W.partitionBy("seq_id", "symbol").orderBy("pos")
     return unpacked(db).select("seq_id", "symbol", "pos", F.row_number().over(w).alias("rk"))
@@ -104,11 +172,16 @@ def grow_relational(instances: DataFrame, occ: DataFrame) -> DataFrame:
     """One growth step by joins and windows (form B), for every symbol: ``(pattern, seq_id, k,
     last)`` becomes the same for each pattern followed by a symbol. Spills like any sort and join,
     so one very long sequence need not fit a Python worker."""
-    # Rank of the first occurrence behind each last position: occurrences up to it, plus one.
-    marks = instances.select("pattern", "seq_id", "k", F.col("last").alias("at"))
-    both = marks.join(occ, "seq_id").groupBy("pattern", "seq_id", "k", "symbol").agg(
-        F.sum((F.col("pos") <= F.col("at")).cast("int")).alias("upto")
+    # Rank of the first occurrence behind each last position: occurrences up to it, plus one. Marks and
+    # occurrences of a symbol are put in one order and counted as they pass, so the work is in
+    # proportion to marks times different symbols, plus occurrences.
+    marks = instances.select("seq_id", F.col("last").alias("pos"), "pattern", "k")
+    marks = marks.join(occ.select("seq_id", "symbol").distinct(), "seq_id").select("seq_id", "symbol", "pos", "pattern", "k")
+    every = occ.select("seq_id", "symbol", "pos", F.lit(None).cast("string").alias("pattern"), F.lit(None).cast("int").alias("k")).unionByName(
+        marks.select("seq_id", "symbol", "pos", "pattern", F.col("k").cast("int"))
     )
+    passing = W.partitionBy("seq_id", "symbol").orderBy("pos", F.col("k").isNotNull()).rowsBetween(W.unboundedPreceding, W.currentRow)
+    both = every.withColumn("upto", F.sum(F.col("k").isNull().cast("int")).over(passing)).where("k is not null")
     run = W.partitionBy("pattern", "seq_id", "symbol").orderBy("k").rowsBetween(W.unboundedPreceding, W.currentRow)
     used = both.select(
         "pattern", "seq_id", "k", "symbol", (F.col("k") + F.max(F.col("upto") + 1 - F.col("k")).over(run)).alias("rk")

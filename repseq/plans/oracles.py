@@ -21,7 +21,7 @@ cum AS (SELECT p.seq_id, x.sym, p.pos, count(*) FILTER (o.pos <= p.pos) AS cnt
   JOIN s o ON o.seq_id = x.seq_id AND o.sym = x.sym GROUP BY ALL)"""
 
 
-def levels(db: str, min_sup: int, cap: int) -> str:
+def levels(db: str, min_sup: int | str, cap: int) -> str:
     """CTEs ``inst(pattern, len, seq_id, k, last)``: occurrence sets of all frequent patterns."""
     return f"""{base(db)},
 good AS (SELECT sym FROM s GROUP BY sym HAVING count(*) >= {min_sup}),
@@ -148,6 +148,8 @@ def brute_levels(db: str, min_sup: int, cap: int, measures: str, column: str) ->
         joins = " ".join(f"JOIN s s{k} ON s{k}.seq_id = s0.seq_id AND s{k}.pos > s{k - 1}.pos" for k in range(1, m))
         parts.append(f"SELECT {name} AS pattern, {m} AS len, s0.seq_id, [{cols}] AS l, [{syms}] AS p FROM s s0 {joins}")
     keep = {
+        "win4": """SELECT DISTINCT pattern, len, seq_id, unnest(range(greatest(1, l[-1] - 3), least(l[1], size - 3) + 1)) AS at
+            FROM v JOIN (SELECT seq_id, max(pos) AS size FROM s GROUP BY 1) USING (seq_id) WHERE l[-1] - l[1] < 4""",
         "iter": """SELECT pattern, len, seq_id FROM v WHERE NOT EXISTS (SELECT 1 FROM s WHERE s.seq_id = v.seq_id AND list_contains(v.p, s.sym)
             AND s.pos BETWEEN l[1] AND l[-1] AND NOT list_contains(l, s.pos))""",
         "minwin": """SELECT DISTINCT pattern, len, seq_id, l[1] AS a, l[-1] AS b FROM v WHERE NOT EXISTS (SELECT 1 FROM v i
@@ -156,3 +158,41 @@ def brute_levels(db: str, min_sup: int, cap: int, measures: str, column: str) ->
     }[measures]
     return f"""WITH s AS ({DB[db]}), v AS ({" UNION ALL ".join(parts)}), k AS ({keep})
 SELECT pattern, len::INTEGER AS len, count(*)::BIGINT AS {column} FROM k GROUP BY ALL HAVING count(*) >= {min_sup}"""
+
+
+def leftmost(db: str, pattern: str) -> str:
+    """Rows of the leftmost set with their position vectors, slot by slot."""
+    p = pattern.split(">")
+    parts = [f"i0 AS (SELECT seq_id, rk AS k, [pos] AS l, pos AS last FROM occ WHERE sym = '{p[0]}')"]
+    for j, x in enumerate(p[1:], 1):
+        parts.append(f"""i{j} AS (SELECT x.seq_id, x.k, list_append(x.l, o.pos) AS l, o.pos AS last
+  FROM (SELECT i.*, i.k + max(c.cnt + 1 - i.k) OVER (PARTITION BY i.seq_id ORDER BY i.k) AS r
+        FROM i{j - 1} i JOIN cum c ON c.seq_id = i.seq_id AND c.pos = i.last AND c.sym = '{x}') x
+  JOIN occ o ON o.seq_id = x.seq_id AND o.sym = '{x}' AND o.rk = x.r)""")
+    return f"""WITH {base(db)}, {", ".join(parts)}
+SELECT seq_id, k::INTEGER AS k, array_to_string(l, '>') AS landmark, l[1]::INTEGER AS first_pos, last::INTEGER AS last_pos FROM i{len(p) - 1}"""
+
+
+#: Extensions of equal support: (pattern, gap, symbol, longer), from deletions of longer frequent patterns.
+EXTENSIONS = """ext AS (SELECT d.sub AS pattern, d.j - 1 AS gap, d.sym AS symbol, d.pattern AS longer
+  FROM (SELECT pattern, array_to_string(list_concat(p[1:j - 1], p[j + 1:]), '>') AS sub, j, p[j] AS sym, rep_support
+        FROM (SELECT pattern, string_split(pattern, '>') AS p, rep_support, len FROM freq WHERE len > 1), LATERAL (SELECT unnest(range(1, len + 1)) AS j)) d
+  JOIN freq f ON f.pattern = d.sub AND f.rep_support = d.rep_support)"""
+
+
+def border(db: str, min_sup: int) -> str:
+    """Whether an equal-support extension moves no last position right, and the kind of the first one."""
+    return f"""WITH RECURSIVE {levels(db, min_sup, 50)}, {EXTENSIONS},
+moved AS (SELECT DISTINCT e.pattern, e.longer FROM ext e JOIN inst a ON a.pattern = e.pattern
+  JOIN inst b ON b.pattern = e.longer AND b.seq_id = a.seq_id AND b.k = a.k WHERE b.last > a.last),
+still AS (SELECT DISTINCT pattern FROM ext ANTI JOIN moved USING (pattern, longer)),
+w AS (SELECT pattern, min(gap) AS gap FROM ext GROUP BY 1)
+SELECT f.pattern, f.pattern IN (SELECT pattern FROM still) AS prunable,
+  CASE WHEN w.gap IS NULL THEN NULL WHEN w.gap = 0 THEN 'prepend' WHEN w.gap = f.len THEN 'append' ELSE 'insert' END AS witness_kind
+FROM freq f LEFT JOIN w USING (pattern)"""
+
+
+def kinds(db: str, min_sup: int) -> str:
+    return f"""WITH RECURSIVE {levels(db, min_sup, 50)}, {EXTENSIONS}
+SELECT e.pattern, CASE WHEN e.gap = 0 THEN 'prepend' WHEN e.gap = f.len THEN 'append' ELSE 'insert' END AS kind, count(*) AS n
+FROM ext e JOIN freq f USING (pattern) GROUP BY 1, 2"""

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions import udfs
 from ..operators import mining
+from ..operators.support import support_native
 from ..sources import sequences as S
 from ..sources.storage import scratch
 from . import oracles as O
@@ -108,6 +109,35 @@ def lineage(s, d):
     return S.purchases(s, d).groupBy("p_brand").agg(F.count("*").alias("n"), F.countDistinct("o_custkey").alias("customers"))
 
 
+def lineage_by(s, d, how):
+    """The same lineage with each join forced to one physical form. The broadcast form takes its sides'
+    size on trust of the hint: parts and orders must fit an executor."""
+    line = t(s, d, "lineitem").select("l_orderkey", "l_partkey")
+    orders = t(s, d, "orders").select("o_orderkey", "o_custkey").hint(how)
+    part = t(s, d, "part").select("p_partkey", "p_brand").hint(how)
+    rows = line.join(orders, F.col("l_orderkey") == F.col("o_orderkey")).join(part, F.col("l_partkey") == F.col("p_partkey"))
+    return rows.groupBy("p_brand").agg(F.count("*").alias("n"), F.countDistinct("o_custkey").alias("customers"))
+
+
+def sliding(s, d):
+    """A user's events in windows of two days that start every day."""
+    e = t(s, d, "events")
+    two = e.groupBy("user_id", F.window("ts", "2 days", "1 day").alias("w")).agg(F.count("*").alias("n"))
+    return two.select("user_id", F.unix_micros("w.start").alias("start_us"), "n")
+
+
+def symbol_source(s, d):
+    """Sequences written as lines of symbols and read by a data source of their own."""
+    from ..sources.lines import SymbolLines
+
+    path = scratch(s, "lines")
+    S.seq_role3(s, d).select(F.array_join("symbols", " ").alias("value")).write.text(path)
+    s.dataSource.register(SymbolLines)
+    names = [r[0] for r in s.read.format("binaryFile").load(path).select("path").collect()]  # a row a file
+    back = s.read.format("symbol_lines").option("paths", "\n".join(names)).load()
+    return back.groupBy(F.array_join("symbols", ">").alias("symbols")).agg(F.count("*").alias("n"))
+
+
 def outer_zero(s, d):
     """All customers with their number of orders, missing sides included."""
     n = t(s, d, "orders").groupBy("o_custkey").agg(F.count("*").alias("n"))
@@ -261,18 +291,23 @@ QUERIES = {
     "src_partitioned_sink": partitioned,
     "src_bucketed_sequences": bucketed,
     "src_symbol_lines": symbol_lines,
+    "src_symbol_source": symbol_source,
     "seq_positions": lambda s, d: S.positions(t(s, d, "orders"), "o_custkey", ["o_orderdate", "o_orderkey"], "o_orderpriority").select("seq_id", F.col("pos").cast("bigint").alias("pos"), "symbol"),
     "seq_packed": lambda s, d: S.seq_user5(s, d).select("seq_id", F.array_join("symbols", ">").alias("symbols")),
     "seq_stats": seq_stats,
     "seq_dictionary": dictionary,
     "seq_from_json": json_symbols,
     "seq_tags": lambda s, d: S.seq_tag18(s, d).select("seq_id", F.array_join("symbols", ">").alias("tags")),
-    "seq_tokens": lambda s, d: t(s, d, "documents").where("lang = 'en'").select(F.explode(F.regexp_extract_all(F.lower("text"), F.lit("[a-z]+"), 0)).alias("w")).groupBy("w").agg(F.count("*").alias("n")).where("n >= 50"),
+    "seq_tokens": lambda s, d: t(s, d, "documents").select("lang", F.explode(F.regexp_extract_all(F.lower("text"), F.lit("[a-z]+"), 0)).alias("w")).groupBy("lang", "w").agg(F.count("*").alias("n")).where("n >= 50"),
     "seq_embedding_signs": embedding_signs,
     "seq_by_window": windows,
+    "seq_by_sliding": sliding,
     "seq_by_session": sessions,
     "rel_filter_project": lambda s, d: t(s, d, "lineitem").where(F.col("l_quantity").between(10, 20) & F.col("l_returnflag").isin("A", "R") & F.col("l_linestatus").like("F%") & ~F.col("l_discount").eqNullSafe(None)).select("l_orderkey", "l_linenumber", (F.col("l_extendedprice") * (1 - F.col("l_discount"))).alias("revenue")),
     "join_hash_lineage": lineage,
+    "join_broadcast_lineage": lambda s, d: lineage_by(s, d, "broadcast"),
+    "join_shuffle_hash_lineage": lambda s, d: lineage_by(s, d, "shuffle_hash"),
+    "join_merge_lineage": lambda s, d: lineage_by(s, d, "merge"),
     "join_semi": lambda s, d: supporters(s, d, "left_semi"),
     "join_anti": lambda s, d: supporters(s, d, "left_anti"),
     "join_asof_next": asof_next,
@@ -304,6 +339,7 @@ QUERIES = {
     "sql_cte": lambda s, d: with_views(s, d, CTE),
     "sql_exists": lambda s, d: with_views(s, d, EXISTS),
     "sql_scalar": lambda s, d: with_views(s, d, SCALAR),
+    "fn_support_native": lambda s, d: S.seq_user5(s, d).select("seq_id", support_native(F.col("symbols"), "click>purchase").alias("n")),
     "sql_udtf_mine": lambda s, d: with_udfs(s, d, "role3", "SELECT g.pattern, sum(g.n) AS n FROM seqs, LATERAL grow_pattern(symbols, 'user') g GROUP BY g.pattern"),
     "udf_scalar": lambda s, d: with_udfs(s, d, "user5", "SELECT seq_id, rep_support(symbols, 'click>purchase') AS n FROM seqs"),
     "udf_arrow": lambda s, d: with_udfs(s, d, "user5", "SELECT seq_id, rep_support_arrow(symbols, 'click>purchase') AS n FROM seqs"),
@@ -325,7 +361,7 @@ ORACLES = {
     "seq_dictionary": "SELECT symbol, n, row_number() OVER (ORDER BY n DESC, symbol) AS sym_id FROM (SELECT event_type AS symbol, count(*) AS n FROM events GROUP BY 1)",
     "seq_from_json": "SELECT floor((props->>'k')::INT / 10)::BIGINT AS bucket, count(*) AS n FROM events GROUP BY 1",
     "seq_tags": f"SELECT seq_id, string_agg(sym, '>' ORDER BY pos) AS tags FROM ({O.DB['tag18']}) GROUP BY seq_id",
-    "seq_tokens": "SELECT w, count(*) AS n FROM (SELECT unnest(regexp_extract_all(lower(text), '[a-z]+')) AS w FROM documents WHERE lang = 'en') GROUP BY w HAVING count(*) >= 50",
+    "seq_tokens": "SELECT lang, w, count(*) AS n FROM (SELECT lang, unnest(regexp_extract_all(lower(text), '[a-z]+')) AS w FROM documents) GROUP BY lang, w HAVING count(*) >= 50",
     "seq_embedding_signs": "SELECT label, string_agg(list_position(embedding, list_max(embedding))::VARCHAR, '>' ORDER BY vec_id) AS dims FROM embeddings WHERE embedding IS NOT NULL AND label IS NOT NULL GROUP BY label",
     "seq_by_window": "SELECT user_id, epoch_us(date_trunc('day', ts)) AS start_us, count(*) AS n FROM events GROUP BY 1, 2",
     "seq_by_session": """SELECT user_id, max(k) AS sessions, max(n) AS longest FROM (SELECT user_id, k, count(*) AS n FROM (
@@ -367,3 +403,8 @@ ORACLES = {
     "udf_arrow": f"WITH RECURSIVE {CLICKS} SELECT seq_id, n FROM per_seq",
     "udaf": f"WITH RECURSIVE {CLICKS} SELECT seq_id % 7 AS grp, sum(n)::BIGINT AS n FROM per_seq GROUP BY 1",
 }
+for _name in ("broadcast", "shuffle_hash", "merge"):
+    ORACLES[f"join_{_name}_lineage"] = ORACLES["join_hash_lineage"]
+ORACLES["fn_support_native"] = ORACLES["udf_scalar"]
+ORACLES["seq_by_sliding"] = "SELECT user_id, epoch_us(date_trunc('day', ts)) - k * 86400000000 AS start_us, count(*) AS n FROM events, (SELECT unnest([0, 1]) AS k) GROUP BY 1, 2"
+ORACLES["src_symbol_source"] = f"SELECT symbols, count(*) AS n FROM (SELECT string_agg(sym, '>' ORDER BY pos) AS symbols FROM ({O.DB['role3']}) GROUP BY seq_id) GROUP BY symbols"

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -11,17 +13,26 @@ def unit(*parts):
     return F.pmod(F.xxhash64(*parts), F.lit(1 << 40)) / F.lit(float(1 << 40))
 
 
-def sequences(spark: SparkSession, d: int, c: int, n: int, s: int, seed: int = 1, pool: int = 500, noise: float = 0.1) -> DataFrame:
-    """``d`` thousand sequences of mean length ``c`` over ``n`` thousand symbols; pool members have
-    mean length ``s``. Lengths are uniform from half to one and a half times the mean."""
-    rows = spark.range(d * 1000).withColumn("size", (F.lit(c * 0.5) + unit(F.lit(seed), "id", F.lit("size")) * c).cast("int") + 1)
+def poisson(mean: float, *parts):
+    """A whole number of about that mean and variance, at least 1, from hashes (a rounded normal)."""
+    u, v = unit(*parts, F.lit("radius")), unit(*parts, F.lit("angle"))
+    z = F.sqrt(-2 * F.log(F.greatest(u, F.lit(1e-12)))) * F.cos(2 * math.pi * v)
+    return F.greatest(F.lit(1), F.round(F.lit(float(mean)) + F.sqrt(F.lit(float(mean))) * z)).cast("int")
+
+
+def sequences(spark: SparkSession, d: float, c: int, n: int, s: int, seed: int = 1, pool: int = 500, noise: float = 0.1) -> DataFrame:
+    """``d`` thousand sequences over ``n`` thousand symbols, of Poisson lengths with mean ``c``. They are
+    spliced from a pool of longer patterns of Poisson lengths with mean ``s``: each stretch of ``s``
+    positions shows a member, rare ones less often, and noise where it ends or is corrupted."""
+    rows = spark.range(int(d * 1000)).withColumn("size", poisson(c, F.lit(seed), "id", F.lit("size")))
     slots = rows.select(F.col("id").alias("seq_id"), F.posexplode(F.sequence(F.lit(1), "size")).alias("p0", "pos"))
-    piece = F.floor(F.col("p0") / F.lit(max(2, s // 2)))
+    piece = F.floor(F.col("p0") / F.lit(max(2, s)))
     member = (unit(F.lit(seed), "seq_id", piece, F.lit("member")) ** 2 * pool).cast("int")
-    within = F.pmod(F.col("p0"), F.lit(max(2, s // 2))) + (unit(F.lit(seed), "seq_id", piece, F.lit("shift")) * (s // 2)).cast("int")
+    within = F.pmod(F.col("p0"), F.lit(max(2, s)))
+    shown = within < poisson(s, F.lit(seed), member, F.lit("length"))
     planned = F.floor(unit(F.lit(seed), member, within, F.lit("symbol")) ** 2 * n * 1000)
     random = F.floor(unit(F.lit(seed), "seq_id", "pos", F.lit("noise")) * n * 1000)
-    sym = F.when(unit(F.lit(seed), "seq_id", "pos", F.lit("corrupt")) < noise, random).otherwise(planned)
+    sym = F.when(shown & (unit(F.lit(seed), "seq_id", "pos", F.lit("corrupt")) >= noise), planned).otherwise(random)
     long = slots.select("seq_id", "pos", F.concat(F.lit("e"), sym.cast("string")).alias("symbol"))
     packed = long.groupBy("seq_id").agg(F.sort_array(F.collect_list(F.struct("pos", "symbol"))).alias("r"))
     return packed.select("seq_id", F.col("r.symbol").alias("symbols"))

@@ -15,11 +15,28 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+SEPARATOR = ">"  # stands between the symbols of a pattern that is written as text
+
+
+def as_symbol(symbol: Column | str) -> Column:
+    """A symbol as text. One that holds the separator would fall apart in patterns: it is an error."""
+    s = (F.col(symbol) if isinstance(symbol, str) else symbol).cast("string")
+    return F.when(F.contains(s, F.lit(SEPARATOR)), F.raise_error(F.concat(F.lit("a symbol holds '>': "), s))).otherwise(s)
+
+
+def check_order(df: DataFrame, key: str, order_by: list[str]) -> None:
+    """Raises ValueError if rows of a key tie in ``order_by``: their order, and so every answer, would
+    not be defined."""
+    tied = df.where(F.col(key).isNotNull()).groupBy(key, *order_by).count().where("count > 1").limit(1).collect()
+    if tied:
+        raise ValueError(f"rows of a key tie in {order_by}: {tied[0].asDict()}")
+
+
 def positions(df: DataFrame, key: str, order_by: list[str], symbol: Column | str) -> DataFrame:
     """Long form ``(seq_id, pos, symbol)``, pos from 1. Null keys, symbols and first order keys are
-    left out; ``order_by`` must end in a unique tie-breaker for a defined result."""
-    sym = F.col(symbol) if isinstance(symbol, str) else symbol
-    rows = df.select(F.col(key).alias("seq_id"), *[F.col(c).alias(f"_o{k}") for k, c in enumerate(order_by)], sym.cast("string").alias("symbol"))
+    left out; ``order_by`` must end in a unique tie-breaker for a defined result (``check_order``)."""
+    sym = as_symbol(symbol)
+    rows = df.select(F.col(key).alias("seq_id"), *[F.col(c).alias(f"_o{k}") for k, c in enumerate(order_by)], sym.alias("symbol"))
     rows = rows.where("seq_id is not null and symbol is not null and _o0 is not null")
     w = W.partitionBy("seq_id").orderBy(*[f"_o{k}" for k in range(len(order_by))])
     return rows.select("seq_id", F.row_number().over(w).alias("pos"), "symbol")
@@ -27,8 +44,8 @@ def positions(df: DataFrame, key: str, order_by: list[str], symbol: Column | str
 
 def build(df: DataFrame, key: str, order_by: list[str], symbol: Column | str) -> DataFrame:
     """Packed form ``(seq_id, symbols)``; the sort happens inside the aggregate."""
-    sym = F.col(symbol) if isinstance(symbol, str) else symbol
-    rows = df.select(F.col(key).alias("seq_id"), F.struct(*order_by, sym.cast("string").alias("_s")).alias("r"))
+    sym = as_symbol(symbol)
+    rows = df.select(F.col(key).alias("seq_id"), F.struct(*order_by, sym.alias("_s")).alias("r"))
     rows = rows.where(F.col("seq_id").isNotNull() & F.col("r._s").isNotNull() & F.col(f"r.{order_by[0]}").isNotNull())
     packed = rows.groupBy("seq_id").agg(F.sort_array(F.collect_list("r")).alias("r"))
     return packed.select("seq_id", F.transform("r", lambda x: x["_s"]).alias("symbols"))
@@ -102,6 +119,12 @@ def seq_tag18(spark, d):
     return pages.select(F.col("page_id").alias("seq_id"), tags.alias("symbols")).where("size(symbols) > 0")
 
 
+def seq_user_window(spark, d, days: int):
+    """A user's events cut into sequences of ``days`` days: the key is user and period."""
+    e = table(spark, d, "events").withColumn("period", F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / F.lit(86_400_000_000 * days)))
+    return build(e.withColumn("key", F.concat_ws("/", "user_id", "period")), "key", ["ts", "event_id"], "event_type")
+
+
 def seq_word(spark, d, lang: str = "en", top: int = 50):
     """Words of one language's documents over its most frequent words; the rest is left out. The
     dictionary has ``top`` rows, which bounds its broadcast."""

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
+import re
+import shutil
 import tempfile
 import uuid
 
@@ -11,11 +14,15 @@ _own: list[str] = []
 
 
 def shared(spark: SparkSession) -> str:
-    """The folder that all executors share; a temporary one only where none is set."""
-    folder = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    """The folder that all executors share. Only a local master may do without one (tests): its folder
+    is removed when the driver ends."""
+    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not folder:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         if not _own:
             _own.append(tempfile.mkdtemp(prefix="repseq-"))
+            atexit.register(shutil.rmtree, _own[0], ignore_errors=True)
         folder = _own[0]
     return folder.rstrip("/")
 

@@ -60,10 +60,29 @@ def window_counts(s, d):
     return rows.groupBy("start_us", "event_type").agg(F.max_by("n", "batch").alias("n"))
 
 
+def sliding_counts(s, d):
+    e = events(s, d).withWatermark("ts", "2 days")
+    counted = e.groupBy(F.window("ts", "2 days", "1 day").alias("w"), "event_type").agg(F.count("*").alias("n"))
+    rows = finished(counted.select(F.unix_micros("w.start").alias("start_us"), "event_type", "n"), "update", "start_us bigint, event_type string, n bigint, batch bigint")
+    return rows.groupBy("start_us", "event_type").agg(F.max_by("n", "batch").alias("n"))
+
+
+LATE = "2024-01-20"
+
+
 def late_data(s, d):
-    """Rows that a watermark lets through, duplicates within it dropped."""
-    e = events(s, d).withWatermark("ts", "1 day").dropDuplicatesWithinWatermark(["event_id"])
-    return finished(e.select("event_id", "event_type"), "append").groupBy("event_type").agg(F.count("*").alias("n"))
+    """Rows that a watermark lets through, duplicates within it dropped. The later events come first, in
+    a micro-batch of their own; of the earlier ones, in the last batch, only those within a day of the
+    latest event would not be too late, and there are none."""
+    e = S.table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    path, border = scratch(s, "late"), F.lit(LATE).cast("timestamp")
+    # The filter of late rows uses the watermark of the batch before, so a batch with a repeated row
+    # stands between.
+    for rows in (e.where(F.col("ts") >= border), e.orderBy(F.col("ts").desc(), "event_id").limit(1), e.where(F.col("ts") < border)):
+        rows.coalesce(1).write.mode("append").parquet(path)
+    stream = s.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(path)
+    kept = stream.withWatermark("ts", "1 day").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "event_type")
+    return finished(kept, "append").groupBy("event_type").agg(F.count("*").alias("n"))
 
 
 def static_join(s, d):
@@ -97,6 +116,7 @@ def foreach_batch(s, d):
 QUERIES = {
     "st_counters": layer_counters,
     "st_window_counts": window_counts,
+    "st_sliding_counts": sliding_counts,
     "st_late_data": late_data,
     "st_stream_static_join": static_join,
     "st_stream_stream_interval": interval_join,
@@ -106,6 +126,8 @@ QUERIES = {
 ORACLES = {
     "st_counters": f"SELECT pattern, rep_support FROM ({O.support('user5', PATTERNS)})",
     "st_window_counts": "SELECT epoch_us(date_trunc('day', ts)) AS start_us, event_type, count(*) AS n FROM events GROUP BY 1, 2",
+    "st_sliding_counts": "SELECT epoch_us(date_trunc('day', ts)) - k * 86400000000 AS start_us, event_type, count(*) AS n FROM events, (SELECT unnest([0, 1]) AS k) GROUP BY 1, 2",
+    "st_late_data": f"SELECT event_type, count(*) AS n FROM events WHERE ts >= TIMESTAMP '{LATE}' GROUP BY 1",
     "st_stream_static_join": "SELECT event_id, event_type, count(*) OVER (PARTITION BY event_type) AS total FROM events",
     "st_stream_stream_interval": "SELECT a.user_id, a.event_id AS click, b.event_id AS purchase FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR",
 }

@@ -184,3 +184,97 @@ def test_a_cap_that_stops_growth_is_flagged(spark):
             run = mining.Run()
             miner(d, 1, cap, run=run).count()
             assert run.finished == finished
+
+
+def test_closed_against_brute_force_by_definition(spark):
+    rng = random.Random(7)
+    for _ in range(2):
+        seqs = ["".join(rng.choice("AB") for _ in range(rng.randint(2, 6))) for _ in range(3)]
+        every, closed = mining.brute_mine(seqs, 2, 6)
+        d = db(spark, *seqs)
+        assert {r.pattern: r.rep_support for r in mining.mine_frequent(d, 2).collect()} == every
+        assert {r.pattern: r.rep_support for r in mining.mine_closed(d, 2).collect()} == closed
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.text("AB", max_size=9), st.text("AB", min_size=1, max_size=3), st.integers(0, 1), st.integers(1, 3))
+def test_gap_flow_against_exhaustive_search(s, p, low, high):
+    vectors = [v for v in kernel.landmarks(s, p) if all(low <= b - a - 1 <= high for a, b in zip(v, v[1:]))]
+    if len(vectors) <= 20:
+        best = kernel.largest_set(vectors, False)
+        assert kernel.gap_exact(s, p, low, high) == best >= kernel.gap_disjoint(s, p, low, high)
+
+
+def test_three_physical_forms_agree(spark):
+    from pyspark.sql import functions as F
+
+    rng = random.Random(3)
+    d = db(spark, *["".join(rng.choice("ABC") for _ in range(rng.randint(1, 30))) for _ in range(20)])
+    for p in ("A", "A>B", "A>B>A", "C>C>B>A"):
+        want = support.support(d, [p]).first()["rep_support"]
+        assert support.support_relational(d, p).first()["rep_support"] == want
+        assert d.agg(F.sum(support.support_native(F.col("symbols"), p))).first()[0] == want
+
+
+def test_partial_counts_leave_early(spark, monkeypatch):
+    d = db(spark, *DBS["run"], *DBS["small"])
+    want = found(mining.mine_frequent(d, 3))
+    monkeypatch.setattr(mining, "PARTIAL", 1)
+    assert found(mining.mine_frequent(d, 3)) == want
+    run = mining.Run()
+    mining.mine_frequent(d, 3, run=run)
+    assert run.occurrences == sum(want.values()) and run.peak_rows <= run.occurrences
+
+
+def test_compressed_sets_expand(spark):
+    d = db(spark, *DBS["run"])
+    whole = support.support_set(d, "A>C>B")
+    back = support.expand(d, "A>C>B", support.compress(whole))
+    assert sorted(map(tuple, back.select("seq_id", "k", "landmark").collect())) == sorted(map(tuple, whole.select("seq_id", "k", "landmark").collect()))
+
+
+def test_builders_refuse_what_would_give_wrong_answers(spark):
+    from repseq.sources import sequences as S
+
+    bad = spark.createDataFrame([(1, 1, "a>b"), (1, 2, "c")], "k int, o int, s string")
+    with pytest.raises(Exception, match="holds '>'"):
+        S.build(bad, "k", ["o"], "s").collect()
+    tied = spark.createDataFrame([(1, 1, "a"), (1, 1, "c")], "k int, o int, s string")
+    with pytest.raises(ValueError, match="tie"):
+        S.check_order(tied, "k", ["o"])
+    S.check_order(tied, "k", ["o", "s"])
+
+
+def test_late_events_take_their_place(spark, tmp_path):
+    """Events that come behind later ones, but within the watermark, count as in batch; the answer is
+    that of the whole order after each micro-batch."""
+    import datetime
+
+    from repseq.streaming import counters, queries
+
+    day = lambda n: datetime.datetime(2024, 1, 1) + datetime.timedelta(hours=n)
+    kind = "event_id bigint, ts timestamp, user_id bigint, event_type string"
+    batches = [[(1, day(1), 7, "click"), (4, day(40), 7, "purchase")], [(2, day(2), 7, "purchase"), (3, day(30), 7, "click")], [(5, day(200), 7, "click")], [(6, day(199), 7, "purchase"), (7, day(210), 7, "purchase")]]
+    for rows in batches:
+        spark.createDataFrame(rows, kind).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(kind).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    made = counters.layer_counters(stream, ["click>purchase"], "3 days")
+    out = queries.with_conf(spark, "spark.sql.streaming.stateStore.providerClass", counters.STATE_STORE,
+                            lambda: queries.finished(made, "update", counters.OUT + ", batch bigint"))
+    got = {r.batch: r.rep_support for r in out.collect() if r.user_id == 7}
+    seen, want = [], {}
+    for k, rows in enumerate(batches):
+        seen = sorted([*seen, *rows], key=lambda r: (r[1], r[0]))
+        want[k] = kernel.rep([r[3] for r in seen], ["click", "purchase"])
+    assert {k: got[k] for k in want} == want
+
+
+def test_generator_lengths(spark):
+    from pyspark.sql import functions as F
+
+    from repseq.sources.datagen import sequences
+
+    d = sequences(spark, 0.4, 20, 1, 10)
+    n, mean, var = d.agg(F.count("*"), F.avg(F.size("symbols")), F.var_samp(F.size("symbols"))).first()
+    assert n == 400 and abs(mean - 20) < 1 and 12 < var < 30
+    assert sorted(map(str, d.collect())) == sorted(map(str, sequences(spark, 0.4, 20, 1, 10).repartition(3).collect()))
