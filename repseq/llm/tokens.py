@@ -30,12 +30,31 @@ LETTERS = {b: 256 + k for k, b in enumerate(b for b in range(256) if b not in SH
 
 
 class Known(Bounded):
-    """Ids of chunks of text, as met."""
+    """Ids of chunks of text, as met, in two generations: when the younger one is full it becomes the
+    older one, whose entries come back when they are asked for; the others go with the next turn."""
+
+    BYTES = 64 << 20
+
+    def __init__(self):
+        super().__init__()
+        self.old: dict[str, bytes] = {}
 
     def keep(self, text: str, ids: bytes) -> None:
         self.charge(text)
         self[text] = ids
 
+    def turn(self) -> None:
+        if self.full:
+            self.old = dict(self)
+            self.clear()
+
+    def recall(self, text: str) -> bytes | None:
+        """What the older generation has, which the younger one then has too."""
+        ids = self.old.get(text)
+        if ids is not None:
+            self.keep(text, ids)
+        return ids
+
 
 class Encoder:
     """ids(texts): an array of 16-bit ids for each text."""
@@ -51,7 +70,6 @@ class Encoder:
         self.special = tuple(str(t.content) for t in self.tokenizer.get_added_tokens_decoder().values())
         self.tail = b"" if end_id is None else np.array([end_id], "<u2").tobytes()
         self.known, self.parts = Known(), Known()  # chunks; lower-case words and runs of signs
-        self.known.BYTES = 96 << 20
 
     def whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u2").tobytes()
@@ -64,10 +82,9 @@ class Encoder:
 
     def part(self, text: str) -> bytes:
         """Ids of a lower-case word or a run of signs, as remembered."""
-        ids = self.parts.get(text)
+        ids = self.parts.get(text) or self.parts.recall(text)
         if ids is None:
-            if self.parts.full:
-                self.parts.clear()
+            self.parts.turn()
             ids = self.run(text) if COMMON_SIGNS.fullmatch(text) or text[:1].isalpha() else self.whole(text)
             self.parts.keep(text, ids)
         return ids
@@ -96,9 +113,8 @@ class Encoder:
         for k in range(0, len(texts), 128):
             some = texts[k : k + 128]
             words = [None if t and (odd(t) or any(s in t for s in special)) else (t or "").split() for t in some]
-            if known.full:
-                known.clear()
-            new = [c for c in set(chain.from_iterable(w for w in words if w)) if c not in known]
+            known.turn()
+            new = [c for c in set(chain.from_iterable(w for w in words if w)) if c not in known and known.recall(c) is None]
             for c, data in zip(new, self.encoded(new)):
                 known.keep(c, data)
             look = known.__getitem__
