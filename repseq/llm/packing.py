@@ -27,7 +27,7 @@ WINDOW = 2048
 END_ID = 1
 VOCABULARY = "word_bpe_49k.json"
 K1, B = 1.2, 0.75
-COMMON = 0.05  # ids that more than this share of a shard's documents hold are kept as rows, not postings
+COMMON = 0.1  # ids that more than this share of a shard's documents hold are kept as rows, not postings
 FIRST = 64  # best neighbours that are put in order at once
 SHARD_TOKENS = 4_000_000  # an index covers about so many ids
 
