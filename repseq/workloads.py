@@ -242,7 +242,7 @@ def scale_count(s, d):
 
 def scale_count_generated(s, d):
     """Sequences of the generator over ten thousand symbols, more and more of them, one threshold."""
-    return union(sweep(s, generated(s, k / 10, 20, 10, 20, pool=20), f"generated {k}00", [8], seconds=6.0) for k in (1, 2, 3))
+    return union(sweep(s, generated(s, k / 1000, 20, 10, 20, pool=20), f"generated {k}", [10], seconds=25.0) for k in (50, 100))
 
 
 def scale_length(s, d):
