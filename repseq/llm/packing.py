@@ -44,7 +44,7 @@ def tokenized(df: DataFrame, id_col: str, text_col: str, path: str) -> DataFrame
         for batch in batches:
             for k in range(0, batch.num_rows, 512):
                 part = batch.slice(k, 512)
-                ids = own.ids(part.column(1).to_pylist())
+                ids = own.ids(part.column(1))
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids, pa.binary())], names=[id_col, "ids"])
 
     return slim.mapInArrow(run, f"`{id_col}` {kind}, ids binary")

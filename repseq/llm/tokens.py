@@ -9,18 +9,20 @@ from __future__ import annotations
 
 import re
 from array import array
-from itertools import chain
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from tokenizers import Tokenizer
 
 from .common import Bounded, worker_cache
 
 #: Chunks of Latin letters with at most one run of signs behind them: one or two word ends.
-PLAIN = re.compile(r"[A-Za-zÀ-ÖØ-öø-ÿ]+([.,!?;:*$%&#]*)")
+PLAIN = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,!?;:*$%&#]*)")
 COMMON_SIGNS = re.compile("[.,!?;:]+")
 #: White space for Python's split, but not for the tokenizer.
-ODD_SPACE = re.compile("[\x1c-\x1f]")
+ODD_SPACE = r"[\x1c-\x1f]"
+RUN = 1 << 17  # chunks that are looked up at once
 
 
 #: Byte-level vocabularies write a byte as the Latin-1 letter of its number, or, where that is
@@ -39,21 +41,22 @@ class Known(Bounded):
         super().__init__()
         self.old: dict[str, bytes] = {}
 
-    def keep(self, text: str, ids: bytes) -> None:
-        self.charge(text)
-        self[text] = ids
-
-    def turn(self) -> None:
+    def ask(self, texts: list[str], make) -> list[bytes]:
+        """Ids of texts, one by one; ``make`` gives those that neither generation has."""
         if self.full:
             self.old = dict(self)
             self.clear()
-
-    def recall(self, text: str) -> bytes | None:
-        """What the older generation has, which the younger one then has too."""
-        ids = self.old.get(text)
-        if ids is not None:
-            self.keep(text, ids)
-        return ids
+        found = list(map(self.get, texts))
+        lost = [k for k, data in enumerate(found) if data is None]
+        if lost:
+            got = {texts[k]: self.old.get(texts[k]) for k in lost}
+            new = [c for c, data in got.items() if data is None]
+            got.update(zip(new, make(new)))
+            self.update(got)
+            self.held += sum(map(len, got)) + self.EACH * len(got)
+            for k in lost:
+                found[k] = got[texts[k]]
+        return found
 
 
 class Encoder:
@@ -67,7 +70,8 @@ class Encoder:
         if max(vocab.values()) >= 1 << 16:
             raise ValueError("ids must fit 16 bits")
         self.size = max(vocab.values()) + 1
-        self.special = tuple(str(t.content) for t in self.tokenizer.get_added_tokens_decoder().values())
+        special = [re.escape(str(t.content)) for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.odd = "|".join([ODD_SPACE, *special])
         self.tail = b"" if end_id is None else np.array([end_id], "<u2").tobytes()
         self.known, self.parts = Known(), Known()  # chunks; lower-case words and runs of signs
 
@@ -80,45 +84,45 @@ class Encoder:
             text = text.encode().decode("latin-1").translate(LETTERS)
         return array("H", [t.id for t in self.model.tokenize(text)]).tobytes()
 
-    def part(self, text: str) -> bytes:
-        """Ids of a lower-case word or a run of signs, as remembered."""
-        ids = self.parts.get(text) or self.parts.recall(text)
-        if ids is None:
-            self.parts.turn()
-            ids = self.run(text) if COMMON_SIGNS.fullmatch(text) or text[:1].isalpha() else self.whole(text)
-            self.parts.keep(text, ids)
-        return ids
+    def runs(self, texts: list[str]) -> list[bytes]:
+        """Ids of lower-case words and runs of signs, one by one."""
+        return [self.run(t) if COMMON_SIGNS.fullmatch(t) or t[:1].isalpha() else self.whole(t) for t in texts]
 
     def encoded(self, chunks: list[str]) -> list[bytes]:
         """Ids of chunks without white space, one by one."""
-        out, match, part, whole = [], PLAIN.fullmatch, self.part, self.whole
-        for c in chunks:
-            m = match(c)
-            if m is None:
-                out.append(whole(c))
-            elif m[1]:
-                out.append(part(c[: m.start(1)].lower()) + part(m[1]))
-            else:
-                out.append(part(c.lower()))
-        return out
+        plain = [m for m in map(PLAIN.fullmatch, chunks) if m]
+        words = self.parts.ask([m[1].lower() for m in plain], self.runs)
+        signs = self.parts.ask([m[2] for m in plain], self.runs)
+        done = {m.string: word + sign for m, word, sign in zip(plain, words, signs)}
+        return [done[c] if c in done else self.whole(c) for c in chunks]
 
     def pieces(self, chunks: list[bytes]) -> list[bytes]:
         """Ids of UTF-8 chunks without white space; the caller remembers them."""
         return self.encoded(b"\n".join(chunks).decode("utf-8", "replace").split("\n")) if chunks else []
 
-    def ids(self, texts: list[str | None]) -> list[bytes]:
-        """A text with an odd white space or a special string goes to the tokenizer as a whole."""
-        out: list[bytes] = []
-        known, odd, special, tail = self.known, ODD_SPACE.search, self.special, self.tail
-        for k in range(0, len(texts), 128):
-            some = texts[k : k + 128]
-            words = [None if t and (odd(t) or any(s in t for s in special)) else (t or "").split() for t in some]
-            known.turn()
-            new = [c for c in set(chain.from_iterable(w for w in words if w)) if c not in known and known.recall(c) is None]
-            for c, data in zip(new, self.encoded(new)):
-                known.keep(c, data)
-            look = known.__getitem__
-            out += [(self.whole(t) if w is None else b"".join(map(look, w))) + tail for t, w in zip(some, words)]
+    def ids(self, texts: pa.Array | list[str | None]) -> list[bytes]:
+        """A text with an odd white space or a special string goes to the tokenizer as a whole. The
+        others are split and their different chunks found by Arrow, and copied together by numpy."""
+        texts = texts if isinstance(texts, pa.Array) else pa.array(texts, pa.string())
+        texts = pc.fill_null(texts, "")
+        odd = pc.match_substring_regex(texts, self.odd)
+        split = pc.utf8_split_whitespace(pc.if_else(odd, pa.scalar("", texts.type), texts))
+        words, stops, parts = split.values, np.zeros(len(split.values) + 1, np.int64), [np.empty(0, "<u2")]
+        for k in range(0, len(words), RUN):
+            some = words.slice(k, RUN).dictionary_encode()
+            names = pc.binary_join(pa.ListArray.from_arrays([0, len(some.dictionary)], some.dictionary), "\n")
+            data = self.known.ask(names[0].as_py().split("\n"), self.encoded)
+            size = np.fromiter(map(len, data), np.int64, len(data)) // 2
+            at = some.indices.to_numpy()
+            length = size[at]
+            stop = np.cumsum(length)
+            shift = (np.cumsum(size) - size)[at] - (stop - length)
+            parts.append(np.frombuffer(b"".join(data), "<u2")[np.repeat(shift, length) + np.arange(stop[-1])])
+            stops[k + 1 : k + 1 + len(at)] = stop + stops[k]
+        flat, bounds = np.concatenate(parts), stops[split.offsets.to_numpy()].tolist()
+        out = [flat[a:b].tobytes() + self.tail for a, b in zip(bounds, bounds[1:])]
+        for k in np.flatnonzero(odd.to_numpy(zero_copy_only=False)).tolist():
+            out[k] = self.whole(texts[k].as_py()) + self.tail
         return out
 
 
