@@ -56,13 +56,13 @@ def statistics(ids: DataFrame, size: int) -> tuple[np.ndarray, int, float]:
     def run(batches):
         held = np.zeros(size, np.int64)
         docs = tokens = 0
-        mark = np.zeros(size, bool)
+        last = np.zeros(size, np.int64)  # of each id, where the document has it last: one place an id
         for batch in batches:
             for data in batch.column(0).to_pylist():
-                x = np.frombuffer(data, "<u2")
-                mark[x] = True
-                held += mark
-                mark[x] = False
+                x = np.frombuffer(data, "<u2").astype(np.intp)
+                place = np.arange(len(x))
+                last[x] = place
+                held[x[last[x] == place]] += 1
                 docs += 1
                 tokens += len(x)
         at = np.flatnonzero(held)
