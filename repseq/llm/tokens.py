@@ -110,7 +110,8 @@ class Encoder:
         words, stops, parts = split.values, np.zeros(len(split.values) + 1, np.int64), [np.empty(0, "<u2")]
         for k in range(0, len(words), RUN):
             some = words.slice(k, RUN).dictionary_encode()
-            names = pc.binary_join(pa.ListArray.from_arrays([0, len(some.dictionary)], some.dictionary), "\n")
+            different = some.dictionary.cast(pa.string())  # no chunk holds the line feed that parts them here
+            names = pc.binary_join(pa.ListArray.from_arrays([0, len(different)], different), "\n")
             data = self.known.ask(names[0].as_py().split("\n"), self.encoded)
             size = np.fromiter(map(len, data), np.int64, len(data)) // 2
             at = some.indices.to_numpy()

@@ -7,11 +7,13 @@ import zlib
 from collections import Counter
 
 import numpy as np
+from repseq import _tokenizer_assets
+import pyarrow as pa
 import pytest
 from conftest import answer, ordered
 from pyspark.sql import functions as F
 
-from repseq.llm import attention, audio, chat, common, embeddings, lm, mixing, packing, registry, sharding, simhash, substring, toxicity
+from repseq.llm import attention, audio, chat, common, embeddings, lm, mixing, packing, registry, sharding, simhash, substring, tokens, toxicity
 
 D = "/root/testdata/sf0.001"
 WORD = re.compile(rb"[^\x20\x09-\x0D]+")
@@ -376,7 +378,6 @@ def test_lm_scores_by_hand_and_whatever_the_partitions(spark, monkeypatch):
     m = models[0]
     b = {r.doc_id: r.score for r in lm.scored(df.repartition(7, "text"), F.col("train")).collect()}
     assert all(abs(a[k] - b[k]) < 1e-3 for k in a)
-    from repseq import _tokenizer_assets
 
     path = _tokenizer_assets.path(lm.VOCABULARY)
     words = lm.Words(path)
@@ -436,8 +437,21 @@ def test_word_probabilities_sum_to_one(spark):
     assert ((m.unseen > 0) & (m.unseen <= 0.9)).all()
 
 
+def test_subword_ids_are_those_of_the_tokenizer(monkeypatch):
+    """Texts with every kind of white space, special strings, signs and scripts, null and empty ones; runs
+    of chunks shorter than a batch and remembered chunks that turn often change nothing."""
+    monkeypatch.setattr(tokens, "RUN", 37)
+    monkeypatch.setattr(tokens.Known, "BYTES", 20_000)
+    own = tokens.Encoder(_tokenizer_assets.path("word_bpe_49k.json"), 1)
+    rng = np.random.default_rng(3)
+    signs = list("ab Z\t\n\r\x0b\x0c\x1c\x1f\x85\xa0\u3000\u2028é.,!?ñ漢'0123$\x00İß😀")
+    texts = ["".join(rng.choice(signs, rng.integers(0, 30))) for _ in range(3000)]
+    texts += [None, "", " ", "x<|endoftext|> y", "word " * 500, "same, same, Same;"]
+    assert own.ids(texts) == own.ids(pa.array(texts, pa.large_string())) == [own.whole(t or "") + own.tail for t in texts]
+    assert own.ids([]) == []
+
+
 def test_packing_is_whole(spark):
-    from repseq import _tokenizer_assets
     from tokenizers import Tokenizer
 
     tok = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
