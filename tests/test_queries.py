@@ -4,6 +4,7 @@ import pytest
 
 from conftest import answer, ordered
 from repseq import workloads
+from repseq.plans import relational
 
 D = "/root/testdata/sf0.001"
 QUERIES, SQL = workloads.queries(), workloads.oracle_sql()
@@ -33,3 +34,13 @@ def test_entry(spark):
     import __spark_entry__ as entry
 
     assert entry.entry(spark).count() > 0
+
+
+@pytest.mark.parametrize("rows, form", [(1_500_000, "BroadcastHashJoin"), (300, "both"), (10, "SortMergeJoin")])
+def test_large_sides_are_not_broadcast(spark, monkeypatch, rows, form):
+    monkeypatch.setattr(relational, "BROADCAST_ROWS", rows)
+    df = QUERIES["join_broadcast_lineage"](spark, D)
+    plan = df._jdf.queryExecution().sparkPlan().toString()
+    assert ("BroadcastHashJoin" in plan, "SortMergeJoin" in plan) == (form != "SortMergeJoin", form != "BroadcastHashJoin")
+    names, want = answer(SQL["join_broadcast_lineage"], D)
+    assert ordered(df.select(*names).collect()) == want
