@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from functools import reduce
+from operator import mul
+
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -104,6 +107,18 @@ def information_gain(a, b, n1, n0):
     return h(n1, n0) - (a + b) / n * h(a, b) - (n - a - b) / n * h(n1 - a, n0 - b)
 
 
+def product(*factors):
+    """A product of whole numbers as a double: rounded once while 38 digits hold it, as in SQL, else at
+    every step. It never overflows."""
+    whole = reduce(F.try_multiply, [f.cast("decimal(38,0)") for f in factors])
+    return F.coalesce(whole.cast("double"), reduce(mul, [f.cast("double") for f in factors]))
+
+
+def mean(total, n):
+    """A mean over a class; that of an empty class is not a number."""
+    return F.when(n == 0, F.lit(float("nan"))).otherwise(total / n)
+
+
 def discriminative(features: DataFrame, labels: DataFrame, k: int, by: str = "difference") -> DataFrame:
     """The ``k`` patterns whose mean support differs most between two classes, with the chi-square
     of presence; or, by "gain", those whose presence has the most information gain. labels: ``(seq_id, cls)`` with cls 0 or 1; sequences without a row in
@@ -118,14 +133,16 @@ def discriminative(features: DataFrame, labels: DataFrame, k: int, by: str = "di
     x = met.join(F.broadcast(size))  # one row
     n, a, b = F.col("n1") + F.col("n0"), F.col("a"), F.col("b")
     c, d = F.col("n1") - a, F.col("n0") - b
-    below = (a + b) * (c + d) * F.col("n1") * F.col("n0")
-    chi = F.when(below == 0, 0.0).otherwise(n * (a * d - b * c) * (a * d - b * c) / below)
+    below = product(a + b, c + d, F.col("n1"), F.col("n0"))
+    whole = lambda v: v.cast("decimal(19,0)")
+    cross = whole(a) * whole(d) - whole(b) * whole(c)
+    chi = F.when(below == 0, 0.0).otherwise(product(n, cross, cross) / below)
     if by == "gain":
         return x.select("pattern", F.round(information_gain(a, b, F.col("n1"), F.col("n0")), 9).alias("gain")).orderBy(F.col("gain").desc(), "pattern").limit(k)
     if by == "gain":
         gain = F.round(information_gain(a, b, F.col("n1"), F.col("n0")).cast("double"), 9)
         return x.select("pattern", gain.alias("gain")).orderBy(F.col("gain").desc(), "pattern").limit(k)
     scored = x.select(
-        "pattern", (F.col("s1") / F.col("n1") - F.col("s0") / F.col("n0")).alias("mean_diff"), chi.cast("double").alias("chi2")
+        "pattern", (mean(F.col("s1"), F.col("n1")) - mean(F.col("s0"), F.col("n0"))).alias("mean_diff"), chi.alias("chi2")
     )
     return scored.orderBy(F.abs("mean_diff").desc(), "pattern").limit(k)

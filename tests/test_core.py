@@ -1,10 +1,12 @@
 """Worked examples, invariants and brute force on hand-sized databases."""
 
+import math
 import random
 
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 
 from repseq.operators import kernel, mining, postprocess, seqminers, support
 
@@ -278,3 +280,23 @@ def test_generator_lengths(spark):
     n, mean, var = d.agg(F.count("*"), F.avg(F.size("symbols")), F.var_samp(F.size("symbols"))).first()
     assert n == 400 and abs(mean - 20) < 1 and 12 < var < 30
     assert sorted(map(str, d.collect())) == sorted(map(str, sequences(spark, 0.4, 20, 1, 10).repartition(3).collect()))
+
+
+def test_selection_does_not_overflow(spark):
+    n = 200_000  # a product of four such numbers is beyond 64 bits
+    labels = spark.range(2 * n).selectExpr("id AS seq_id", "cast(id % 2 AS int) AS cls")
+    features = spark.range(n).selectExpr("id * 3 AS seq_id", "'a>b' AS pattern", "1L AS n").where(f"seq_id < {2 * n} and seq_id % 12 != 0")
+    got = postprocess.discriminative(features, labels, 3).collect()
+    met = [i for i in range(0, 2 * n, 3) if i % 12]
+    a, b = sum(i % 2 for i in met), sum(1 - i % 2 for i in met)
+    x = a * (n - b) - b * (n - a)
+    assert [(r["pattern"], r["mean_diff"], r["chi2"]) for r in got] == [("a>b", a / n - b / n, 2 * n * x * x / ((a + b) * (2 * n - a - b) * n * n))]
+    huge = spark.sql("SELECT 9000000000000000000L AS v").select(postprocess.product(*[F.col("v")] * 5).alias("p")).first()["p"]
+    assert huge == pytest.approx(9e18**5)
+
+
+def test_selection_with_an_empty_class(spark):
+    labels = spark.createDataFrame([(1, 1), (2, 1)], "seq_id bigint, cls int")
+    features = spark.createDataFrame([(1, "a>b", 2)], "seq_id bigint, pattern string, n bigint")
+    [row] = postprocess.discriminative(features, labels, 3).collect()
+    assert math.isnan(row["mean_diff"]) and row["chi2"] == 0.0
