@@ -44,3 +44,14 @@ def test_large_sides_are_not_broadcast(spark, monkeypatch, rows, form):
     assert ("BroadcastHashJoin" in plan, "SortMergeJoin" in plan) == (form != "SortMergeJoin", form != "BroadcastHashJoin")
     names, want = answer(SQL["join_broadcast_lineage"], D)
     assert ordered(df.select(*names).collect()) == want
+
+
+def test_generated_sequences_follow_the_table(spark):
+    got = QUERIES["gen_sequences"](spark, D)
+    assert "orders.parquet" in "".join(got.inputFiles())
+    [(n, mean)] = answer("SELECT count(*)::BIGINT, avg(n) FROM (SELECT count(*) AS n FROM orders GROUP BY o_custkey)", D)[1]
+    [row] = got.collect()
+    assert row["n_seqs"] == n and abs(row["mean_len"] - mean) < 1 and row["max_len"] > mean
+    db = workloads.generated(spark, 0, 0, 1, 20, like=workloads.S.seq_order5(spark, D))
+    seen = {r[0] for r in db.selectExpr("explode(symbols)").distinct().collect()}
+    assert set(p for pattern in workloads.PRIORITIES for p in pattern.split(">")) <= seen and any(x.startswith("e") for x in seen)
