@@ -11,16 +11,15 @@ read it where it lies and move only hashes.
 
 from __future__ import annotations
 
-from itertools import chain
-
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, LongType, StringType, StructField, StructType
 
-from .common import Bounded, block_plan, cut, distinct, distinct_inverse, mix64, pack, table, text_bytes, unpack, without, worker_cache
+from .common import block_plan, cut, distinct, distinct_inverse, mix64, pack, table, text_bytes, unpack, without
 from .exchange import SENT, answered, answers_of, in_blocks, sent_rows
 
 WINDOW = 13
@@ -30,15 +29,13 @@ CHECK_STEP = 0xC2B2AE3D27D4EB4F | 1
 SIGN = np.uint64(1 << 63)
 
 
-class WordHashes(Bounded):
-    """64-bit hashes of words."""
-
-    def __missing__(self, word: bytes) -> int:
-        if self.full:
-            self.clear()
-        self.charge(word)
-        h = self[word] = xxhash.xxh64_intdigest(word, 7)
-        return h
+def word_hashes(words: pa.Array, seed: int) -> np.ndarray:
+    """64-bit hashes of words, which a line feed parts on their way (Arrow's own lists are slower)."""
+    if not len(words):
+        return np.empty(0, np.uint64)
+    line = pc.binary_join(pa.ListArray.from_arrays([0, len(words)], words), b"\n")[0].as_py()
+    digest = xxhash.xxh64_intdigest
+    return np.array([digest(w, seed) for w in line.split(b"\n")], np.uint64)
 
 
 def lengths(window: int, least: int = 6) -> list[int]:
@@ -72,19 +69,24 @@ def rolling(h: np.ndarray, length: int, step: int) -> np.ndarray:
 
 
 class Block:
-    """The words of a block's texts, as hashes, and its windows at each level."""
+    """The words of a block's texts, as hashes, and its windows at each level. Arrow splits the texts at
+    the same characters as ``bytes.split`` and finds the different words; only these become objects."""
 
-    def __init__(self, ids: list, texts: list, levels: list[int], bits: int):
+    def __init__(self, ids: list, texts: pa.Array, levels: list[int], bits: int):
         self.levels, self.bits = levels, bits
-        self.words = [t.split() if t else [] for t in texts]
-        self.sizes = np.fromiter(map(len, self.words), np.int64, len(self.words))
+        split = pc.ascii_split_whitespace(pc.fill_null(texts, ""))
+        words = split.flatten()
+        some = pc.binary_length(words).to_numpy() > 0  # not what lies before or behind the outer white space
+        edges = np.append(0, np.cumsum(some))[split.offsets.to_numpy() - split.offsets[0].as_py()]
+        self.sizes = np.diff(edges)
         n = int(self.sizes.sum())
-        look = worker_cache("window hashes", WordHashes).__getitem__
-        self.h = np.fromiter(map(look, chain.from_iterable(self.words)), np.uint64, n)
+        coded = pc.filter(words, pa.array(some)).dictionary_encode()
+        self.code, self.different = coded.indices.to_numpy(), coded.dictionary.cast(pa.binary())
+        self.h = word_hashes(self.different, 7)[self.code]
         # A missing id counts as larger than all others. Order-preserving unsigned form:
         big = np.array([2**63 - 1 if i is None else i for i in ids], np.int64)
         self.ids = big.view(np.uint64) ^ SIGN
-        self.doc = np.repeat(np.arange(len(self.words)), self.sizes)
+        self.doc = np.repeat(np.arange(len(self.sizes)), self.sizes)
         self.left = np.repeat(np.cumsum(self.sizes), self.sizes) - np.arange(n)  # words to the document's end
 
     def starts(self, level: int, alive: np.ndarray | None) -> np.ndarray:
@@ -107,12 +109,13 @@ class Block:
         np.add.at(need, where, 1)
         np.add.at(need, where + window, -1)
         at = np.flatnonzero(np.cumsum(need[:-1]) > 0)
-        _, first, back = np.unique(self.h[at], return_index=True, return_inverse=True)
-        words = list(chain.from_iterable(self.words))
-        other = np.array([xxhash.xxh64_intdigest(words[i], 77) for i in at[first].tolist()], np.uint64)
+        code = self.code[at]
+        met = np.zeros(len(self.different), bool)
+        met[code] = True
+        other = np.zeros(len(met), np.uint64)
+        other[met] = word_hashes(self.different.filter(pa.array(met)), 77)
         g = np.zeros(len(self.h), np.uint64)
-        if len(at):
-            g[at] = other[back]
+        g[at] = other[code]
         return (rolling(g, window, CHECK_STEP)[where] >> np.uint64(32)).astype(np.uint32)
 
     def repeated(self, level: int, where: np.ndarray, elsewhere: np.ndarray) -> np.ndarray:
@@ -208,7 +211,7 @@ def dedup_substrings(
 
     def block_of(group: pa.Table) -> tuple[pa.Table, Block]:
         group = group.sort_by("_row")
-        return group, Block(group[id_col].to_pylist(), group[text_col].cast(pa.binary()).to_pylist(), levels, bits)
+        return group, Block(group[id_col].to_pylist(), group[text_col].combine_chunks(), levels, bits)
 
     def sender(level: int):
         """What a block sends at a level, from its texts and its answers so far."""
@@ -270,7 +273,8 @@ def dedup_substrings(
         group, b = block_of(group)
         covered = gone(b, got)
         kept, spans, removed, at = [], [], [], 0
-        for words, size in zip(b.words, b.sizes.tolist()):
+        for text, size in zip(group[text_col].cast(pa.binary()).to_pylist(), b.sizes.tolist()):
+            words = (text or b"").split()
             c = covered[at : at + size]
             at += size
             if not c.any():

@@ -10,6 +10,7 @@ import numpy as np
 from repseq import _tokenizer_assets
 import pyarrow as pa
 import pytest
+import xxhash
 from conftest import answer, ordered
 from pyspark.sql import functions as F
 
@@ -640,3 +641,13 @@ def test_pipeline_against_brute_force(spark):
     mixed = Counter(r.doc_id for r in P.mix_sources(spark, df, D).collect())
     assert all(mixed[i] <= 2 for i in fp)
     assert sum(mixed[i] * len(t.split()) for i, t, _ in rows) <= 2 * sum(sizes.values())
+
+
+def test_arrow_splits_like_bytes():
+    texts = ["", None, " a\x0bb\x0c c\r\n", "\x1c a\x1f\x85 x　y", "x", "   ", "a  b", "a\x00b c"]
+    b = substring.Block(list(range(len(texts))), pa.array(texts), substring.lengths(13), 32)
+    words = [(x or "").encode().split() for x in texts]
+    assert b.sizes.tolist() == [len(x) for x in words]
+    assert b.different.take(pa.array(b.code)).to_pylist() == sum(words, [])
+    assert b.h.tolist() == [xxhash.xxh64_intdigest(w, 7) for w in sum(words, [])]
+    assert len(substring.Block([], pa.array([], pa.string()), [13], 32).h) == 0
