@@ -651,3 +651,11 @@ def test_arrow_splits_like_bytes():
     assert b.different.take(pa.array(b.code)).to_pylist() == sum(words, [])
     assert b.h.tolist() == [xxhash.xxh64_intdigest(w, 7) for w in sum(words, [])]
     assert len(substring.Block([], pa.array([], pa.string()), [13], 32).h) == 0
+
+
+def test_chunks_in_bulk_are_those_of_the_tokenizer():
+    own = tokens.Encoder(_tokenizer_assets.path("word_bpe_49k.json"), 1)
+    chunks = ["", "Anly", "anly", "ANLY,", "éauxtioné.", "ÀÖ!?", "86.136.100.97", "don't", "x__y", "#", "über*$", "ßÿ", "ét", "日本"]
+    flat, size = own.chunks(pa.array(chunks))
+    assert [x.tobytes() for x in np.split(flat, np.cumsum(size)[:-1])] == [own.whole(c) for c in chunks]
+    assert len(own.parts) == 10 and len(own.known) == 7  # plain chunks are kept as words and signs alone
