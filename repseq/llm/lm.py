@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import attention
-from .common import Bounded, block_plan, cut, differences, distinct_inverse, pack, stored, table, text_bytes, text_chunks, unpack, worker_cache
+from .common import Bounded, block_plan, cut, differences, distinct_inverse, pack, stored, table, text_bytes, text_chunks, unpack
 from .exchange import ANSWER, answer_rows, answers_of, by_range, received
 from .tokens import encoder
 
@@ -100,11 +100,11 @@ class Words(Bounded):
 
 
 def words_of(path: str) -> Words:
-    encoder(path)  # first: the table of words must not be what drops it
-    w = worker_cache(f"tokens|{path}|None", None)
-    if not hasattr(w, "words"):
-        w.words = Words(path)
-    return w.words
+    """This worker's table of words, which is kept with the encoder and goes when that does."""
+    kept = encoder(path).beside
+    if Words not in kept:
+        kept[Words] = Words(path)
+    return kept[Words]
 
 
 def gathered(flat: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:

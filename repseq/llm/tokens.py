@@ -84,6 +84,7 @@ class Encoder:
         self.odd = "|".join([ODD_SPACE, *special])
         self.tail = b"" if end_id is None else np.array([end_id], "<u2").tobytes()
         self.known, self.parts = Known(), Known()  # chunks; lower-case words and runs of signs
+        self.beside: dict = {}  # what users keep with the encoder, and lose with it
 
     def whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u2").tobytes()

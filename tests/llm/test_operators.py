@@ -364,6 +364,16 @@ def test_lm_counts_and_base(spark):
         assert abs(r.base_score - base) < 1e-6 * max(1, abs(base)) and r.score < 0
 
 
+def test_words_are_kept_with_the_encoder():
+    path = _tokenizer_assets.path(lm.VOCABULARY)
+    w = lm.words_of(path)
+    assert isinstance(w, lm.Words) and lm.words_of(path) is w
+    flat, size = w.spelled(w.places([b"the", lm.END, b"anthem,", b"the"]))
+    own = tokens.encoder(path)
+    the, anthem = (np.frombuffer(own.whole(t), "<u2").tolist() for t in ("the", "anthem,"))
+    assert flat.tolist() == [*the, own.size, *anthem, *the] and size.tolist() == [len(the), 1, len(anthem), len(the)]
+
+
 def test_lm_scores_by_hand_and_whatever_the_partitions(spark, monkeypatch):
     """Scores from counts and the two nets, word by word; the same from any partitioning."""
     from pyspark import Broadcast
