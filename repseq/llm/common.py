@@ -254,6 +254,13 @@ def worker_cache(name: str, make):
     return _worker[name]
 
 
+def drop_worker_caches() -> None:
+    """For stages that need none: their worker processes may hold the cache of an earlier one."""
+    if _worker:
+        _worker.clear()
+        gc.collect()
+
+
 def text_chunks(batches, column: int, limit: int = BLOCK):
     """Slices of the batches with about ``limit`` bytes of text, one row at least."""
     for batch in batches:

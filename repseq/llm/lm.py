@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import attention
-from .common import Bounded, block_plan, cut, differences, distinct_inverse, pack, stored, table, text_bytes, text_chunks, unpack
+from .common import Bounded, block_plan, cut, differences, distinct_inverse, drop_worker_caches, pack, stored, table, text_bytes, text_chunks, unpack
 from .exchange import ANSWER, answer_rows, answers_of, by_range, received
 from .tokens import encoder
 
@@ -211,6 +211,7 @@ def counted(sent: DataFrame) -> DataFrame:
     range), and the ids of words that training has exactly once (block -2, by step)."""
 
     def work(key, group):
+        drop_worker_caches()
         bucket = key[0].as_py()
         blocks, sizes, (keys, counts, flat, size) = received(group)
         distinct, back = distinct_inverse(keys)
@@ -241,6 +242,7 @@ def summed(*jobs: tuple) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     works, widths = [w for _, w, _ in jobs], [n for _, _, n in jobs]
 
     def run(batches):
+        drop_worker_caches()
         vector: dict = {}
         whole = [np.zeros((0, n)) for n in widths]
         for batch in batches:
@@ -471,6 +473,7 @@ def scored(df: DataFrame, train: Column, id_col: str = "doc_id", text_col: str =
     divisor = float(np.log10(token_sum + 0.5 * (distinct + 1)))
 
     def run(key, group, got):
+        drop_worker_caches()
         m = shared.value
         sizes, number, lead, flat, spelled = unpack(group["data"][0].as_py())
         sizes = sizes.astype(np.int64)

@@ -106,11 +106,11 @@ class Encoder:
         return [array("H", [x.id for x in ask(t)]).tobytes() for t in shown]
 
     def encoded(self, chunks: list[str]) -> list[bytes]:
-        """Ids of chunks without white space, one by one."""
+        """Ids of chunks without white space, one by one; nothing is remembered."""
         plain = [m for m in map(PLAIN.fullmatch, chunks) if m]
-        words = self.parts.ask([m[1].lower() for m in plain], self.runs)
-        signs = self.parts.ask([m[2] for m in plain], self.runs)
-        done = {m.string: word + sign for m, word, sign in zip(plain, words, signs)}
+        parts = dict.fromkeys([m[1].lower() for m in plain] + [m[2] for m in plain])
+        parts = dict(zip(parts, self.runs(list(parts))))
+        done = {m.string: parts[m[1].lower()] + parts[m[2]] for m in plain}
         return [done[c] if c in done else self.whole(c) for c in chunks]
 
     def pieces(self, chunks: list[bytes]) -> list[bytes]:

@@ -372,6 +372,9 @@ def test_words_are_kept_with_the_encoder():
     own = tokens.encoder(path)
     the, anthem = (np.frombuffer(own.whole(t), "<u2").tolist() for t in ("the", "anthem,"))
     assert flat.tolist() == [*the, own.size, *anthem, *the] and size.tolist() == [len(the), 1, len(anthem), len(the)]
+    assert not own.parts and not own.known  # the table of words is the only memory
+    common.drop_worker_caches()
+    assert lm.words_of(path) is not w
 
 
 def test_lm_scores_by_hand_and_whatever_the_partitions(spark, monkeypatch):
