@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import gc
 import math
 import re
@@ -254,11 +255,20 @@ def worker_cache(name: str, make):
     return _worker[name]
 
 
+def give_back() -> None:
+    """Free memory that this process's allocators keep goes back to the system, where they can do that."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
 def drop_worker_caches() -> None:
     """For stages that need none: their worker processes may hold the cache of an earlier one."""
     if _worker:
         _worker.clear()
         gc.collect()
+        give_back()
 
 
 def text_chunks(batches, column: int, limit: int = BLOCK):

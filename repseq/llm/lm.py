@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import attention
-from .common import Bounded, block_plan, cut, differences, distinct_inverse, drop_worker_caches, pack, stored, table, text_bytes, text_chunks, unpack
+from .common import Bounded, block_plan, cut, differences, distinct_inverse, drop_worker_caches, give_back, pack, stored, table, text_bytes, text_chunks, unpack
 from .exchange import ANSWER, answer_rows, answers_of, by_range, received
 from .tokens import encoder
 
@@ -201,6 +201,7 @@ def encoded(slim: DataFrame, id_col: str, path: str, ranges: int) -> DataFrame:
                 some = train & (step == s)
                 if some.any():
                     yield rows_of(LESSON_KIND, [s], block, [pack(lead[np.repeat(some, sizes)], sizes[some].astype(np.uint32))], schema)
+            give_back()
 
     kind = slim.schema[0].dataType.simpleString()
     return slim.mapInArrow(run, f"kind int, bucket int, block bigint, data binary, ids array<{kind}>, train array<boolean>")
@@ -495,6 +496,11 @@ def scored(df: DataFrame, train: Column, id_col: str = "doc_id", text_col: str =
             }
         )
 
+    def run_and_give_back(key, group, got):
+        out = run(key, group, got)
+        give_back()
+        return out
+
     kind = slim.schema[0].dataType.simpleString()
     blocks = codes.where(F.col("kind") == BLOCK_KIND).select("block", "data", "ids", "train")
     told = answers.where("block >= 0").select("level", "bucket", "block", "answer")
@@ -502,7 +508,7 @@ def scored(df: DataFrame, train: Column, id_col: str = "doc_id", text_col: str =
         blocks.groupBy("block")
         .cogroup(told.groupBy("block"))
         .applyInArrow(
-            run,
+            run_and_give_back,
             f"`{id_col}` {kind}, train boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double",
         )
     )
