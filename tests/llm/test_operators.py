@@ -550,6 +550,31 @@ def test_audio_votes_of_all_integers(spark):
     assert got == want
 
 
+def test_audio_in_parts_and_without_shuffles(spark, monkeypatch):
+    """Small parts of queries and of meetings change nothing; no recording is moved for its alignments."""
+    rng = np.random.default_rng(7)
+    base = rng.integers(-(2**31), 2**31, 200)
+    rows = []
+    for k in range(60):
+        some = np.concatenate([base[k : k + 20 + k % 30], np.repeat(base[0], k % 7), base[-5:]])
+        rows.append((k * 3, [int(v) ^ int(rng.random() < 0.05) for v in some]))
+    df = spark.createDataFrame(rows, "rep bigint, fp array<int>").repartition(5)
+    asked = df.where("rep % 2 = 0")
+    want = sorted(map(tuple, audio.align(asked, df).collect()))
+    assert len(want) > 100
+    monkeypatch.setattr(audio, "PART", 300)
+    local = audio.Asked(*audio.flat_prints(pa.array([r for r, _ in rows]), pa.array([x for _, x in rows], pa.list_(pa.int32()))))
+    size, held = local.size, audio.runs(local.flat, local.size)
+    whole = [np.concatenate(x) for x in zip(*audio.candidates(local, held, 0, 60, size, 16, 4))]
+    monkeypatch.setattr(audio, "HITS", 3)
+    parted = [np.concatenate(x) for x in zip(*audio.candidates(local, held, 0, 60, size, 16, 4))]
+    assert sorted(zip(*map(np.ndarray.tolist, whole))) == sorted(zip(*map(np.ndarray.tolist, parted)))
+    assert sorted(map(tuple, audio.align(asked, df).collect())) == want
+    shared = spark.sparkContext.broadcast(local)
+    plan = audio.aligned(spark.createDataFrame(rows, "rep bigint, fp array<int>"), shared, 0.1, 16, 4)
+    assert "Exchange" not in plan._jdf.queryExecution().executedPlan().toString()
+
+
 def test_audio_recall_of_noisy_recordings():
     """Of all pairs with an overlap of LEAST integers and at most NOISY differing bits at any offset,
     by brute force over noisy excerpts of documents, at least 0.9 share an integer at their offset."""
